@@ -188,9 +188,9 @@ def gps_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     s AS (SELECT road_id * 100000 * 20000 + piece_no * 20000 + part.range * 2 AS segment_id,
                  114.055 + (src_node % 10 - 5) * 0.4863 AS x0, 22.5311 + (src_node // 10 - 5) * 0.4492 AS y0,
                  114.055 + (dst_node % 10 - 5) * 0.4863 AS x1, 22.5311 + (dst_node // 10 - 5) * 0.4492 AS y1, part.range AS k FROM pieces, range(2) part),
-    e AS (SELECT segment_id, x0 + (x1 - x0) * k / 2 AS ax, y0 + (y1 - y0) * k / 2 AS ay, x0 + (x1 - x0) * (k + 1) / 2 AS bx, y0 + (y1 - y0) * (k + 1) / 2 AS by FROM s),
-    c AS (SELECT point_id, segment_id, (ax - lon) * f AS px, (ay - lat) * 111195.08 AS py, (bx - lon) * f AS qx, (by - lat) * 111195.08 AS qy
-          FROM (SELECT *, cos(radians(lat)) * 111195.08 AS f FROM p) p JOIN e ON abs((ax + bx) / 2 - lon) < 0.7 AND abs((ay + by) / 2 - lat) < 0.7),
+    e AS (SELECT segment_id, x0 + (x1 - x0) * k / 2 AS ax, y0 + (y1 - y0) * k / 2 AS ay, x0 + (x1 - x0) * (k + 1) / 2 AS ex, y0 + (y1 - y0) * (k + 1) / 2 AS ey FROM s),
+    c AS (SELECT point_id, segment_id, (ax - lon) * f AS px, (ay - lat) * 111195.08 AS py, (ex - lon) * f AS qx, (ey - lat) * 111195.08 AS qy
+          FROM (SELECT *, cos(radians(lat)) * 111195.08 AS f FROM p) p JOIN e ON abs((ax + ex) / 2 - lon) < 0.7 AND abs((ay + ey) / 2 - lat) < 0.7),
     t AS (SELECT *, qx - px AS dx, qy - py AS dy FROM c),
     u AS (SELECT *, greatest(0.0, least(1.0, -(px * dx + py * dy) / (dx * dx + dy * dy))) AS k FROM t),
     d AS (SELECT point_id, segment_id, sqrt((px + k * dx) * (px + k * dx) + (py + k * dy) * (py + k * dy)) AS m FROM u)
