@@ -30,6 +30,18 @@ def turn_deg(a: Column, b: Column) -> Column:
     return F.least(d, F.lit(360.0) - d)
 
 
+def with_distance(rows: DataFrame) -> DataFrame:
+    """Add distance_m of (lon, lat) to the straight ``piece`` (a, b): ``point_to_piece_m`` in steps that aren't computed twice."""
+    k = METRES_PER_DEGREE
+    out = rows.withColumn("_f", F.cos(F.radians("lat")) * k)
+    out = out.withColumns({"_px": (F.col("piece.a.lon") - F.col("lon")) * F.col("_f"), "_py": (F.col("piece.a.lat") - F.col("lat")) * k, "_qx": (F.col("piece.b.lon") - F.col("lon")) * F.col("_f"), "_qy": (F.col("piece.b.lat") - F.col("lat")) * k})
+    out = out.withColumns({"_dx": F.col("_qx") - F.col("_px"), "_dy": F.col("_qy") - F.col("_py")})
+    length = F.col("_dx") * F.col("_dx") + F.col("_dy") * F.col("_dy")
+    out = out.withColumn("_t", F.when(length == 0, 0.0).otherwise(F.greatest(F.lit(0.0), F.least(F.lit(1.0), -(F.col("_px") * F.col("_dx") + F.col("_py") * F.col("_dy")) / length))))
+    out = out.withColumns({"_x": F.col("_px") + F.col("_t") * F.col("_dx"), "_y": F.col("_py") + F.col("_t") * F.col("_dy")})
+    return out.withColumn("distance_m", F.sqrt(F.col("_x") * F.col("_x") + F.col("_y") * F.col("_y"))).drop("_f", "_px", "_py", "_qx", "_qy", "_dx", "_dy", "_t", "_x", "_y")
+
+
 def point_to_piece_m(lon: Column, lat: Column, lon1: Column, lat1: Column, lon2: Column, lat2: Column) -> Column:
     """Planar distance of a point to a straight piece, in metres at the point's latitude."""
     k = METRES_PER_DEGREE

@@ -78,14 +78,15 @@ def nearest(points: DataFrame, segments: DataFrame, radius_m: float, cell: float
     pieces = boxes.withColumn("piece", F.explode(F.transform(F.sequence(F.lit(1), F.size("shape") - 1), lambda k: F.struct(F.element_at("shape", k).alias("a"), F.element_at("shape", k + 1).alias("b")))))
     pieces = pieces.select("cx", "cy", "segment_id", "oneway", "piece")
     near = probes.join(pieces, ["cx", "cy"])
-    distance = spatial.point_to_piece_m(F.col("lon"), F.col("lat"), F.col("piece.a.lon"), F.col("piece.a.lat"), F.col("piece.b.lon"), F.col("piece.b.lat"))
-    near = near.withColumn("distance_m", distance).where(F.col("distance_m") <= radius_m)
+    near = spatial.with_distance(near)
     if heading:
         along = spatial.bearing_deg(F.col("piece.a.lon"), F.col("piece.a.lat"), F.col("piece.b.lon"), F.col("piece.b.lat"))
         turn = spatial.turn_deg(F.col("heading"), along)
         near = near.where((turn <= most_turn) | (~F.col("oneway") & (turn >= 180 - most_turn)))
     best = F.min_by("segment_id", F.struct(F.round("distance_m", 3), "segment_id"))
-    return near.groupBy("point_id").agg(best.alias("segment_id"), F.round(F.min("distance_m"), 3).alias("distance_m"))
+    # the radius is asked of the best only: as a filter of candidates it would be pushed into the join, formulas inlined
+    found = near.groupBy("point_id").agg(best.alias("segment_id"), F.min("distance_m").alias("distance_m"))
+    return found.where(F.col("distance_m") <= radius_m).withColumn("distance_m", F.round("distance_m", 3))
 
 
 def sequence(candidates: DataFrame, adjacency: list[tuple[int, int]], far_cost: float = 10.0) -> DataFrame:

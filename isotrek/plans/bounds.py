@@ -17,6 +17,33 @@ def rounds_of(questions: DataFrame, delta_s: int, kind: str, steps: str) -> Data
     return questions.withColumns({"first_slot": F.floor(F.col("t_s") / delta_s).cast("int"), "rounds": slots.touched(F.col("t_s"), F.col("dur_s"), delta_s, steps)})
 
 
+#: Rounds of a cumulative search that make one job.
+ROUNDS_PER_JOB = 4
+
+
+def bound_both(questions: DataFrame, hops: DataFrame, delta_s: int, steps: str = "ceil") -> DataFrame:
+    """(kind, query_id, start_no, segment_id, round): outer and inner regions of all questions together, cumulative.
+
+    Both kinds advance in the same joins, several rounds a job.
+    """
+    both = None
+    for kind in ("far", "near"):
+        q = rounds_of(questions, delta_s, kind, steps).select(F.lit(kind).alias("kind"), "query_id", "start_no", "segment_id", "first_slot", "rounds", F.lit(0).alias("round"))
+        both = q if both is None else both.unionByName(q)
+    most = both.agg(F.max("rounds").alias("n")).first().n or 0
+    lists = hops.select("slot", F.col("kind").alias("list_kind"), F.col("segment_id").alias("src"), "dst_segment")
+    key = ["kind", "query_id", "start_no", "segment_id", "first_slot", "rounds"]
+    seen = both
+    for i in range(most):
+        here = seen.where(F.col("rounds") > i).withColumn("at", F.pmod(F.col("first_slot") + i, F.lit(slots.in_day(delta_s))))
+        then = here.join(lists, [F.col("at") == F.col("slot"), F.col("kind") == F.col("list_kind"), F.col("segment_id") == F.col("src")])
+        then = then.select("kind", "query_id", "start_no", F.col("dst_segment").alias("segment_id"), "first_slot", "rounds", F.lit(i + 1).alias("round"))
+        seen = seen.unionByName(then).groupBy(*key).agg(F.min("round").alias("round"))
+        if (i + 1) % ROUNDS_PER_JOB == 0 or i + 1 == most:
+            seen = cut(seen)
+    return seen.select("kind", "query_id", "start_no", "segment_id", "round")
+
+
 def bound_single(questions: DataFrame, hops: DataFrame, delta_s: int, kind: str = "far", steps: str = "ceil", shape: str = "cumulative") -> DataFrame:
     """(query_id, start_no, segment_id, round): the outer (far) or inner (near) region of each start.
 

@@ -98,6 +98,9 @@ def locate(questions: DataFrame, segments: DataFrame) -> DataFrame:
 
 def regions(m: Movement, questions: DataFrame, steps: str = "ceil", shape: str = "cumulative", partial: str = "touch") -> tuple[DataFrame, DataFrame]:
     lists = m.hops(questions, partial)
+    if shape == "cumulative":
+        both = bounds.bound_both(questions, lists, m.delta_s, steps)
+        return both.where("kind = 'far'").drop("kind"), both.where("kind = 'near'").drop("kind")
     return bounds.bound_single(questions, lists, m.delta_s, "far", steps, shape), bounds.bound_single(questions, lists, m.delta_s, "near", steps)
 
 
