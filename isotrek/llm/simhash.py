@@ -26,12 +26,18 @@ BLOCKS = ((0, 11), (11, 11), (22, 11), (33, 11), (44, 10), (54, 10))
 #: Equal blocks asked for; distance 3 leaves at least this many.
 AGREE = 3
 #: Shingles whose bits are counted at a time.
-CHUNK = 1 << 16
+CHUNK = 1 << 13
 
 
 def _majority(hashes: np.ndarray) -> np.ndarray:
     """Bits set in over half of the rows, as packed bytes; hashes: (n, bytes) of big-endian words."""
-    ones = sum(np.unpackbits(hashes[at : at + CHUNK], axis=1).sum(0, dtype=np.int64) for at in range(0, len(hashes), CHUNK))
+    ones = np.zeros(8 * hashes.shape[1], np.int64)
+    for at in range(0, len(hashes), CHUNK):
+        bits = np.unpackbits(hashes[at : at + CHUNK], axis=1)
+        whole = len(bits) // 255 * 255  # sums of 255 rows fit a byte
+        if whole:
+            ones += bits[:whole].reshape(-1, 255, bits.shape[1]).sum(1, dtype=np.uint8).sum(0, dtype=np.int64)
+        ones += bits[whole:].sum(0, dtype=np.uint8)
     return np.packbits(2 * ones > len(hashes))
 
 
@@ -42,20 +48,22 @@ def _shingles(words: list[bytes], width: int) -> list[bytes]:
 
 
 def fingerprint(text: str | None, width: int = 3, distinct: bool = False, words64: int = 1) -> bytes:
-    """``words64`` big-endian 64-bit fingerprints of a text's shingles (seed 42, 43, ...); zero where there are no words."""
-    import xxhash
+    """``words64`` big-endian 64-bit fingerprints of a text's shingles; zero where there are no words.
 
-    digest = xxhash.xxh64_digest
+    One is of their XXH64; several are of as many 128-bit XXH3 hashes (seed 42, 43, ...).
+    """
+    import xxhash
     parts = _shingles((text or "").encode("utf-8", "surrogatepass").lower().split(), width)
     if not parts:
         return bytes(8 * words64)
     if distinct:
         parts = list(set(parts))
+    digest, size = (xxhash.xxh64_digest, 8) if words64 == 1 else (xxhash.xxh3_128_digest, 16)
     out = []
-    for k in range(words64):
+    for k in range(-(-8 * words64 // size)):
         raw = b"".join([digest(x, SEED + k) for x in parts])
-        out.append(_majority(np.frombuffer(raw, np.uint8).reshape(-1, 8)).tobytes())
-    return b"".join(out)
+        out.append(_majority(np.frombuffer(raw, np.uint8).reshape(-1, size)).tobytes())
+    return b"".join(out)[: 8 * words64]
 
 
 def block_keys(fp: Column) -> Column:
@@ -173,16 +181,16 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, id_col: st
 
 
 #: Words and fingerprints of the search for similar texts: three fingerprints of the distinct words find
-#: candidates (a changed word moves few of them), one of 256 bits over the wider shingles verifies.
-SEARCH, VERIFY = {"width": 1, "distinct": True, "words64": 3}, 4
+#: candidates (a changed word moves few of them), one of 512 bits over the wider shingles verifies.
+SEARCH, VERIFY = {"width": 1, "distinct": True, "words64": 3}, 8
 
 
 def verify_bits(similarity: float) -> int:
-    """Differing bits of the 256 that two shingle sets of that Jaccard similarity have on average, and two deviations more."""
+    """Differing bits of the 512 that two shingle sets of that Jaccard similarity have on average, and one deviation more."""
     cosine = 2 * similarity / (1 + similarity)
     share = np.arccos(cosine) / np.pi
     n = 64 * VERIFY
-    return int(n * share + 2 * np.sqrt(n * share * (1 - share)))
+    return int(n * share + np.sqrt(n * share * (1 - share)))
 
 
 def _keyed(fp: Column, number: int) -> Column:
@@ -193,7 +201,7 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_
     """(id, component_id) for rows with an id: groups of texts whose shingles of ``width`` words are similar.
 
     Texts of equal fingerprints are one node. Two nodes link if one of their
-    three word fingerprints is within 3 bits and the 256-bit shingle
+    three word fingerprints is within 3 bits and the 512-bit shingle
     fingerprints differ by no more than ``verify_bits(similarity)``.
     """
     specs = {"search": SEARCH, "verify": {"width": width, "distinct": True, "words64": VERIFY}}
