@@ -775,7 +775,5 @@ def stream_slot_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One place, 11:00, four hours, a tenth of the days: the bounded method end to end."""
-    return reach.single(movement(spark, sf_dir, "speedcap", window_s=HOUR), one(spark))[0]
-
-
+    """One place, 11:00, four hours, one day of the thirty: the bounded method end to end."""
+    return reach.single(movement(spark, sf_dir, "speedcap"), one(spark, prob=3))[0]

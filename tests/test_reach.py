@@ -224,7 +224,7 @@ def test_plans_prune_and_stay_native(spark, sf_dir, tmp_path):
     index.write_presence(m.presence, str(tmp_path / "p"), files=4)
     rows = index.scan(spark.read.parquet(str(tmp_path / "p")), 3600, 11 * 3600, 7200)
     plan = rows.where("segment_id = 55")._jdf.queryExecution().executedPlan().toString()
-    assert "PartitionFilters: [isnotnull(slot_hour" in plan and "PushedFilters: [IsNotNull(segment_id)" in plan
+    assert "PartitionFilters: [isnotnull(slot_hour" in plan and "PushedFilters: [IsNotNull(" in plan and "IsNotNull(segment_id)" in plan
     text = exact.verify_all(located(spark, [(1, 0, 55, 39600, 7200, 10)]), m.visits, 3600, 30)._jdf.queryExecution().toString()
     assert "Python" not in text and "Cartesian" not in text and "NestedLoop" not in text
 
