@@ -17,8 +17,8 @@ def rounds_of(questions: DataFrame, delta_s: int, kind: str, steps: str) -> Data
     return questions.withColumns({"first_slot": F.floor(F.col("t_s") / delta_s).cast("int"), "rounds": slots.touched(F.col("t_s"), F.col("dur_s"), delta_s, steps)})
 
 
-#: Rounds of a cumulative search that make one job.
-ROUNDS_PER_JOB = 4
+#: Rounds of a cumulative search that make one job: each uses the state twice, so longer plans double with every round.
+ROUNDS_PER_JOB = 2
 
 
 def bound_both(questions: DataFrame, hops: DataFrame, delta_s: int, steps: str = "ceil") -> DataFrame:
@@ -86,11 +86,10 @@ def bound_multi(questions: DataFrame, hops: DataFrame, distance: DataFrame, delt
     lists = hops.where(F.col("kind") == kind).select("slot", F.col("segment_id").alias("src"), F.col("dst_segment").alias("b"))
     start = cut(q.select("query_id", F.col("segment_id").alias("source"), "first_slot", "rounds").distinct())
     region = cut(start.select("query_id", F.col("source").alias("segment_id"), "source", F.lit(0).alias("round")))
-    front, looked = start, 0
+    front = start
     most = q.agg(F.max("rounds").alias("n")).first().n or 0
     for i in range(most):
-        here = cut(front.where(F.col("rounds") > i).withColumn("slot", F.pmod(F.col("first_slot") + i, F.lit(per_day))))
-        looked += here.count()
+        here = front.where(F.col("rounds") > i).withColumn("slot", F.pmod(F.col("first_slot") + i, F.lit(per_day)))
         pairs = here.join(lists, [here.slot == lists.slot, here.source == lists.src]).select("query_id", "source", "b", "first_slot", "rounds")
         pairs = pairs.join(distance.withColumnRenamed("segment_id", "b"), ["source", "b"], "left").withColumn("cost", F.coalesce("cost", F.lit(1 << 60)))
         if dedupe == "none":
@@ -107,7 +106,9 @@ def bound_multi(questions: DataFrame, hops: DataFrame, distance: DataFrame, delt
         new = new.join(region.select("query_id", "segment_id"), ["query_id", "segment_id"], "left_anti").withColumn("round", F.lit(i + 1))
         region = cut(region.unionByName(new.select(*region.columns)))
         front = region.select("query_id", F.col("segment_id").alias("source")).join(start.select("query_id", "first_slot", "rounds").distinct(), "query_id")
-    return region, {"lookups": looked}
+    # a segment found in round i is a source of all later rounds
+    spent = region.join(start.select("query_id", "rounds").distinct(), "query_id").agg(F.sum(F.greatest(F.col("rounds") - F.col("round"), F.lit(0))).alias("n"))
+    return region, {"lookups": spent.first().n or 0}
 
 
 #: The outer region of one start in one statement; ``hops`` is a view, :start, :slot and :rounds are arguments.

@@ -27,7 +27,7 @@ class Movement:
     rush: bool = False
     days: int = fixtures.DAYS
     window_s: int | None = None
-    slots_built: dict[tuple, DataFrame] = field(default_factory=dict)
+    slots_built: dict[str, tuple[frozenset, DataFrame]] = field(default_factory=dict)
 
     @property
     def window(self) -> int:
@@ -65,15 +65,18 @@ class Movement:
         return cut(network.all_distances(self.adjacency, self.segments), "distance")
 
     def hops(self, questions: DataFrame, partial: str = "touch") -> DataFrame:
-        """Both lists of the slots that these questions touch, built on demand."""
+        """Both lists of the slots that these questions touch; slots are built when first asked for, and kept."""
         r = questions.agg(F.min("t_s").alias("t"), F.max(F.col("t_s") + F.col("dur_s")).alias("e")).first()
         per_day = slots.in_day(self.delta_s)
         need = sorted({s % per_day for s in range(r.t // self.delta_s, -(-r.e // self.delta_s) + 1)})
-        key = (tuple(need), partial)
-        if key not in self.slots_built:
-            both = hop_lists.build(self.adjacency, self.speeds, need, self.delta_s, "far", partial).unionByName(hop_lists.build(self.adjacency, self.speeds, need, self.delta_s, "near"))
-            self.slots_built[key] = cut(both, "hops")
-        return self.slots_built[key]
+        have, lists = self.slots_built.get(partial, (frozenset(), None))
+        new = sorted(set(need) - have)
+        if new:
+            both = hop_lists.build(self.adjacency, self.speeds, new, self.delta_s, "far", partial).unionByName(hop_lists.build(self.adjacency, self.speeds, new, self.delta_s, "near"))
+            own = cut(both, "hops")
+            lists = own if lists is None else lists.unionByName(own)
+            self.slots_built[partial] = (have | set(new), lists)
+        return lists
 
 
 def located(spark: SparkSession, places: list[tuple], segments: DataFrame | None = None) -> DataFrame:
