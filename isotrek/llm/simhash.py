@@ -4,12 +4,14 @@ A 64-bit fingerprint is cut into six blocks. Three differing bits touch at most
 three of them, so two fingerprints within distance 3 agree on at least one of
 the twenty choices of three whole blocks. Fingerprints are joined on these
 20 keys of 31 to 33 bits; within a key, links are verified by Hamming distance and
-handed on as the edges of a spanning forest, never as all pairs.
+handed on as the edges of a spanning forest, never as all pairs. A key with more
+than SPLIT fingerprints is split before the exchange: the bits that it leaves
+free are cut into four blocks, of which three differing bits spare one, and so on.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import combinations, islice
 
 import numpy as np
@@ -25,6 +27,8 @@ SEED = 42
 BLOCKS = ((0, 11), (11, 11), (22, 11), (33, 11), (44, 10), (54, 10))
 #: Equal blocks asked for; distance 3 leaves at least this many.
 AGREE = 3
+#: Rows of one key beyond which it is split, and how often: three splits leave at most 16 free bits.
+SPLIT, SPLITS = 1 << 14, 3
 #: Shingles whose bits are counted at a time.
 CHUNK = 1 << 13
 
@@ -78,6 +82,58 @@ def block_keys(fp: Column) -> Column:
     return F.array(*keys)
 
 
+def keyed_by_blocks(nodes: DataFrame) -> DataFrame:
+    """nodes: (id, fp). (key, id, fp, free): one row a key, ``free`` marks the bits that the key leaves open."""
+    whole = [sum(((1 << bits) - 1) << low for low, bits in choice) for choice in combinations(BLOCKS, AGREE)]
+    free = F.array(*(F.lit(int(np.uint64((1 << 64) - 1 - m).view(np.int64))) for m in whole))
+    return nodes.select(F.posexplode(block_keys(F.col("fp"))).alias("n", "key"), "id", "fp").select("key", "id", "fp", F.element_at(free, F.col("n") + 1).alias("free"))
+
+
+def quarters(free: int) -> list[int]:
+    """The set bits of ``free`` as four masks of near-equal size."""
+    bits = [k for k in range(64) if free >> k & 1]
+    return [sum(1 << int(k) for k in part) for part in np.array_split(bits, AGREE + 1)]
+
+
+def finer_blocks(rows: DataFrame) -> DataFrame:
+    """rows: (key, id, fp, free). Each row under four finer keys, one for each quarter of its free bits.
+
+    Finer keys are hashes; keys that collide cost a comparison and no link.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            key, fp, free = (batch.column(k).to_numpy().view(np.uint64) for k in (0, 2, 3))
+            kinds, place = np.unique(free, return_inverse=True)
+            masks = np.array([quarters(int(k)) for k in kinds], np.uint64)[place]
+            for k in range(AGREE + 1):
+                with np.errstate(over="ignore"):
+                    h = (key ^ np.uint64(k + 1)) * np.uint64(0x9E3779B97F4A7C15)
+                    h = (h ^ (h >> np.uint64(32)) ^ (fp & masks[:, k])) * np.uint64(0xFF51AFD7ED558CCD)
+                    h ^= h >> np.uint64(29)
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), batch.column(1), batch.column(2), pa.array((free & ~masks[:, k]).view(np.int64))], names=["key", "id", "fp", "free"])
+
+    return rows.select("key", "id", "fp", "free").mapInArrow(run, "key long, id long, fp long, free long")
+
+
+def cooled(keyed: DataFrame, finer: Callable[[DataFrame], DataFrame], splits: int) -> DataFrame:
+    """``keyed`` with the rows of each key that has more than SPLIT of them under the keys of ``finer``, as often as ``splits``.
+
+    Keys are counted with partial sums before anything is dealt by key; all rows stay.
+    """
+    done = None
+    for _ in range(splits):
+        hot = written(keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > SPLIT).select("key"), "hot-keys")
+        if hot.isEmpty():
+            break
+        cool = keyed.join(hot, "key", "left_anti")
+        done = cool if done is None else done.unionByName(cool)
+        keyed = written(finer(keyed.join(hot, "key", "left_semi")), "finer")
+    return keyed if done is None else done.unionByName(keyed)
+
+
 def forest(ids: np.ndarray, prints: np.ndarray, radius: int, checks: np.ndarray | None, most: int) -> tuple[list, list]:
     """Edges of a spanning forest of the links within one key; ids sorted, prints uint64, checks (n, k) uint64."""
     a, b, left = [], [], np.arange(len(ids))
@@ -174,7 +230,7 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, id_col: st
         raise ValueError("radius must be 0 to 3")
     prints = written(fingerprints(docs, {"fp": {"width": width}}, id_col, text_col).select("id", F.lower(F.hex("fp")).alias("fingerprint"), as_long(F.col("fp")).alias("fp")), "prints")
     nodes = written(prints.groupBy("fp").agg(F.min("id").alias("id")).where("id is not null"), "nodes")
-    keyed = nodes.select(F.explode(block_keys(F.col("fp"))).alias("key"), "id", "fp", F.lit(None).cast("binary").alias("checks"))
+    keyed = cooled(keyed_by_blocks(nodes), finer_blocks, SPLITS).select("key", "id", "fp", F.lit(None).cast("binary").alias("checks"))
     roots = stars(linked_in_keys(keyed, radius, -1))
     labels = written(nodes.join(roots, "id", "left").select("fp", F.coalesce("root", "id").alias("component_id")), "labels")
     return prints.join(labels, "fp", "left").select(F.col("id").alias(id_col), "fingerprint", "component_id")

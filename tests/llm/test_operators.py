@@ -181,6 +181,22 @@ def test_close_fingerprints_share_a_key_and_chain(spark):
     assert {i: roots.get(i, i) for i in prints} == want
 
 
+def test_hot_keys_are_split_and_lose_no_link(spark, monkeypatch):
+    rng = random.Random(3)
+    low = [0, *(sum(1 << b for b in rng.sample(range(31), rng.randint(1, 9))) for _ in range(300))]
+    low += [f ^ (1 << rng.randrange(31)) ^ (1 << rng.randrange(31)) ^ (1 << rng.randrange(31)) for f in low]
+    prints = dict(enumerate((0x5A5A5A5A << 32) | f for f in sorted(set(low))))  # all share their upper half
+    nodes = spark.createDataFrame(list(prints.items()), "id long, fp long")
+    monkeypatch.setattr(simhash, "SPLIT", 20)
+    keyed = simhash.cooled(simhash.keyed_by_blocks(nodes), simhash.finer_blocks, simhash.SPLITS)
+    sizes = keyed.groupBy("key").count().agg(F.max("count")).first()[0]
+    plain = simhash.keyed_by_blocks(nodes).groupBy("key").count().agg(F.max("count")).first()[0]
+    assert plain == len(prints) and sizes < plain / 4
+    links = simhash.linked_in_keys(keyed.select("key", "id", "fp", F.lit(None).cast("binary").alias("checks")), 3, -1)
+    roots = {r.id: r.root for r in components.stars(links).collect()}
+    assert {i: roots.get(i, i) for i in prints} == brute_components(prints)
+
+
 def test_long_chains_contract(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(60)] + [(100, 200), (200, 150), (7, 7)], "a long, b long")
     got = {r.id: r.root for r in components.stars(links).collect()}
