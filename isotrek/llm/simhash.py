@@ -33,8 +33,8 @@ SPLIT, SPLITS = 1 << 14, 3
 CHUNK = 1 << 13
 
 
-def _majority(hashes: np.ndarray) -> np.ndarray:
-    """Bits set in over half of the rows, as packed bytes; hashes: (n, bytes) of big-endian words."""
+def _ones(hashes: np.ndarray) -> np.ndarray:
+    """How many rows have each bit set; hashes: (n, bytes)."""
     ones = np.zeros(8 * hashes.shape[1], np.int64)
     for at in range(0, len(hashes), CHUNK):
         bits = np.unpackbits(hashes[at : at + CHUNK], axis=1)
@@ -42,7 +42,12 @@ def _majority(hashes: np.ndarray) -> np.ndarray:
         if whole:
             ones += bits[:whole].reshape(-1, 255, bits.shape[1]).sum(1, dtype=np.uint8).sum(0, dtype=np.int64)
         ones += bits[whole:].sum(0, dtype=np.uint8)
-    return np.packbits(2 * ones > len(hashes))
+    return ones
+
+
+def _majority(hashes: np.ndarray) -> np.ndarray:
+    """Bits set in over half of the rows, as packed bytes."""
+    return np.packbits(2 * _ones(hashes) > len(hashes))
 
 
 def _shingles(words: list[bytes], width: int) -> list[bytes]:
@@ -51,23 +56,50 @@ def _shingles(words: list[bytes], width: int) -> list[bytes]:
     return [b" ".join(x) for x in zip(*(islice(words, k, None) for k in range(width)), strict=False)]
 
 
-def fingerprint(text: str | None, width: int = 3, distinct: bool = False, words64: int = 1) -> bytes:
-    """``words64`` big-endian 64-bit fingerprints of a text's shingles; zero where there are no words.
+def fingerprint(text: str | None, width: int = 3) -> bytes:
+    """The big-endian 64-bit fingerprint of a text's shingles (XXH64, repeats count); zero where there are no words."""
+    import xxhash
+
+    parts = _shingles((text or "").encode("utf-8", "surrogatepass").lower().split(), width)
+    if not parts:
+        return bytes(8)
+    return _majority(np.frombuffer(b"".join([xxhash.xxh64_digest(x, SEED) for x in parts]), np.uint8).reshape(-1, 8)).tobytes()
+
+
+#: 64-bit words of the fingerprint that verifies similar texts; bands of least hashes that find them, and hashes in a band.
+VERIFY, BANDS, ROWS = 16, 20, 5
+#: Further bands, of fewer hashes, that split a hot band.
+FINER, FINER_ROWS = 8, 3
+_DRAWN = np.random.default_rng(SEED).integers(0, 1 << 64, (2, BANDS * ROWS + FINER * FINER_ROWS, 1), np.uint64)
+_XORS, _ODDS = _DRAWN[0], _DRAWN[1] | np.uint64(1)
+_STEPS = np.random.default_rng(SEED + 1).integers(0, 1 << 64, VERIFY, np.uint64)
+
+
+def sketch(text: str | None, width: int) -> tuple[bytes, bytes, bytes]:
+    """(band keys, finer keys, fingerprint of VERIFY words) of a text's set of shingles; zeros where there are no words.
 
-    One is of their XXH64; several are of as many 128-bit XXH3 hashes (seed 42, 43, ...).
+    Hashes are XXH64 (seed 42), mixed anew for each word of the fingerprint and
+    each least value. A band's key is a hash of its least values.
     """
     import xxhash
-    parts = _shingles((text or "").encode("utf-8", "surrogatepass").lower().split(), width)
+
+    parts = set(_shingles((text or "").encode("utf-8", "surrogatepass").lower().split(), width))
     if not parts:
-        return bytes(8 * words64)
-    if distinct:
-        parts = list(set(parts))
-    digest, size = (xxhash.xxh64_digest, 8) if words64 == 1 else (xxhash.xxh3_128_digest, 16)
-    out = []
-    for k in range(-(-8 * words64 // size)):
-        raw = b"".join([digest(x, SEED + k) for x in parts])
-        out.append(_majority(np.frombuffer(raw, np.uint8).reshape(-1, size)).tobytes())
-    return b"".join(out)[: 8 * words64]
+        return bytes(8 * BANDS), bytes(8 * FINER), bytes(8 * VERIFY)
+    base = np.frombuffer(b"".join([xxhash.xxh64_digest(x, SEED) for x in parts]), np.uint64)
+    least = np.full(len(_ODDS), np.iinfo(np.uint64).max, np.uint64)
+    ones = np.zeros(64 * VERIFY, np.int64)
+    with np.errstate(over="ignore"):
+        for at in range(0, len(base), CHUNK // 4):
+            own = base[at : at + CHUNK // 4]
+            np.minimum(least, ((own[None, :] ^ _XORS) * _ODDS).min(1), out=least)
+            words = (own[:, None] + _STEPS) * np.uint64(0xFF51AFD7ED558CCD)
+            words = (words ^ (words >> np.uint64(32))) * np.uint64(0xC4CEB9FE1A85EC53)
+            ones += _ones((words ^ (words >> np.uint64(29))).view(np.uint8))
+    cut = BANDS * ROWS
+    bands = b"".join([xxhash.xxh64_digest(least[k * ROWS : (k + 1) * ROWS].tobytes(), k) for k in range(BANDS)])
+    finer = b"".join([xxhash.xxh64_digest(least[cut + k * FINER_ROWS : cut + (k + 1) * FINER_ROWS].tobytes(), k) for k in range(FINER)])
+    return bands, finer, np.packbits(2 * ones > len(base)).tobytes()
 
 
 def block_keys(fp: Column) -> Column:
@@ -199,18 +231,18 @@ def linked_in_keys(rows: DataFrame, radius: int, most: int) -> DataFrame:
     return rows.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long")
 
 
-def fingerprints(docs: DataFrame, specs: dict[str, dict], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, one binary column for each of ``specs``): ``fingerprint`` of every whole text."""
+def per_text(docs: DataFrame, make: Callable[[str | None], tuple[bytes, ...]], names: list[str], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, binary ``names``): what ``make`` gives for every whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, 1024):
                 part = batch.slice(at, 1024)
-                texts = part.column(1).to_pylist()
-                yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array([fingerprint(t, **spec) for t in texts], pa.binary()) for spec in specs.values())], names=["id", *specs])
+                made = zip(*(make(t.as_py()) for t in part.column(1)), strict=True)
+                yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array(column, pa.binary()) for column in made)], names=["id", *names])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, " + ", ".join(f"{k} binary" for k in specs))
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, " + ", ".join(f"{k} binary" for k in names))
 
 
 def as_long(fp: Column, at: int = 0) -> Column:
@@ -228,7 +260,7 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, id_col: st
     """
     if not 0 <= radius <= len(BLOCKS) - AGREE:
         raise ValueError("radius must be 0 to 3")
-    prints = written(fingerprints(docs, {"fp": {"width": width}}, id_col, text_col).select("id", F.lower(F.hex("fp")).alias("fingerprint"), as_long(F.col("fp")).alias("fp")), "prints")
+    prints = written(per_text(docs, lambda text: (fingerprint(text, width),), ["fp"], id_col, text_col).select("id", F.lower(F.hex("fp")).alias("fingerprint"), as_long(F.col("fp")).alias("fp")), "prints")
     nodes = written(prints.groupBy("fp").agg(F.min("id").alias("id")).where("id is not null"), "nodes")
     keyed = cooled(keyed_by_blocks(nodes), finer_blocks, SPLITS).select("key", "id", "fp", F.lit(None).cast("binary").alias("checks"))
     roots = stars(linked_in_keys(keyed, radius, -1))
@@ -236,35 +268,35 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, id_col: st
     return prints.join(labels, "fp", "left").select(F.col("id").alias(id_col), "fingerprint", "component_id")
 
 
-#: Words and fingerprints of the search for similar texts: three fingerprints of the distinct words find
-#: candidates (a changed word moves few of them), one of 512 bits over the wider shingles verifies.
-SEARCH, VERIFY = {"width": 1, "distinct": True, "words64": 3}, 8
-
-
 def verify_bits(similarity: float) -> int:
-    """Differing bits of the 512 that two shingle sets of that Jaccard similarity have on average, and one deviation more."""
+    """Differing bits of the 1024 that two shingle sets of that Jaccard similarity have on average, and one and a half deviations more."""
     cosine = 2 * similarity / (1 + similarity)
     share = np.arccos(cosine) / np.pi
     n = 64 * VERIFY
-    return int(n * share + np.sqrt(n * share * (1 - share)))
+    return int(n * share + 1.5 * np.sqrt(n * share * (1 - share)))
 
 
-def _keyed(fp: Column, number: int) -> Column:
-    return F.transform(block_keys(fp), lambda key: F.struct((key * 4 + number).alias("key"), fp.alias("fp")))
+def finer_bands(rows: DataFrame) -> DataFrame:
+    """rows: (key, id, finer, checks). Each row under one key for each of its finer bands."""
+    parts = F.array(*(F.xxhash64("key", F.lit(k), F.substring("finer", 8 * k + 1, 8)) for k in range(FINER)))
+    return rows.select(F.explode(parts).alias("key"), "id", "finer", "checks")
 
 
 def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, component_id) for rows with an id: groups of texts whose shingles of ``width`` words are similar.
 
-    Texts of equal fingerprints are one node. Two nodes link if one of their
-    three word fingerprints is within 3 bits and the 512-bit shingle
-    fingerprints differ by no more than ``verify_bits(similarity)``.
+    Texts of equal sketches are one node. Two nodes link if one of their bands
+    of least hashes is equal (at 0.8 missed once in 2,800 pairs) and their
+    1024-bit SimHash fingerprints differ by no more than
+    ``verify_bits(similarity)``. Blocks of fingerprints aren't the search here:
+    at 0.8 these differ in ten of 64 bits. A band that over SPLIT nodes share is
+    split by eight finer ones (missed once in 300).
     """
-    specs = {"search": SEARCH, "verify": {"width": width, "distinct": True, "words64": VERIFY}}
-    prints = written(fingerprints(docs.where(F.col(id_col).isNotNull()), specs, id_col, text_col), "prints")
-    nodes = written(prints.groupBy("search", "verify").agg(F.min("id").alias("id")), "nodes")
-    tables = [_keyed(as_long(F.col("search"), k), k) for k in range(SEARCH["words64"])]
-    keyed = nodes.select(F.explode(F.concat(*tables)).alias("x"), "id", "verify").select("x.key", "id", "x.fp", F.col("verify").alias("checks"))
-    roots = stars(linked_in_keys(keyed, 3, verify_bits(similarity)))
-    labels = written(nodes.join(roots, "id", "left").select("search", "verify", F.coalesce("root", "id").alias("component_id")), "labels")
-    return prints.join(labels, ["search", "verify"]).select(F.col("id").alias(id_col), "component_id")
+    prints = written(per_text(docs.where(F.col(id_col).isNotNull()), lambda text: sketch(text, width), ["bands", "finer", "verify"], id_col, text_col), "prints")
+    nodes = written(prints.groupBy("bands", "verify").agg(F.min("id").alias("id"), F.min("finer").alias("finer")), "nodes")
+    keys = F.array(*(as_long(F.col("bands"), k) for k in range(BANDS)))
+    keyed = nodes.select(F.explode(keys).alias("key"), "id", "finer", F.col("verify").alias("checks"))
+    keyed = cooled(keyed, finer_bands, 1).select("key", "id", F.lit(0).cast("long").alias("fp"), "checks")
+    roots = stars(linked_in_keys(keyed, 0, verify_bits(similarity)))
+    labels = written(nodes.join(roots, "id", "left").select("bands", "verify", F.coalesce("root", "id").alias("component_id")), "labels")
+    return prints.select("id", "bands", "verify").join(labels, ["bands", "verify"]).select(F.col("id").alias(id_col), "component_id")

@@ -227,6 +227,28 @@ def test_similar_groups_find_edited_copies(spark):
     assert all(got[i] == i for i in range(60))
 
 
+def test_similar_groups_find_cut_and_extended_copies(spark, monkeypatch):
+    rng = random.Random(4)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 7)))
+    boiler = [word() for _ in range(40)]  # heads that documents share, below the similarity asked for
+    whole = [boiler + [word() for _ in range(200)] for _ in range(60)]
+    cut = [w[: len(w) * 9 // 10] for w in whole[:30]]
+    longer = [w + [word() for _ in range(len(w) // 10)] for w in whole[30:]]
+    rows = docs(spark, [" ".join(w) for w in whole + cut + longer])
+    want = {i: i % 60 for i in range(120)}
+    assert {r.doc_id: r.component_id for r in simhash.similar_groups(rows).collect()} == want
+    monkeypatch.setattr(simhash, "SPLIT", 1)
+    got = {r.doc_id: r.component_id for r in simhash.similar_groups(rows).collect()}
+    assert sum(got[i] == want[i] for i in range(120)) >= 118
+
+
+def test_similar_groups_of_odd_rows(spark):
+    rows = [(1, None), (2, ""), (3, " \t"), (4, "one two"), (5, "one two"), (5, "one two"), (None, "one two"), (6, "a b c d e f")]
+    got = sorted((r.doc_id, r.component_id) for r in simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == [(1, 1), (2, 1), (3, 1), (4, 4), (5, 4), (5, 4), (6, 6)]
+    assert simhash.similar_groups(empty(spark)).count() == 0
+
+
 # ---- 4 top-k
 
 
