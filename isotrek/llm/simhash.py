@@ -67,7 +67,7 @@ def fingerprint(text: str | None, width: int = 3) -> bytes:
 
 
 #: 64-bit words of the fingerprint that verifies similar texts; bands of least hashes that find them, and hashes in a band.
-VERIFY, BANDS, ROWS = 16, 20, 5
+VERIFY, BANDS, ROWS = 32, 15, 5
 #: Further bands, of fewer hashes, that split a hot band.
 FINER, FINER_ROWS = 8, 3
 _DRAWN = np.random.default_rng(SEED).integers(0, 1 << 64, (2, BANDS * ROWS + FINER * FINER_ROWS, 1), np.uint64)
@@ -269,11 +269,11 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, id_col: st
 
 
 def verify_bits(similarity: float) -> int:
-    """Differing bits of the 1024 that two shingle sets of that Jaccard similarity have on average, and one and a half deviations more."""
+    """Differing bits of the 2048 that two shingle sets of that Jaccard similarity have on average, and one and a quarter deviations more."""
     cosine = 2 * similarity / (1 + similarity)
     share = np.arccos(cosine) / np.pi
     n = 64 * VERIFY
-    return int(n * share + 1.5 * np.sqrt(n * share * (1 - share)))
+    return int(n * share + 1.25 * np.sqrt(n * share * (1 - share)))
 
 
 def finer_bands(rows: DataFrame) -> DataFrame:
@@ -286,8 +286,8 @@ def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_
     """(id, component_id) for rows with an id: groups of texts whose shingles of ``width`` words are similar.
 
     Texts of equal sketches are one node. Two nodes link if one of their bands
-    of least hashes is equal (at 0.8 missed once in 2,800 pairs) and their
-    1024-bit SimHash fingerprints differ by no more than
+    of least hashes is equal (at 0.8 missed once in 380 pairs, at 0.85 once in 6,600) and their
+    2048-bit SimHash fingerprints differ by no more than
     ``verify_bits(similarity)``. Blocks of fingerprints aren't the search here:
     at 0.8 these differ in ten of 64 bits. A band that over SPLIT nodes share is
     split by eight finer ones (missed once in 300).
