@@ -3,14 +3,17 @@
 A seed looks at a few words of a span and ignores the positions that its mask
 leaves out, so a substituted word spoils only the seeds that look at it. All
 seeds of the benchmark are hashed; a document's seeds that are among them
-place an item on a diagonal of the document, along which the overlap around the
-hit is scored with substitutions allowed.
+place an item on a diagonal of the document, along which the longest stretch
+with few enough substitutions is the overlap. The masks miss no overlap: every
+pattern of 13 or more matched words with at most one in five substituted holds
+one of MASKS whole.
 """
 
 from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from fractions import Fraction
 from itertools import repeat
 
 import numpy as np
@@ -20,13 +23,11 @@ from pyspark.sql import functions as F
 
 from isotrek.llm.tables import received, sent
 
-#: Positions of a span of words that each seed looks at.
-MASKS = ((0, 1, 2, 3, 4, 5), (0, 1, 3, 4, 7, 8), (0, 2, 3, 5, 8, 9), (0, 1, 4, 6, 7, 9), (0, 3, 4, 8, 10, 11))
+#: Positions of a span of words that each seed looks at; every overlap of 13 or more matched words has one of them whole.
+MASKS = ((0, 1, 2, 3, 4), (0, 1, 2, 4, 5))
 WORDS = re.compile(r"\w+")
 #: Text of benchmark items that is sent to the executors at once.
 ITEM_BYTES = 32 << 20
-#: What a substituted word costs against a matched one.
-PENALTY = 3
 FACTORS = np.array([pow(0x9E3779B97F4A7C15, k + 1, 1 << 64) for k in range(6)], np.uint64)
 
 
@@ -45,7 +46,7 @@ def seeds(codes: np.ndarray, mask: tuple[int, ...]) -> tuple[np.ndarray, np.ndar
         good &= known[k : k + n]
     at = np.flatnonzero(good)
     with np.errstate(over="ignore"):
-        h = sum(codes[at + k].astype(np.uint64) * f for k, f in zip(mask, FACTORS, strict=True))
+        h = sum(codes[at + k].astype(np.uint64) * f for k, f in zip(mask, FACTORS, strict=False))
         h = h ^ (h >> np.uint64(31))
     return at, np.asarray(h, np.uint64) * np.uint64(1) if len(at) else np.zeros(0, np.uint64)
 
@@ -55,41 +56,46 @@ class Items:
 
     def __init__(self, rows: list[tuple[int, str | None]], min_words: int, identity: float):
         self.vocabulary: dict[str, int] = {}
-        self.ids, self.codes, self.least, self.identity = [], [], [], identity
+        self.ids, self.codes, self.least, self.share = [], [], [], Fraction(str(identity))
         for item, text in rows:
             words = words_of(text)
             if words:
                 self.ids.append(item)
                 self.codes.append(np.array([self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words], np.int64))
-                self.least.append(min(min_words, int(np.ceil(identity * len(words)))))
+                self.least.append(max(1, min(min_words, -int(-self.share * len(words) // 1))))
+        by_mask: dict[tuple[int, ...], list[int]] = {}
+        for n in range(len(self.codes)):
+            for mask in MASKS:
+                by_mask.setdefault(mask, []).append(n)
         self.tables = []
-        for mask in MASKS:
-            hashes, item, start = [], [], []
-            for n, c in enumerate(self.codes):
-                at, h = seeds(c, mask)
-                hashes.append(h)
-                item.append(np.full(len(h), n))
-                start.append(at)
-            h = np.concatenate(hashes) if hashes else np.zeros(0, np.uint64)
+        for mask, own in by_mask.items():
+            found = [seeds(self.codes[n], mask) for n in own]
+            h, start = np.concatenate([h for _, h in found]), np.concatenate([at for at, _ in found])
+            item = np.repeat(own, [len(at) for at, _ in found])
             order = np.argsort(h, kind="stable")
-            self.tables.append((h[order], np.concatenate(item)[order] if item else h, np.concatenate(start)[order] if start else h))
+            self.tables.append((mask, h[order], item[order], start[order]))
 
     def code(self, words: list[str]) -> np.ndarray:
         return np.fromiter(map(self.vocabulary.get, words, repeat(0)), np.int64, len(words))
 
     def overlap(self, codes: np.ndarray, n: int, shift: int) -> tuple[int, int, int] | None:
-        """Best run along a diagonal: (first word in the document, words, matched), if long and alike enough."""
+        """Longest stretch along a diagonal with the share of matches asked for, from a match to a match: (first word in the document, words, matched), if long enough.
+
+        No other such stretch has more matches: one with m could be drawn out to m / share words.
+        """
         item = self.codes[n]
         low, high = max(0, shift), min(len(codes), shift + len(item))
         same = codes[low:high] == item[low - shift : high - shift]
-        score = np.cumsum(np.where(same, 1, -PENALTY))
-        floor = np.minimum.accumulate(np.concatenate([[0], score[:-1]]))
-        stop = int(np.argmax(score - floor))
-        start = int(np.flatnonzero(np.concatenate([[0], score[:-1]])[: stop + 1] == floor[stop])[-1])
-        matched = int(same[start : stop + 1].sum())
-        if matched < self.least[n] or matched < self.identity * (stop + 1 - start):
+        if np.count_nonzero(same) < self.least[n]:
+            return None
+        cost, span = self.share.numerator, self.share.denominator
+        total = np.concatenate([[0], np.cumsum(np.where(same, span - cost, -cost))])
+        first = np.searchsorted(-np.minimum.accumulate(total), -total)  # the first sum that each one is not below
+        stop = int(np.argmax(np.arange(len(total)) - first))
+        hits = np.flatnonzero(same[first[stop] : stop])
+        if len(hits) < self.least[n]:
             return None
-        return low + start, stop + 1 - start, matched
+        return low + int(first[stop] + hits[0]), int(hits[-1] + 1 - hits[0]), len(hits)
 
     def found(self, text: str | None) -> list[tuple[int, int, int, int]]:
         """(item, first word, words, matched) of the best overlap with each item."""
@@ -98,7 +104,7 @@ class Items:
         if not codes.any():
             return []
         diagonals: set[tuple[int, int]] = set()
-        for mask, (hashes, item, start) in zip(MASKS, self.tables, strict=True):
+        for mask, hashes, item, start in self.tables:
             at, h = seeds(codes, mask)
             low, high = np.searchsorted(hashes, h, "left"), np.searchsorted(hashes, h, "right")
             for k in np.flatnonzero(high > low):
@@ -125,7 +131,9 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, min_words: int = 13, ide
     """(id, item_id, first_word, n_words, n_matched): one row for each document and item that overlap.
 
     An overlap has at least ``min_words`` matched words (or the share
-    ``identity`` of a shorter item) and at most one in five substituted. Words are
+    ``identity`` of a shorter item, of one word or more) and at least the share
+    ``identity`` of its words matched; from 13 on none is missed. Of an item's overlaps the
+    one with most matched words is given, from its first matched word to its last. Words are
     runs of letters, digits and underscores, lower case. Null or empty texts on either
     side overlap with nothing; repeated rows are reported each. A benchmark of
     more than 32 MB is taken in parts, each one pass over the documents.

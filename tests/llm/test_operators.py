@@ -452,6 +452,57 @@ def test_whole_items_and_substituted_ones_are_found(spark):
     assert clean == set(range(120)) - {i for i, _ in want}
 
 
+def best_overlap(text, item, identity=0.8, min_words=13):
+    """(words, matched) of the overlap with most matches, by trying every stretch of every diagonal."""
+    least, best = min(min_words, int(np.ceil(round(identity * len(item), 9)))), None
+    for shift in range(1 - len(item), len(text)):
+        same = [0 <= shift + k < len(text) and text[shift + k] == w for k, w in enumerate(item)]
+        for a in range(len(same)):
+            for b in range(a, len(same)):
+                m = sum(same[a : b + 1])
+                if same[a] and same[b] and m >= least and m >= round(identity * (b + 1 - a), 9) and (best is None or m > best[1]):
+                    best = (b + 1 - a, m)
+    return best
+
+
+def with_gaps(pattern):
+    """An item of as many words as the pattern, and a text that has those marked by M of them."""
+    item = [f"v{k}" for k in range(len(pattern))]
+    return item, ["x", *(w if c == "M" else "other" for w, c in zip(item, pattern, strict=True)), "y"]
+
+
+def test_overlaps_of_one_in_five_substituted_are_found():
+    near = ["MMMX" + "M" * 12, "M" * 12 + "XMMM", "M" * 12 + "XXXX" + "M" * 12, "M" * 10 + "XXXX" + "M" * 10, "MMMMX" * 5, "MMMXMMMXMMMXMMMM", "MMMMXXMMMMXMMMMM", "MMMMX" * 3 + "M"]
+    for pattern in [*near, "M" * 12 + "XXXX", "MMMX" * 6, "M" * 12 + "X" * 7 + "M" * 12]:
+        item, text = with_gaps(pattern)
+        got = decontaminate.Items([(1, " ".join(item))], 13, 0.8).found(" ".join(text))
+        assert [x[2:] for x in got] == [x for x in [best_overlap(text, item)] if x], pattern
+        assert bool(got) == (pattern in near), pattern
+    rng = random.Random(3)
+    for _ in range(400):
+        item, text = with_gaps("".join(rng.choice("MMMMMMX") for _ in range(rng.randint(16, 40))))
+        got, want = decontaminate.Items([(1, " ".join(item))], 13, 0.8).found(" ".join(text)), best_overlap(text, item)
+        assert [x[3] for x in got] == ([want[1]] if want else [])
+
+
+def test_masks_hit_every_overlap():
+    """Patterns without a hit of MASKS, by their last words and matches: the most that matches (1) less substitutions (4) come to stays below 0."""
+    wide = max(m[-1] for m in decontaminate.MASKS)
+    looked = [sum(1 << (m[-1] - k) for k in m) for m in decontaminate.MASKS]
+    most, new = {(0, 0): 0}, [(0, 0)]
+    while new:
+        matched, last = new.pop()
+        for hit in (0, 1):
+            now, score = last << 1 | hit, most[matched, last] + (1 if hit else -4)
+            if score < -40 or any(now & x == x for x in looked):
+                continue
+            key = (min(13, matched + hit), now & ((1 << wide) - 1))
+            assert key[0] < 13 or score < 0
+            if score > most.get(key, -41):
+                most[key] = score
+                new.append(key)
+
+
 def test_benchmark_in_parts_gives_the_same(spark, sf_dir, documents, monkeypatch):
     bench = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
     whole = sorted(map(tuple, decontaminate.contaminated(documents, bench).collect()))
