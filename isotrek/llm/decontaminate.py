@@ -6,7 +6,8 @@ seeds of the benchmark are hashed; a document's seeds that are among them
 place an item on a diagonal of the document, along which the longest stretch
 with few enough substitutions is the overlap. The masks miss no overlap: every
 pattern of 13 or more matched words with at most one in five substituted holds
-one of MASKS whole.
+one of MASKS whole, and where less is asked for, a seed is a run of words so short
+that the substitutions allowed cannot break every run (``run_of``).
 """
 
 from __future__ import annotations
@@ -23,8 +24,8 @@ from pyspark.sql import functions as F
 
 from isotrek.llm.tables import received, sent
 
-#: Positions of a span of words that each seed looks at; every overlap of 13 or more matched words has one of them whole.
-MASKS = ((0, 1, 2, 3, 4), (0, 1, 2, 4, 5))
+#: Positions of a span of words that each seed looks at, and the matched words and share from which on these masks miss nothing.
+MASKS, MASKS_FROM = ((0, 1, 2, 3, 4), (0, 1, 2, 4, 5)), (13, Fraction(4, 5))
 WORDS = re.compile(r"\w+")
 #: Text of benchmark items that is sent to the executors at once.
 ITEM_BYTES = 32 << 20
@@ -51,6 +52,12 @@ def seeds(codes: np.ndarray, mask: tuple[int, ...]) -> tuple[np.ndarray, np.ndar
     return at, np.asarray(h, np.uint64) * np.uint64(1) if len(at) else np.zeros(0, np.uint64)
 
 
+def run_of(n: int, least: int, share: Fraction) -> int:
+    """Matched words that stand side by side in every overlap with an item of n words: m of them are cut by at most the substitutions allowed."""
+    runs = (-(-m // (1 + min(n - m, int(m / share) - m if share > 0 else n))) for m in range(least, n + 1))
+    return min(min(runs, default=1), len(FACTORS))
+
+
 class Items:
     """The benchmark's words as codes, and where each seed occurs."""
 
@@ -64,8 +71,9 @@ class Items:
                 self.codes.append(np.array([self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words], np.int64))
                 self.least.append(max(1, min(min_words, -int(-self.share * len(words) // 1))))
         by_mask: dict[tuple[int, ...], list[int]] = {}
-        for n in range(len(self.codes)):
-            for mask in MASKS:
+        for n, (c, least) in enumerate(zip(self.codes, self.least, strict=True)):
+            enough = least >= MASKS_FROM[0] and self.share >= MASKS_FROM[1]
+            for mask in MASKS if enough else (tuple(range(run_of(len(c), least, self.share))),):
                 by_mask.setdefault(mask, []).append(n)
         self.tables = []
         for mask, own in by_mask.items():
@@ -132,7 +140,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, min_words: int = 13, ide
 
     An overlap has at least ``min_words`` matched words (or the share
     ``identity`` of a shorter item, of one word or more) and at least the share
-    ``identity`` of its words matched; from 13 on none is missed. Of an item's overlaps the
+    ``identity`` of its words matched; none is missed. Of an item's overlaps the
     one with most matched words is given, from its first matched word to its last. Words are
     runs of letters, digits and underscores, lower case. Null or empty texts on either
     side overlap with nothing; repeated rows are reported each. A benchmark of

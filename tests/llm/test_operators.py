@@ -485,6 +485,16 @@ def test_overlaps_of_one_in_five_substituted_are_found():
         assert [x[3] for x in got] == ([want[1]] if want else [])
 
 
+@pytest.mark.parametrize(("identity", "min_words"), [(0.8, 13), (0.6, 8)])
+def test_overlaps_with_short_items_are_found(identity, min_words):
+    """Every pattern of the items of up to 11 words."""
+    for n in range(1, 12):
+        for code in range(1 << n) if n < 8 else random.Random(n).sample(range(1 << n), 150):
+            item, text = with_gaps("".join("MX"[code >> k & 1] for k in range(n)))
+            got, want = decontaminate.Items([(1, " ".join(item))], min_words, identity).found(" ".join(text)), best_overlap(text, item, identity, min_words)
+            assert [x[3] for x in got] == ([want[1]] if want else []), (n, code)
+
+
 def test_masks_hit_every_overlap():
     """Patterns without a hit of MASKS, by their last words and matches: the most that matches (1) less substitutions (4) come to stays below 0."""
     wide = max(m[-1] for m in decontaminate.MASKS)
