@@ -28,7 +28,8 @@ QUERIES = 4096
 ROWS = 2048
 #: Largest sum of products that doubles add without rounding.
 EXACT = 1 << 53
-RESULT = "query_id long, vec_id long, score long, dim int"
+#: ``query`` numbers the query rows of a chunk, ``times`` says how often each stands in the table (k at most).
+RESULT = "query long, query_id long, times long, vec_id long, score long, block int"
 
 
 def integer_vectors(table: DataFrame, scale: int = 256, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -73,19 +74,19 @@ def _blocks(d: int, m: int) -> list[slice]:
 
 
 class Chunk:
-    """At most QUERIES queries, by length of vector."""
+    """Different query rows of about QUERIES ids, by length of vector: (numbers, ids, times, matrix)."""
 
-    def __init__(self, rows: list[tuple[int, list[int]]]):
-        self.by: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-        for d in {len(v) for _, v in rows}:
-            own = [r for r in rows if len(r[1]) == d]
-            self.by[d] = np.array([i for i, _ in own], np.int64), np.array([v for _, v in own], np.int64).reshape(len(own), d)
+    def __init__(self, rows: list[tuple[int, list[int], int]]):
+        self.by: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = {}
+        for d in {len(v) for _, v, _ in rows}:
+            own = [n for n, r in enumerate(rows) if len(r[1]) == d]
+            self.by[d] = np.array(own, np.int64), np.array([rows[n][0] for n in own], np.int64), np.array([rows[n][2] for n in own], np.int64), np.array([rows[n][1] for n in own], np.int64).reshape(len(own), d)
 
 
 def _gather(batches: Iterator[pa.RecordBatch], parcel, k: int, m: int, cut: dict | None) -> Iterator[pa.RecordBatch]:
-    """Of one part of the data: phase 1's lists (cut None) or the candidates that phases 2 and 3 keep."""
+    """Of one part of the data: phase 1's lists (cut None) or the candidates that phases 2 and 3 keep. Every row of the data counts once a list, repeats too."""
     chunk = received(parcel)
-    best: dict[tuple, tuple[np.ndarray, np.ndarray]] = {}  # (dim, query, block) -> (scores that rank, ids, whole scores)
+    best: dict[tuple, tuple[np.ndarray, np.ndarray]] = {}  # (query's number, id, times, block) -> (scores that rank, ids, whole scores)
     for batch in batches:
         for at in range(0, batch.num_rows, ROWS):
             part = batch.slice(at, ROWS)
@@ -94,12 +95,12 @@ def _gather(batches: Iterator[pa.RecordBatch], parcel, k: int, m: int, cut: dict
             for rows, c in _matrix(part.column(1)):
                 if c.shape[1] not in chunk.by:
                     continue
-                qids, q = chunk.by[c.shape[1]]
+                numbers, qids, times, q = chunk.by[c.shape[1]]
                 ids, pieces = all_ids[rows], _blocks(c.shape[1], m)
                 by_block = [_scores(q[:, s], c[:, s]) for s in pieces]
                 whole = sum(by_block)
                 if cut is not None:
-                    bar = np.array([cut.get((c.shape[1], int(i)), -(1 << 62)) for i in qids])[:, None]
+                    bar = np.array([cut.get(int(i), -(1 << 62)) for i in numbers])[:, None]
                     # ceil(bar / m): integers that sum to bar have one of at least this
                     enough = np.logical_or.reduce([b >= -(-bar // len(pieces)) for b in by_block]) & (whole >= bar)
                     enough &= qids[:, None] != ids[None, :]
@@ -112,7 +113,7 @@ def _gather(batches: Iterator[pa.RecordBatch], parcel, k: int, m: int, cut: dict
                         lists = [(j, near, b[n]) for j, b in enumerate(by_block)] if len(near) else []
                     for j, near, rank in lists:
                         top = near[_best(rank[near], ids[near], k)]
-                        key = (c.shape[1], int(qid), j)
+                        key = (int(numbers[n]), int(qid), int(times[n]), j)
                         new = (rank[top], ids[top], whole[n][top])
                         if key in best:
                             new = tuple(np.concatenate(x) for x in zip(best[key], new, strict=True))
@@ -121,20 +122,36 @@ def _gather(batches: Iterator[pa.RecordBatch], parcel, k: int, m: int, cut: dict
                         best[key] = new
     if best:
         keys, n = list(best), [len(best[x][1]) for x in best]
-        yield pa.RecordBatch.from_arrays([pa.array(np.repeat([x[1] for x in keys], n), pa.int64()), pa.array(np.concatenate([best[x][1] for x in keys]), pa.int64()), pa.array(np.concatenate([best[x][2] for x in keys]), pa.int64()), pa.array(np.repeat([x[0] for x in keys], n), pa.int32())], names=["query_id", "vec_id", "score", "dim"])
+        number, qid, often, block = (np.repeat([x[i] for x in keys], n) for i in range(4))
+        yield pa.RecordBatch.from_arrays([pa.array(number, pa.int64()), pa.array(qid, pa.int64()), pa.array(often, pa.int64()), pa.array(np.concatenate([best[x][1] for x in keys]), pa.int64()), pa.array(np.concatenate([best[x][2] for x in keys]), pa.int64()), pa.array(block, pa.int32())], names=["query", "query_id", "times", "vec_id", "score", "block"])
+
+
+def _cutoffs(lists: DataFrame, k: int) -> dict[int, int]:
+    """The k-th highest whole score on the lists of each query row.
+
+    A row of the data may be on the lists of several blocks, so equal (id, score)
+    pairs count as often as the block with most of them has them.
+    """
+    pairs = lists.groupBy("query", "vec_id", "score", "block").agg(F.count(F.lit(1)).alias("n")).groupBy("query", "vec_id", "score").agg(F.max("n").alias("n"))
+    upto = Window.partitionBy("query").orderBy(F.desc("score"), "vec_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    enough = pairs.withColumn("upto", F.sum("n").over(upto)).where(F.col("upto") >= k)
+    return {r["query"]: r.score for r in enough.groupBy("query").agg(F.max("score").alias("score")).collect()}
 
 
 def _ranked(found: DataFrame, k: int) -> DataFrame:
-    order = Window.partitionBy("dim", "query_id").orderBy(F.desc("score"), "vec_id")
-    return found.distinct().withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    each = found.withColumn("time", F.explode(F.sequence(F.lit(1).cast("long"), "times")))
+    return each.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
 
 
 def top_k(table: DataFrame, queries: Column, k: int = 5, blocks: int = 4, scale: int = 256, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
-    """(query_id, rank from 1, vec_id, score): the k highest integer inner products of each row for which ``queries`` holds.
+    """(query_id, rank from 1, vec_id, score): the k highest integer inner products of each id for which ``queries`` holds.
 
     Candidates are all other rows with vectors as long as the query's; rows
-    that repeat an id aren't candidates of that id's query, and equal
-    (id, score) pairs count once. Ties go to the smaller vec_id. Queries are taken in chunks of 4096, each
+    that repeat an id aren't candidates of that id's query. Every repeat is a
+    row of its own, as in the SQL form: a candidate that stands five times takes five
+    ranks, and an id with several query rows has its candidates once for
+    each, ranked together. Ties go to the smaller vec_id. Queries are taken in chunks of 4096, each
     one pass over the data; only a chunk's vectors and cutoffs are broadcast.
     """
     spark = table.sparkSession
@@ -148,9 +165,9 @@ def top_k(table: DataFrame, queries: Column, k: int = 5, blocks: int = 4, scale:
     out = []
     for low, high in zip(cuts, [*cuts[1:], None], strict=True):
         part = asked.where((F.lit(True) if low is None else F.col("vec_id") >= int(low)) & (F.lit(True) if high is None else F.col("vec_id") < int(high)))
-        parcel = sent(spark, Chunk([(r.vec_id, list(r.v)) for r in part.distinct().collect()]))
+        parcel = sent(spark, Chunk([(r.vec_id, list(r.v), min(r.n, k)) for r in part.groupBy("vec_id", "v").agg(F.count(F.lit(1)).alias("n")).collect()]))
         lists = vectors.mapInArrow(lambda b, parcel=parcel: _gather(b, parcel, k, blocks, None), RESULT)
-        cutoffs = {(r.dim, r.query_id): r.score for r in _ranked(lists, k).where(F.col("rank") == k).select("dim", "query_id", "score").collect()}
+        cutoffs = _cutoffs(lists, k)
         out.append(vectors.mapInArrow(lambda b, parcel=parcel, cutoffs=cutoffs: _gather(b, parcel, k, blocks, cutoffs), RESULT))
     found = out[0]
     for more in out[1:]:

@@ -264,6 +264,24 @@ def test_topk_ties_odd_vectors_and_lengths(spark):
     assert topk.top_k(table.limit(0), F.col("vec_id") % 50 == 0).count() == 0
 
 
+def test_topk_of_repeated_rows_is_sql(spark):
+    import duckdb
+
+    rng = random.Random(6)
+    vector = lambda n=4: [rng.randint(-8, 8) / 4 for _ in range(n)]
+    rows = [(i, vector()) for i in range(1, 200)] + [(i, vector(3)) for i in range(300, 310)]
+    rows += [rows[6]] * 9 + [(7, vector())] * 3 + [rows[49]] * 7 + [(100, [0.5, 1.0, 1.0]), (100, vector())] + [(301, [9.0, 9.0, 9.0])] * 6 + [(8, [9.0, 9.0, 9.0, 9.0])] * 4
+    rng.shuffle(rows)
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    embeddings = table.toPandas()  # noqa: F841
+    con = duckdb.connect()
+    con.sql("CREATE TABLE embeddings AS SELECT vec_id, CAST(embedding AS FLOAT[]) AS embedding FROM embeddings")
+    want = con.sql(queries.ORACLES["op4_topk"]).df()
+    assert want.groupby(["query_id", "vec_id"]).size().max() > 1
+    for parts in (1, 7):
+        same_rows(topk.top_k(table.repartition(parts), F.col("vec_id") % 50 == 0).toPandas(), want)
+
+
 def test_topk_in_chunks(spark, sf_dir, duck, monkeypatch):
     monkeypatch.setattr(topk, "QUERIES", 3)
     same_rows(queries.op4_topk(spark, sf_dir).toPandas(), duck.sql(queries.ORACLES["op4_topk"]).df())
