@@ -148,6 +148,12 @@ class AttentionModel:
                     self.p[k] -= (now * (m[k] / (1 - 0.9**step)) / (np.sqrt(v2[k] / (1 - 0.999**step)) + 1e-8)).astype(np.float32)
         return self
 
+    def constant(self, share: float) -> AttentionModel:
+        """The same score for every text."""
+        share = np.clip(share, 0.01, 0.99)
+        self.p["o"][:], self.p["c"][:] = 0, np.log(share / (1 - share))
+        return self
+
     def score(self, texts: list[bytes]) -> np.ndarray:
         x, first = encode(texts)
         return self.forward(np.clip((x - self.mean) * self.scale, -8, 8).astype(np.float32), first)[0]
@@ -161,8 +167,9 @@ def held_out(id_col: str = "doc_id"):
 def fit_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", documents: int = FIT_DOCUMENTS) -> AttentionModel:
     """A model of at most ``documents`` labelled documents outside the held-out fold, picked by a hash of the id.
 
-    Labels that are null, contradict each other, or have no document are left out. Without
-    any, or with one class only, the score is the labels' share.
+    Labels that are null, contradict each other, or have no document are left out. With
+    one class only, the score is the labels' share (0.01 or 0.99) whatever the text;
+    without any label it is 0.99, so that nothing is dropped for want of labels.
     """
     known = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isNotNull() & ~held_out(id_col)).groupBy(F.col(id_col).alias("id")).agg(F.min(label_col).alias("y"), F.max(label_col).alias("most")).where("y = most")
     picked = known.orderBy(F.xxhash64("id", F.lit(29)), "id").limit(documents).select("id", "y")
@@ -180,8 +187,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text
     kind = rows.schema["id"].dataType.simpleString()
     found = sorted(rows.select("id", "text", F.col("y").cast("int").alias("y")).mapInArrow(run, f"id {kind}, y int, x binary").collect(), key=lambda r: (r.id, r.x))
     model = AttentionModel()
-    if not found:
-        return model
+    if len({r.y for r in found}) < 2:
+        return model.constant(found[0].y if found else 1)
     bags = [np.frombuffer(zlib.decompress(r.x), np.float16).reshape(-1, FEATURES).astype(np.float32) for r in found]
     y = np.array([r.y for r in found], np.float32)
     return model.fit(np.concatenate(bags), np.concatenate([[0], np.cumsum([len(b) for b in bags])]), y)

@@ -594,6 +594,21 @@ def test_quality_of_odd_rows(spark):
     assert quality.quality_scores(empty(spark), quality.fit_quality(empty(spark), labels)).count() == 0
 
 
+def test_quality_without_two_classes_is_the_share(spark, documents, tmp_path):
+    kind, fold = "doc_id long, quality int", [k for k in range(9000, 9100) if zlib.crc32(str(k).encode()) % 3 == 1]
+    some = documents.limit(40).cache()
+    ids = [r.doc_id for r in some.collect()]
+    held, own = ([k for k in ids if (zlib.crc32(str(k).encode()) % 3 == 1) == x] for x in (True, False))
+    without = [[], [(k, None) for k in own], [(own[0], 0), (own[0], 1)], [(k, 0) for k in held], [(k, 1) for k in fold]]
+    for rows, want in [*((x, 0.99) for x in without), ([(k, 1) for k in own], 0.99), ([(k, 0) for k in own], 0.01)]:
+        scores = [r.quality_score for r in quality.quality_scores(some, quality.fit_quality(some, spark.createDataFrame(rows, kind))).collect()]
+        assert len(scores) == 40 and np.allclose(scores, want), rows
+    import corpus_pipeline
+
+    spark.createDataFrame([], kind).write.parquet(f"{tmp_path}/labels.parquet")
+    assert corpus_pipeline.quality_stage(spark, some, str(tmp_path)).count() == 40
+
+
 # ---- 10 licences
 
 
