@@ -20,10 +20,27 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Operator 3: of each group of texts with similar shingles of five words (0.8 or more) the smallest id stays."""
-    groups = simhash.similar_groups(docs, width=5, similarity=0.8)
-    gone = groups.where("doc_id <> component_id").select("doc_id")
-    return docs.select(COLUMNS).join(written(gone, "gone"), "doc_id", "left_anti").select(COLUMNS)
+    """Operator 3: of each group of texts with similar shingles of five words (0.8 or more) one row stays.
+
+    It is the row of the smallest id, of several texts under that id the one with the
+    smallest digest, and one of equal (id, text) rows. Rows without an id come last, so
+    that one of them stays only where the group has no id. An id that repeats with unlike texts
+    keeps each that is first in its group; a null text is as an empty one.
+    """
+    rows = written(simhash.similar_rows(docs, width=5, similarity=0.8), "rows")
+    first = F.col("id").eqNullSafe(F.col("first_id")) & (F.col("digest") == F.col("first_digest"))
+    gone = rows.where(~first).select("id", "digest").distinct()
+    again = written(rows.where(first).groupBy("id", "digest").count().where("count > 1").select("id", "digest"), "again")
+    marked = docs.select(*COLUMNS, simhash.text_digest(F.col("text")).alias("digest"))
+
+    def joined(left: DataFrame, right: DataFrame, how: str) -> DataFrame:
+        return left.join(right, left.doc_id.eqNullSafe(right.id) & (left.digest == right.digest), how)
+
+    out = joined(marked, written(gone, "gone"), "left_anti")
+    if not again.isEmpty():
+        one = joined(marked, again, "left_semi").groupBy("doc_id", "digest").agg(F.min(F.struct(*COLUMNS[1:])).alias("row"))
+        out = joined(out, again, "left_anti").select(COLUMNS).unionByName(one.select("doc_id", "row.*"))
+    return out.select(COLUMNS)
 
 
 def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

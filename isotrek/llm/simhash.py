@@ -11,6 +11,7 @@ free are cut into four blocks, of which three differing bits spare one, and so o
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable, Iterator
 from itertools import combinations, islice
 
@@ -282,21 +283,42 @@ def finer_bands(rows: DataFrame) -> DataFrame:
     return rows.select(F.explode(parts).alias("key"), "id", "finer", "checks")
 
 
-def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, component_id) for rows with an id: groups of texts whose shingles of ``width`` words are similar.
+def text_digest(text: Column) -> Column:
+    """SHA-256 of a text, null as empty."""
+    return F.unhex(F.sha2(F.encode(F.coalesce(text, F.lit("")), "UTF-8"), 256))
+
 
-    Texts of equal sketches are one node. Two nodes link if one of their bands
+def similar_rows(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, digest, first_id, first_digest), one row per input row: the row's group of similar texts by its first (id, digest).
+
+    Texts of equal sketches are one node, whatever their ids. Two nodes link if one of their bands
     of least hashes is equal (at 0.8 missed once in 380 pairs, at 0.85 once in 6,600) and their
     2048-bit SimHash fingerprints differ by no more than
     ``verify_bits(similarity)``. Blocks of fingerprints aren't the search here:
     at 0.8 these differ in ten of 64 bits. A band that over SPLIT nodes share is
-    split by eight finer ones (missed once in 300).
+    split by eight finer ones (missed once in 300). Rows without an id come after all
+    others in the order of a group.
     """
-    prints = written(per_text(docs.where(F.col(id_col).isNotNull()), lambda text: sketch(text, width), ["bands", "finer", "verify"], id_col, text_col), "prints")
-    nodes = written(prints.groupBy("bands", "verify").agg(F.min("id").alias("id"), F.min("finer").alias("finer")), "nodes")
+
+    def make(text: str | None) -> tuple[bytes, ...]:
+        return *sketch(text, width), hashlib.sha256((text or "").encode("utf-8", "surrogatepass")).digest()
+
+    prints = written(per_text(docs, make, ["bands", "finer", "verify", "digest"], id_col, text_col), "prints")
+    order = F.struct(F.col("id").isNull().alias("none"), "id", "digest")
+    # ids may repeat with different texts, so nodes have numbers of their own, fixed by being written
+    nodes = prints.groupBy("bands", "verify").agg(F.min(order).alias("first"), F.min("finer").alias("finer"))
+    nodes = written(nodes.withColumn("node", F.monotonically_increasing_id()), "nodes")
     keys = F.array(*(as_long(F.col("bands"), k) for k in range(BANDS)))
-    keyed = nodes.select(F.explode(keys).alias("key"), "id", "finer", F.col("verify").alias("checks"))
+    keyed = nodes.select(F.explode(keys).alias("key"), F.col("node").alias("id"), "finer", F.col("verify").alias("checks"))
     keyed = cooled(keyed, finer_bands, 1).select("key", "id", F.lit(0).cast("long").alias("fp"), "checks")
-    roots = stars(linked_in_keys(keyed, 0, verify_bits(similarity)))
-    labels = written(nodes.join(roots, "id", "left").select("bands", "verify", F.coalesce("root", "id").alias("component_id")), "labels")
-    return prints.select("id", "bands", "verify").join(labels, ["bands", "verify"]).select(F.col("id").alias(id_col), "component_id")
+    roots = stars(linked_in_keys(keyed, 0, verify_bits(similarity))).withColumnRenamed("id", "node")
+    placed = written(nodes.select("node", "bands", "verify", "first").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "placed")
+    firsts = placed.groupBy("root").agg(F.min("first").alias("first"))
+    labels = written(placed.select("bands", "verify", "root").join(firsts, "root").select("bands", "verify", F.col("first.id").alias("first_id"), F.col("first.digest").alias("first_digest")), "labels")
+    return prints.select("id", "digest", "bands", "verify").join(labels, ["bands", "verify"]).select("id", "digest", "first_id", "first_digest")
+
+
+def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, component_id) for rows with an id: groups of texts whose shingles of ``width`` words are similar, by their smallest id (``similar_rows``)."""
+    rows = similar_rows(docs.where(F.col(id_col).isNotNull()), width, similarity, id_col, text_col)
+    return rows.select(F.col("id").alias(id_col), F.col("first_id").alias("component_id"))

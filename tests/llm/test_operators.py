@@ -700,5 +700,16 @@ def test_pipeline_stages(spark, sf_dir, documents):
     assert set(packed.doc_id) == set(clean) and packed.groupby("sequence_id").length.sum().max() <= 1024
 
 
+def test_near_dedup_of_repeated_and_missing_ids(spark):
+    import corpus_pipeline
+
+    rng = random.Random(2)
+    a, b, c, d, e = (" ".join(f"{x}{rng.randrange(300)}" for _ in range(80)) for x in "abcde")
+    rows = [(1, a), (5, a), (5, b), (5, a), (6, b), (7, c), (7, c), (7, d), (None, d), (None, e), (None, e), (9, None), (9, "")]
+    table = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in rows], D)
+    got = [(r.doc_id, r.text or "") for r in corpus_pipeline.near_dedup_stage(spark, table, "").collect()]
+    assert sorted(got, key=str) == sorted([(1, a), (5, b), (7, c), (7, d), (None, e), (9, "")], key=str)
+
+
 def test_pipeline_runs(spark, sf_dir):
     assert queries.pipeline(spark, sf_dir).count() > 0
