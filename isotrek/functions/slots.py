@@ -44,6 +44,6 @@ def at_round(t_s: Column, delta_s: int, i: int | Column) -> Column:
 def within(tod_s: Column, t_s: Column, dur_s: Column, closed: bool = False, overnight: str = "clip", day: Column | None = None) -> Column:
     """Whether a time of day lies in [T, T+L), or [T, T+L] if closed; a window past midnight is clipped to its day."""
     if overnight != "clip":
-        raise ValueError("windows that run into the next day are built with next_day_visits")
+        raise ValueError(f"overnight: {overnight} (only 'clip' is built)")
     end = t_s + dur_s
     return (tod_s >= t_s) & ((tod_s <= end) if closed else (tod_s < end))
