@@ -1,38 +1,41 @@
 """Operator 1: exact token counts of every prefix, by dynamic programming.
 
-For byte-pair vocabularies whose pieces never hold a word start (the sentinel
-character) after another character, the encoding of a text is the encodings of
-its words side by side. So the count of a prefix that ends between words is a
-running sum over words, and a prefix that ends inside a word adds the count of
-that word's own prefix. Inside one word a table over its characters is filled
-from left to right: the last piece of prefix i is the piece t for which the
-last piece of prefix i-len(t) and t stay apart when encoded together; its
-count is that of prefix i-len(t) plus one. Every word's last entry is held
-against the library, which decides when both differ.
+For byte-pair vocabularies whose pieces never reach across the bounds of RUNS
+(checked piece by piece when a model is loaded), the encoding of a text is the
+encodings of its runs side by side. So the count of a prefix that ends between
+runs is a running sum, and a prefix that ends inside a run adds the count of that
+run's own prefix. Inside a run a table over its characters is filled from left to
+right: the last piece of prefix i is the piece t for which the last piece of
+prefix i-len(t) and t stay apart when encoded together; its count is that of prefix
+i-len(t) plus one; a character that no piece holds counts its bytes. The library
+checks every run's last entry and decides when both differ. Both the count of the
+whole and the longest prefix within a limit are read off these tables.
 """
 
 from __future__ import annotations
 
+import functools
 import itertools
-import re
+from array import array
 from bisect import bisect_right
 from collections.abc import Iterator
 
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 SPACE = "▁"
-#: A word with the run of spaces before it, or the spaces at the end.
-PARTS = re.compile(" *[^ ]+| +$")
-#: Words kept with their counts in a worker; beyond it the memo starts anew.
-MEMO_WORDS = 400_000
-#: Encode the text whole when it holds characters that the library may rewrite.
-PLAIN = re.compile(r"[\x20-\x7e\n\t¡-¬®-ſ–—‘-”•…€]*\Z")
+#: A run of letters or of other signs, with the spaces before it, or the spaces at the end.
+RUNS = regex.compile(r" *(?:\p{L}+|[^\p{L} ]+)| +$")
+#: Runs kept with their tables in a worker, and pairs of pieces; beyond it the memo starts anew. Longer runs are filled each time.
+MEMO_RUNS, MEMO_PAIRS, MEMO_LONGEST = 500_000, 1_000_000, 32
+#: Characters and spaces that models with rewriting rules rewrite: a model that leaves them leaves all.
+REWRITTEN = "ﬁ ½ Ⅷ ａ　e\u0301 가 ㎏ ①  \u00a0\u00ad\u200b\t\n "
 
 
 class PrefixCounter:
-    """Counts tokens of texts and of all their prefixes with a sentencepiece model."""
+    """Token counts of texts and of all their prefixes with a sentencepiece model, from tables of words that are filled once."""
 
     def __init__(self, model_path: str):
         import sentencepiece
@@ -40,78 +43,122 @@ class PrefixCounter:
         self.model = sentencepiece.SentencePieceProcessor(model_file=model_path)
         m = self.model
         self.pieces = {m.id_to_piece(i) for i in range(m.piece_size()) if not (m.is_control(i) or m.is_byte(i) or m.is_unknown(i) or m.is_unused(i))}
-        self.longest = max(map(len, self.pieces))
-        self.splits = not any(SPACE in p.lstrip(SPACE) for p in self.pieces)
-        self.whole: dict[str, int] = {}
+        #: lengths, the longest first, of the pieces that end with these three characters
+        self.ending: dict[str, tuple[int, ...]] = {}
+        for piece in sorted(self.pieces, key=len):
+            if len(piece) > 2 and self.ending.get(piece[-3:], (0,))[0] != len(piece):
+                self.ending[piece[-3:]] = (len(piece), *self.ending.get(piece[-3:], ()))
+        runs_hold = all(len(RUNS.findall(p.replace(SPACE, " "))) == 1 and "\n" not in p for p in self.pieces)
+        self.by_runs = runs_hold and m.normalize(REWRITTEN) == SPACE + REWRITTEN.replace(" ", SPACE)
+        self.tables: dict[str, array] = {}
         self.apart: dict[tuple[str, str], bool] = {}
+        self.asked = 0
 
     def library(self, text: str) -> int:
+        self.asked += 1
         return len(self.model.encode(text, num_threads=1))
 
-    def count(self, text: str) -> int:
-        """Tokens of the whole text: the last entry of the table over words."""
-        return self.count_all([text])[0]
-
-    def count_all(self, texts: list[str]) -> list[int]:
-        """Tokens of each text. Words unseen so far go to the library in one call."""
-        if not self.splits:
-            return [len(x) for x in self.model.encode(texts, num_threads=1)] if texts else []
-        cut = [self.parts(t) if PLAIN.match(t) else None for t in texts]
-        memo = self.whole
-        new = {w for parts in cut if parts for w in parts} - memo.keys()
-        if len(memo) > MEMO_WORDS:
-            memo.clear()
-            new = {w for parts in cut if parts for w in parts}
-        fresh = list(new)
-        memo.update(zip(fresh, map(len, self.model.encode(fresh, num_threads=1)), strict=True) if fresh else ())
-        memo[""] = 1  # one mark alone, before nothing
-        return [self.library(t) if parts is None else sum(map(memo.__getitem__, parts)) for t, parts in zip(texts, cut, strict=True)]
-
     @staticmethod
-    def parts(text: str) -> list[str]:
-        """Words as the library is asked for them: it puts one mark before each, in place of its first space."""
-        if not text:
-            return []
-        if "  " not in text and text[0] != " ":
-            return text.split(" ")
-        found = PARTS.findall(text)
-        return [found[0], *(p[1:] for p in found[1:])]
+    def runs(text: str) -> list[str]:
+        """The runs that no piece reaches across, the mark before the text (a space here) included."""
+        return RUNS.findall(" " + text.replace(SPACE, " ")) if text else []
 
     def together(self, a: str, b: str) -> bool:
-        """Whether pieces a and b stay two pieces when encoded side by side."""
+        """Whether pieces a and b stay two pieces when encoded side by side; a character of no piece joins with nothing."""
         key = (a, b)
         if key not in self.apart:
+            if a not in self.pieces:
+                return True
+            if len(self.apart) > MEMO_PAIRS:
+                self.apart.clear()
             # a line feed is no part of any piece, so it keeps the pair apart from the mark before it
             text = (a + b)[1:] if a.startswith(SPACE) else "\n" + a + b
             got = self.model.encode(text.replace(SPACE, " "), out_type=str, num_threads=1)
             self.apart[key] = got[-2:] == [a, b]
         return self.apart[key]
 
-    def word_table(self, part: str) -> list[int]:
-        """Counts of the prefixes of 0, 1, ... characters of a word, the library's mark before it included."""
-        text = SPACE + part.replace(" ", SPACE)
+    def fill(self, run: str) -> list[int]:
+        """Counts of the prefixes of 1, 2, ... characters of a run."""
+        text, pieces, apart, ending = run.replace(" ", SPACE), self.pieces, self.apart, self.ending
         last, counts = [""] * (len(text) + 1), [0] * (len(text) + 1)
         for i in range(1, len(text) + 1):
-            for n in range(min(self.longest, i), 0, -1):
-                piece = text[i - n : i]
-                if piece in self.pieces and (i == n or (last[i - n] and self.together(last[i - n], piece))):
-                    last[i], counts[i] = piece, counts[i - n] + 1
+            for n in (*ending.get(text[i - 3 : i], ()), 2, 1) if i > 2 else (2, 1)[2 - i :]:
+                start = i - n
+                if start < 0:
+                    continue
+                piece = text[start:i]
+                if piece in pieces and (not start or apart.get((last[start], piece)) or self.together(last[start], piece)):
+                    last[i], counts[i] = piece, counts[start] + 1
                     break
-            else:
-                counts[i] = self.library(part[: i - 1]) if i > 1 else 1
-        exact = self.library(part) if part else 1
-        return counts[1:] if counts[-1] == exact else [1, *(self.library(part[:i]) for i in range(1, len(part) + 1))]
+            else:  # a character of no piece: its bytes
+                last[i], counts[i] = text[i - 1], counts[i - 1] + len(text[i - 1].encode("utf-8", "surrogatepass"))
+        return counts[1:]
+
+    def run_tables(self, runs: list[list[str]]) -> dict[str, array]:
+        """The tables of all these runs. New ones are filled here; the library checks their last entries in one call and decides where both differ."""
+        memo = self.tables
+        if len(memo) > MEMO_RUNS:
+            memo.clear()
+        wanted = {w for own in runs for w in own}
+        fresh = [w for w in wanted if w not in memo]
+        # a line feed is no part of any piece: it takes the mark, a token, and is one itself
+        asked = self.model.encode([w[1:] if w[0] == " " else "\n" + w for w in fresh], num_threads=1) if fresh else []
+        new = {}
+        for w, ids in zip(fresh, asked, strict=True):
+            table = self.fill(w)
+            if table[-1] != (len(ids) if len(w) > 1 or w != " " else 1) - 2 * (w[0] != " "):
+                table = [self.library(w[1:i]) if w[0] == " " and i > 1 else 1 if w[0] == " " else self.library("\n" + w[:i]) - 2 for i in range(1, len(w) + 1)]
+            new[w] = array("I", table)
+        memo.update((w, t) for w, t in new.items() if len(w) <= MEMO_LONGEST)
+        return {w: new[w] if w in new else memo[w] for w in wanted}
+
+    def count_all(self, texts: list[str], limit: int | None = None) -> list[tuple[int, int]]:
+        """(tokens, characters of the longest prefix of at most ``limit`` tokens) of each text, from the tables of its runs."""
+        if not self.by_runs:
+            return [(table[-1], last_within(table, limit)) for table in map(self.prefixes, texts)]
+        runs = [self.runs(t) for t in texts]
+        tables = self.run_tables(runs)
+        whole = {w: t[-1] for w, t in tables.items()}
+        out = []
+        for text, own in zip(texts, runs, strict=True):
+            n, kept = sum(map(whole.__getitem__, own)), len(text)
+            if limit is not None and n > limit:
+                ends = [0, *itertools.accumulate(map(whole.__getitem__, own))]
+                kept = 0
+                for k in range(bisect_right(ends, limit) - 1, -1, -1):  # from the first run that ends beyond the limit
+                    fits = [i for i, c in enumerate(tables[own[k]], 1) if ends[k] + c <= limit]
+                    if fits:
+                        kept = max(0, sum(map(len, own[:k])) + fits[-1] - 1)
+                        break
+            out.append((n, kept))
+        return out
+
+    def count(self, text: str) -> int:
+        """Tokens of the whole text: the last entry of its table."""
+        return self.count_all([text])[0][0]
 
     def prefixes(self, text: str) -> list[int]:
         """Exact count of every prefix of 0, 1, ... len(text) characters."""
-        if not (self.splits and PLAIN.match(text)):
+        if not self.by_runs:
             return [self.library(text[:i]) for i in range(len(text) + 1)]
+        own = self.runs(text)
+        tables = self.run_tables([own])
         out, before = [], 0
-        for part in self.parts(text):
-            table = self.word_table(part)
-            out += [before + n for n in table]
-            before += table[-1]
-        return [0, *out[1:]] if out else [0]
+        for run in own:
+            out += [before + n for n in tables[run]]
+            before += tables[run][-1]
+        return [0, *out[1:]]
+
+
+def last_within(prefix_counts: list[int], limit: int | None) -> int:
+    """Characters of the longest prefix of at most ``limit`` tokens."""
+    return max((i for i, n in enumerate(prefix_counts) if limit is None or n <= limit), default=0)
+
+
+@functools.lru_cache(maxsize=2)
+def counter_of(model_path: str) -> PrefixCounter:
+    """One counter a worker process and model, so that later tasks find the tables filled."""
+    return PrefixCounter(model_path)
 
 
 def longest_within(prefix_counts: list[int], budget: int) -> int:
@@ -122,31 +169,32 @@ def longest_within(prefix_counts: list[int], budget: int) -> int:
 
 
 def token_counts(docs: DataFrame, model_path: str, limit: int = 4096, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per input row: id, n_bytes, n_tokens, over_limit.
+    """One row per input row: id, n_bytes, n_tokens, over_limit, n_chars_within (of the longest prefix of at most ``limit`` tokens).
 
-    A null text counts as empty (0 bytes, 0 tokens); ids may be null or
+    All are read off the text's prefix table, which is held as tables of its
+    words. A null text counts as empty (0 bytes, 0 tokens); ids may be null or
     repeat; extra columns aren't read. Nothing is shuffled.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counter = PrefixCounter(model_path)
+        counter = counter_of(model_path)
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
-                texts = [t or "" for t in part.column(1).to_pylist()]
-                counts = counter.count_all(texts)
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(counts, pa.int64()), pa.array([n > limit for n in counts], pa.bool_())], names=["id", "n_bytes", "n_tokens", "over_limit"])
+                counts = counter.count_all([t or "" for t in part.column(1).to_pylist()], limit)
+                tokens, chars = (pa.array(x, pa.int64()) for x in zip(*counts, strict=True))
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), tokens, pa.array([n > limit for n, _ in counts], pa.bool_()), chars], names=["id", "n_bytes", "n_tokens", "over_limit", "n_chars_within"])
 
     kind = docs.schema[id_col].dataType.simpleString()
     picked = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.coalesce(F.octet_length(text_col), F.lit(0)).cast("long").alias("n_bytes"))
-    return picked.mapInArrow(run, f"id {kind}, n_bytes long, n_tokens long, over_limit boolean").withColumnRenamed("id", id_col)
+    return picked.mapInArrow(run, f"id {kind}, n_bytes long, n_tokens long, over_limit boolean, n_chars_within long").withColumnRenamed("id", id_col)
 
 
 def prefix_tables(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The whole table of a text: ``counts[i]`` tokens in its first i characters (0 for a null text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counter = PrefixCounter(model_path)
+        counter = counter_of(model_path)
         for batch in batches:
             for at in range(batch.num_rows):
                 row = batch.slice(at, 1)
