@@ -50,6 +50,11 @@ def clean_url(url: str | None) -> str:
     return re.sub(r"[\x00-\x20\x7f]", lambda m: f"%{ord(m[0]):02X}", url or "") or "urn:none"
 
 
+def inflated(content: bytes) -> io.BufferedIOBase:
+    """A file of the content, its gzip members (if it has any) read one after the other, each byte once."""
+    return gzip.GzipFile(fileobj=io.BytesIO(content)) if content[:2] == b"\x1f\x8b" else io.BytesIO(content)
+
+
 class ArcWriter:
     """A legacy archive in memory, for round trips and tests."""
 
@@ -72,8 +77,7 @@ class ArcWriter:
 
 def read_arc(content: bytes) -> Iterator[dict]:
     """Records of an ARC file of either version (gzip members, if any, are joined first), without its version block."""
-    if content[:2] == b"\x1f\x8b":
-        content = gzip.decompress(content)
+    content = inflated(content).read()
     at, fields = 0, None
     while at < len(content):
         while content[at : at + 1] in (b"\n", b"\r"):
@@ -148,7 +152,7 @@ def to_warc(record: dict, page_id: int | None, original: tuple[int, str, str] |
 
 def read_warc(content: bytes) -> Iterator[tuple[dict, bytes]]:
     """(header, block) of the records of a WARC file, gzip members or plain; lengths and digests are verified."""
-    data = io.BytesIO(gzip.decompress(content) if content[:2] == b"\x1f\x8b" else content)
+    data = inflated(content)
     while line := data.readline():
         if not line.strip():
             continue
