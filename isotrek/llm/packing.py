@@ -25,6 +25,8 @@ from isotrek.llm.tables import dense_rank_by, written
 
 #: Characters on which both libraries' patterns are known to agree; other texts go to the slower one.
 SAME = re.compile(r"[\x00-\x1b\x20-\x7e\xa1-\xac\xae-ſ‐-‧€]*\Z")
+#: Pieces of one length that a cell ranks: lengths with more have more cells.
+CELL_PIECES = 250_000
 PLAN = "length int, first long, last long, every int, nth int, sequence_0 long, at int"
 
 
@@ -136,14 +138,20 @@ def pack(docs: DataFrame, json_path: str, ranks_path: str | None = None, pattern
 
     A null or empty text is its end id alone; an empty table gives no rows;
     repeated rows are packed each on its own. What reaches the driver are the
-    counts of at most ``window`` lengths; the plan sent back has a few rows for
-    each of its windows' patterns, whose number doesn't grow with the rows.
+    counts of at most ``window`` lengths. The plan that is sent back has a row for each
+    length in each pattern of a window: every pattern uses up a length or its count, so there are
+    at most some thousands, whatever the rows. Ranks are found in cells of about
+    CELL_PIECES pieces, so the table of first ranks has a row a length and one more for each CELL_PIECES rows.
     """
     spark = docs.sparkSession
     cut = written(pieces(docs, json_path, ranks_path, pattern, window, end_id, id_col, text_col, with_ids), "pieces")
     counts = {r.length: r.n for r in cut.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}
     ways = spark.createDataFrame(plan(counts, window), PLAN)
-    ranked = dense_rank_by(cut, ["length"], F.struct(id_col, "start"), [id_col, "start", "ids_crc32"], "_rank", cells=32)
+    many = {n: -(-c // CELL_PIECES) for n, c in counts.items() if c > CELL_PIECES}
+    cells = F.lit(1)
+    if many:
+        cells = F.coalesce(F.element_at(F.create_map(*[F.lit(x) for pair in sorted(many.items()) for x in pair]), F.col("length")), cells)
+    ranked = dense_rank_by(cut, ["length"], F.struct(id_col, "start"), [id_col, "start", "ids_crc32"], "_rank", cells=cells)
     way = ways.select(F.col("length").alias("_length"), "first", "last", "every", "sequence_0", "at")
     nth = F.col("_rank") - F.col("first")
     placed = ranked.join(F.broadcast(way), (F.col("length") == F.col("_length")) & F.col("_rank").between(F.col("first"), F.col("last")))

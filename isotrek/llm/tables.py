@@ -15,11 +15,13 @@ WORD = r"[^\x20\x09-\x0D]+"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder; a folder of our own only where none is named (tests)."""
+    """The cluster's shared folder; a folder of our own only where none is named and all runs on one machine (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     if spark.sparkContext.getCheckpointDir() is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("name a folder that all executors share in spark.checkpoint.dir")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="isotrek-"))
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
@@ -50,14 +52,14 @@ def nullable(schema: T.StructType) -> T.StructType:
     return T.StructType([T.StructField(f.name, f.dataType, True) for f in schema])
 
 
-def dense_rank_by(df: DataFrame, keys: list[str], spread: Column, order: list[str], out: str, cells: int = 64) -> DataFrame:
+def dense_rank_by(df: DataFrame, keys: list[str], spread: Column, order: list[str], out: str, cells: int | Column = 64) -> DataFrame:
     """Add ``out``: 0, 1, 2, ... within each group of ``keys``, without a task that holds a whole group.
 
-    Rows of a group are spread over ``cells`` by a hash of ``spread``; the
-    counts of the cells (distinct keys x cells rows, so pass keys of a bounded
-    number of values) give each cell its first rank.
+    Rows of a group are spread over ``cells`` (a number, or a column that is the same in
+    a group, so that large groups have more) by a hash of ``spread``; the
+    counts of the cells (a row for each group and cell) give each cell its first rank.
     """
-    split = df.withColumn("_cell", F.pmod(F.xxhash64(spread), F.lit(cells)).cast("int"))
+    split = df.withColumn("_cell", F.pmod(F.xxhash64(spread), cells if isinstance(cells, Column) else F.lit(cells)).cast("int"))
     before = Window.partitionBy(*keys).orderBy("_cell").rowsBetween(Window.unboundedPreceding, -1)
     firsts = split.groupBy(*keys, "_cell").agg(F.count(F.lit(1)).alias("_n")).withColumn("_first", F.coalesce(F.sum("_n").over(before), F.lit(0))).drop("_n")
     within = Window.partitionBy(*keys, "_cell").orderBy(*order)
@@ -69,10 +71,18 @@ def sent(spark: SparkSession, value: object):
     """Broadcast an object of a bounded size, by value; ``received`` opens it in a task."""
     from pyspark import cloudpickle
 
-    return spark.sparkContext.broadcast(cloudpickle.dumps(value))
+    return spark.sparkContext.broadcast(uuid.uuid4().bytes + cloudpickle.dumps(value))
+
+
+_OPEN: dict[bytes, object] = {}
 
 
 def received(parcel) -> object:
+    """The object of a parcel, opened once in a worker process; the last one is kept for later tasks."""
     import pickle
 
-    return pickle.loads(parcel.value)
+    raw = parcel.value
+    if raw[:16] not in _OPEN:
+        _OPEN.clear()
+        _OPEN[raw[:16]] = pickle.loads(memoryview(raw)[16:])
+    return _OPEN[raw[:16]]
