@@ -21,8 +21,8 @@ from isotrek.llm.tables import received, sent
 
 #: Bytes of one passage.
 PASSAGE = 384
-#: Labelled documents that the model is fitted on at most, and passages of each that count in the fit (all count in scores).
-FIT_DOCUMENTS, FIT_PASSAGES = 6000, 192
+#: Labelled documents that the model is fitted on at most, each with all its passages.
+FIT_DOCUMENTS = 6000
 HIDDEN, GATES = 24, 12
 _PUNCT = b".,;:!?'\"()-/&%$#*@|<>{}[]=+_~^\\`"
 
@@ -90,6 +90,18 @@ def encode(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return out, first
 
 
+class Bags:
+    """Encoded documents, held packed and opened a batch at a time: only a batch's passages are whole in memory."""
+
+    def __init__(self, packed: list[bytes]):
+        self.packed = packed
+
+    def take(self, numbers) -> tuple[np.ndarray, np.ndarray]:
+        """(passages x FEATURES, first passage of each document) of these documents."""
+        own = [np.frombuffer(zlib.decompress(self.packed[i]), np.float16).reshape(-1, FEATURES) for i in numbers]
+        return np.concatenate(own).astype(np.float32), np.concatenate([[0], np.cumsum([len(x) for x in own])])
+
+
 class AttentionModel:
     """Encoder, gated attention and a logistic score; gradients written out, fitted by Adam."""
 
@@ -124,10 +136,17 @@ class AttentionModel:
         dh = (dh + dt @ p["v"].T + ds @ p["u"].T) * (1 - k["h"] ** 2)
         return {"o": k["z"].T @ d, "c": d.sum(0), "a": (k["t"] * k["s"]).T @ de, "v": k["h"].T @ dt, "u": k["h"].T @ ds, "w": x.T @ dh, "b": dh.sum(0)}
 
-    def fit(self, x: np.ndarray, first: np.ndarray, y: np.ndarray, epochs: int = 30, rate: float = 4e-3, batch: int = 128, decay: float = 1e-4, seed: int = 7) -> AttentionModel:
+    def scaled(self, x: np.ndarray) -> np.ndarray:
+        return np.clip((x - self.mean) * self.scale, -8, 8).astype(np.float32)
+
+    def fit(self, bags: Bags, y: np.ndarray, epochs: int = 30, rate: float = 4e-3, batch: int = 128, decay: float = 1e-4, seed: int = 7) -> AttentionModel:
         rng = np.random.default_rng(seed)
-        self.mean, self.scale = x.mean(0), 1 / (x.std(0) + 1e-3)
-        x = np.clip((x - self.mean) * self.scale, -8, 8).astype(np.float32)
+        n, total, squares = 0, np.zeros(FEATURES), np.zeros(FEATURES)
+        for at in range(0, len(y), batch):
+            x = bags.take(range(at, min(at + batch, len(y))))[0].astype(np.float64)
+            n, total, squares = n + len(x), total + x.sum(0), squares + (x * x).sum(0)
+        spread = np.sqrt(np.maximum(squares / n - (total / n) ** 2, 0))
+        self.mean, self.scale = (total / n).astype(np.float32), (1 / (spread + 1e-3)).astype(np.float32)
         base = np.clip(y.mean(), 0.01, 0.99)
         self.p["c"][:] = np.log(base / (1 - base))
         m = {k: np.zeros_like(v) for k, v in self.p.items()}
@@ -138,10 +157,9 @@ class AttentionModel:
             now = rate * 0.5 * (1 + np.cos(np.pi * epoch / epochs))
             for at in range(0, len(order), batch):
                 own = order[at : at + batch]
-                rows = np.concatenate([np.arange(first[i], first[i + 1]) for i in own])
-                edges = np.concatenate([[0], np.cumsum(np.diff(first)[own])])
+                x, edges = bags.take(own)
                 step += 1
-                for k, g in self.gradients(x[rows], edges, y[own]).items():
+                for k, g in self.gradients(self.scaled(x), edges, y[own]).items():
                     g = g + decay * self.p[k]
                     m[k] = 0.9 * m[k] + 0.1 * g
                     v2[k] = 0.999 * v2[k] + 0.001 * g * g
@@ -156,7 +174,7 @@ class AttentionModel:
 
     def score(self, texts: list[bytes]) -> np.ndarray:
         x, first = encode(texts)
-        return self.forward(np.clip((x - self.mean) * self.scale, -8, 8).astype(np.float32), first)[0]
+        return self.forward(self.scaled(x), first)[0]
 
 
 def held_out(id_col: str = "doc_id"):
@@ -169,7 +187,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text
 
     Labels that are null, contradict each other, or have no document are left out. With
     one class only, the score is the labels' share (0.01 or 0.99) whatever the text;
-    without any label it is 0.99, so that nothing is dropped for want of labels.
+    without any label it is 0.99, so that nothing is dropped for want of labels. The driver holds the
+    packed passages of the picked documents, some 100 bytes for each 384 of text.
     """
     known = labels.where(F.col(id_col).isNotNull() & F.col(label_col).isNotNull() & ~held_out(id_col)).groupBy(F.col(id_col).alias("id")).agg(F.min(label_col).alias("y"), F.max(label_col).alias("most")).where("y = most")
     picked = known.orderBy(F.xxhash64("id", F.lit(29)), "id").limit(documents).select("id", "y")
@@ -179,8 +198,6 @@ def fit_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text
         for batch in batches:
             for at in range(batch.num_rows):
                 x, _ = encode([bytes(batch.column(1)[at].as_buffer())])
-                if len(x) > FIT_PASSAGES:
-                    x = x[np.linspace(0, len(x) - 1, FIT_PASSAGES).astype(int)]
                 raw = zlib.compress(x.astype(np.float16).tobytes(), 1)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(at, 1), batch.column(2).slice(at, 1), pa.array([raw], pa.binary())], names=["id", "y", "x"])
 
@@ -189,13 +206,15 @@ def fit_quality(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text
     model = AttentionModel()
     if len({r.y for r in found}) < 2:
         return model.constant(found[0].y if found else 1)
-    bags = [np.frombuffer(zlib.decompress(r.x), np.float16).reshape(-1, FEATURES).astype(np.float32) for r in found]
-    y = np.array([r.y for r in found], np.float32)
-    return model.fit(np.concatenate(bags), np.concatenate([[0], np.cumsum([len(b) for b in bags])]), y)
+    return model.fit(Bags([bytes(r.x) for r in found]), np.array([r.y for r in found], np.float32))
 
 
 def quality_scores(docs: DataFrame, model: AttentionModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """All columns of ``docs`` and ``quality_score`` (0 to 1): every passage of the whole text counts. A null text scores as an empty one."""
+    """All columns of ``docs`` and ``quality_score`` (0 to 1): every passage of the whole text counts.
+
+    A null text scores as an empty one. A column ``quality_score`` that ``docs`` has already is replaced.
+    """
+    docs = docs.drop("quality_score")
     parcel = sent(docs.sparkSession, model)
     at = docs.columns.index(text_col)
 
