@@ -27,8 +27,10 @@ from isotrek.llm.tables import received, sent
 #: Positions of a span of words that each seed looks at, and the matched words and share from which on these masks miss nothing.
 MASKS, MASKS_FROM = ((0, 1, 2, 3, 4), (0, 1, 2, 4, 5)), (13, Fraction(4, 5))
 WORDS = re.compile(r"\w+")
-#: Text of benchmark items that is sent to the executors at once.
-ITEM_BYTES = 32 << 20
+#: Text of benchmark items that is sent to the executors at once, and the most bytes that it may make (about 10 a byte of text are made).
+ITEM_BYTES, PARCEL_BYTES = 4 << 20, 128 << 20
+#: Seed hits that are laid out at once.
+PAIRS = 1 << 21
 FACTORS = np.array([pow(0x9E3779B97F4A7C15, k + 1, 1 << 64) for k in range(6)], np.uint64)
 
 
@@ -68,7 +70,7 @@ class Items:
             words = words_of(text)
             if words:
                 self.ids.append(item)
-                self.codes.append(np.array([self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words], np.int64))
+                self.codes.append(np.array([self.vocabulary.setdefault(w, len(self.vocabulary) + 1) for w in words], np.int32))
                 self.least.append(max(1, min(min_words, -int(-self.share * len(words) // 1))))
         by_mask: dict[tuple[int, ...], list[int]] = {}
         for n, (c, least) in enumerate(zip(self.codes, self.least, strict=True)):
@@ -79,12 +81,12 @@ class Items:
         for mask, own in by_mask.items():
             found = [seeds(self.codes[n], mask) for n in own]
             h, start = np.concatenate([h for _, h in found]), np.concatenate([at for at, _ in found])
-            item = np.repeat(own, [len(at) for at, _ in found])
+            item = np.repeat(np.array(own, np.int32), [len(at) for at, _ in found])
             order = np.argsort(h, kind="stable")
-            self.tables.append((mask, h[order], item[order], start[order]))
+            self.tables.append((mask, h[order], item[order], start[order].astype(np.int32)))
 
     def code(self, words: list[str]) -> np.ndarray:
-        return np.fromiter(map(self.vocabulary.get, words, repeat(0)), np.int64, len(words))
+        return np.fromiter(map(self.vocabulary.get, words, repeat(0)), np.int32, len(words))
 
     def overlap(self, codes: np.ndarray, n: int, shift: int) -> tuple[int, int, int] | None:
         """Longest stretch along a diagonal with the share of matches asked for, from a match to a match: (first word in the document, words, matched), if long enough.
@@ -111,28 +113,44 @@ class Items:
         codes = self.code(words)
         if not codes.any():
             return []
-        diagonals: set[tuple[int, int]] = set()
+        diagonals: list[np.ndarray] = []
         for mask, hashes, item, start in self.tables:
             at, h = seeds(codes, mask)
             low, high = np.searchsorted(hashes, h, "left"), np.searchsorted(hashes, h, "right")
-            for k in np.flatnonzero(high > low):
-                diagonals.update((int(item[x]), int(at[k] - start[x])) for x in range(low[k], high[k]))
+            hit = np.flatnonzero(high > low)
+            many = (high - low)[hit]
+            ends = np.cumsum(many)
+            # a few million (seed, occurrence) pairs at a time; only different diagonals are kept
+            cuts = [0, *np.flatnonzero(np.diff(ends // PAIRS)) + 1, len(hit)]
+            for s, e in zip(cuts, cuts[1:], strict=False):
+                if e > s:
+                    own = many[s:e]
+                    place = np.arange(own.sum()) - np.repeat(np.cumsum(own) - own, own) + np.repeat(low[hit[s:e]], own)
+                    shift = np.repeat(at[hit[s:e]], own) - start[place]
+                    diagonals.append(np.unique(item[place].astype(np.int64) << 32 | (shift + (1 << 31))))
+        if not diagonals:
+            return []
+        both = np.unique(np.concatenate(diagonals))
         best: dict[int, tuple[int, int, int]] = {}
-        for n, shift in sorted(diagonals):
+        for n, shift in zip((both >> 32).tolist(), ((both & 0xFFFFFFFF) - (1 << 31)).tolist(), strict=True):
             hit = self.overlap(codes, n, shift)
             if hit and (n not in best or hit[2] > best[n][2]):
                 best[n] = hit
         return [(self.ids[n], *hit) for n, hit in sorted(best.items())]
 
 
-def _parts(benchmark: DataFrame, min_words: int, identity: float, id_col: str, text_col: str) -> Iterator[Items]:
-    """The benchmark in parts of at most ITEM_BYTES, each made for one broadcast."""
+def _parts(benchmark: DataFrame, min_words: int, identity: float, id_col: str, text_col: str) -> Iterator:
+    """The benchmark in parts of about ITEM_BYTES, each broadcast with a check of its size."""
     rows = benchmark.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where(F.col("text").isNotNull())
     size = rows.agg(F.sum(F.octet_length("text")).alias("n")).first().n or 0
     parts = max(1, -(-size // ITEM_BYTES))
     for part in range(parts):
         own = rows if parts == 1 else rows.where(F.pmod(F.xxhash64("id", "text"), F.lit(parts)) == part)
-        yield Items(sorted(((r.id, r.text) for r in own.collect()), key=lambda x: (x[0] is None, x[0], x[1])), min_words, identity)
+        items = Items(sorted(((r.id, r.text) for r in own.collect()), key=lambda x: (x[0] is None, x[0], x[1])), min_words, identity)
+        parcel = sent(benchmark.sparkSession, items)
+        if len(parcel.value) > PARCEL_BYTES:
+            raise ValueError(f"{len(parcel.value)} bytes of seeds in one part of the benchmark: lower ITEM_BYTES")
+        yield parcel
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, min_words: int = 13, identity: float = 0.8, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
@@ -144,13 +162,12 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, min_words: int = 13, ide
     one with most matched words is given, from its first matched word to its last. Words are
     runs of letters, digits and underscores, lower case. Null or empty texts on either
     side overlap with nothing; repeated rows are reported each. A benchmark of
-    more than 32 MB is taken in parts, each one pass over the documents.
+    more than 4 MB is taken in parts, each one pass over the documents.
     """
-    spark, kind = docs.sparkSession, docs.schema[id_col].dataType.simpleString()
+    kind = docs.schema[id_col].dataType.simpleString()
     source = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     out = None
-    for items in _parts(benchmark, min_words, identity, item_col, item_text):
-        parcel = sent(spark, items)
+    for parcel in _parts(benchmark, min_words, identity, item_col, item_text):
 
         def run(batches: Iterator[pa.RecordBatch], parcel=parcel) -> Iterator[pa.RecordBatch]:
             items = received(parcel)
@@ -169,9 +186,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, min_words: int = 13, ide
 
 def clean_documents(docs: DataFrame, benchmark: DataFrame, min_words: int = 13, identity: float = 0.8, text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
     """The rows of ``docs`` that overlap with no item, all columns as they are; nothing is shuffled."""
-    spark, at = docs.sparkSession, docs.columns.index(text_col)
-    for items in _parts(benchmark, min_words, identity, item_col, item_text):
-        parcel = sent(spark, items)
+    at = docs.columns.index(text_col)
+    for parcel in _parts(benchmark, min_words, identity, item_col, item_text):
 
         def run(batches: Iterator[pa.RecordBatch], parcel=parcel) -> Iterator[pa.RecordBatch]:
             items = received(parcel)
