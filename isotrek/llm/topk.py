@@ -1,13 +1,14 @@
 """Operator 4: exact top-k by inner product, in three phases with one uniform threshold.
 
 A vector is cut into m blocks of components; a candidate's score is the sum of
-its m block scores. Phase 1 gathers, for each query and block, the highest
-block scores of every part of the data, with the whole scores of the
-candidates on these lists; the k-th of the latter is a cutoff that no final
-answer falls below. Phase 2 broadcasts the cutoffs: a candidate at or above
-one has a block score of at least its m-th part, so every part collects the
-candidates that reach this in some block, and no other can matter. Phase 3
-resolves the collected candidates' whole scores exactly and keeps the k best.
+its m block scores. Phase 1 scores one block alone, the one with most of the queries'
+weight, gathers its highest block scores of every part of the data, and resolves the
+listed candidates' whole scores: the k-th of them is a cutoff that no final answer falls
+below. Phase 2 broadcasts the cutoffs. A candidate at or above one has a block
+score of at least its m-th part, so a block is scored only for rows and queries whose
+lengths (Cauchy-Schwarz) allow that much, and the candidates that reach it in
+some block are collected; no other can matter. Phase 3 resolves the whole scores of the
+collected ones exactly and keeps the k best.
 """
 
 from __future__ import annotations
@@ -28,8 +29,10 @@ QUERIES = 4096
 ROWS = 2048
 #: Largest sum of products that doubles add without rounding.
 EXACT = 1 << 53
+#: Below every score.
+LOWEST = -(1 << 62)
 #: ``query`` numbers the query rows of a chunk, ``times`` says how often each stands in the table (k at most).
-RESULT = "query long, query_id long, times long, vec_id long, score long, block int"
+RESULT = "query long, query_id long, times long, vec_id long, score long"
 
 
 def integer_vectors(table: DataFrame, scale: int = 256, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -83,59 +86,114 @@ class Chunk:
             self.by[d] = np.array(own, np.int64), np.array([rows[n][0] for n in own], np.int64), np.array([rows[n][2] for n in own], np.int64), np.array([rows[n][1] for n in own], np.int64).reshape(len(own), d)
 
 
-def _gather(batches: Iterator[pa.RecordBatch], parcel, k: int, m: int, cut: dict | None) -> Iterator[pa.RecordBatch]:
-    """Of one part of the data: phase 1's lists (cut None) or the candidates that phases 2 and 3 keep. Every row of the data counts once a list, repeats too."""
-    chunk = received(parcel)
-    best: dict[tuple, tuple[np.ndarray, np.ndarray]] = {}  # (query's number, id, times, block) -> (scores that rank, ids, whole scores)
+class Kept:
+    """The best candidates of each query in one part of the data; every row counts, repeats too."""
+
+    def __init__(self, k: int):
+        self.k, self.best = k, {}
+
+    def add(self, key: tuple, rank: np.ndarray, ids: np.ndarray, whole: np.ndarray) -> None:
+        top = _best(rank, ids, self.k)
+        new = (rank[top], ids[top], whole[top])
+        if key in self.best:
+            new = tuple(np.concatenate(x) for x in zip(self.best[key], new, strict=True))
+            keep = np.lexsort((new[1], -new[0]))[: self.k]
+            new = tuple(x[keep] for x in new)
+        self.best[key] = new
+
+    def rows(self) -> Iterator[pa.RecordBatch]:
+        if self.best:
+            keys, n = list(self.best), [len(x[1]) for x in self.best.values()]
+            number, qid, often = (np.repeat([x[i] for x in keys], n) for i in range(3))
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (number, qid, often, np.concatenate([x[1] for x in self.best.values()]), np.concatenate([x[2] for x in self.best.values()]))], names=["query", "query_id", "times", "vec_id", "score"])
+
+
+def _tiles(batches: Iterator[pa.RecordBatch], chunk: Chunk) -> Iterator[tuple[np.ndarray, np.ndarray, tuple]]:
+    """(ids, matrix, queries) of at most ROWS candidates at a time, by length of vector."""
     for batch in batches:
         for at in range(0, batch.num_rows, ROWS):
             part = batch.slice(at, ROWS)
             part = pa.RecordBatch.from_arrays([pa.concat_arrays([part.column(0)]), pa.concat_arrays([part.column(1)])], names=["vec_id", "v"])
             all_ids = part.column(0).to_numpy(zero_copy_only=False)
             for rows, c in _matrix(part.column(1)):
-                if c.shape[1] not in chunk.by:
-                    continue
-                numbers, qids, times, q = chunk.by[c.shape[1]]
-                ids, pieces = all_ids[rows], _blocks(c.shape[1], m)
-                by_block = [_scores(q[:, s], c[:, s]) for s in pieces]
-                whole = sum(by_block)
-                if cut is not None:
-                    bar = np.array([cut.get(int(i), -(1 << 62)) for i in numbers])[:, None]
-                    # ceil(bar / m): integers that sum to bar have one of at least this
-                    enough = np.logical_or.reduce([b >= -(-bar // len(pieces)) for b in by_block]) & (whole >= bar)
-                    enough &= qids[:, None] != ids[None, :]
-                for n, qid in enumerate(qids):
-                    if cut is not None:
-                        near = np.flatnonzero(enough[n])
-                        lists = [(0, near, whole[n])] if len(near) else []
-                    else:
-                        near = np.flatnonzero(ids != qid)
-                        lists = [(j, near, b[n]) for j, b in enumerate(by_block)] if len(near) else []
-                    for j, near, rank in lists:
-                        top = near[_best(rank[near], ids[near], k)]
-                        key = (int(numbers[n]), int(qid), int(times[n]), j)
-                        new = (rank[top], ids[top], whole[n][top])
-                        if key in best:
-                            new = tuple(np.concatenate(x) for x in zip(best[key], new, strict=True))
-                            keep = np.lexsort((new[1], -new[0]))[:k]
-                            new = tuple(x[keep] for x in new)
-                        best[key] = new
-    if best:
-        keys, n = list(best), [len(best[x][1]) for x in best]
-        number, qid, often, block = (np.repeat([x[i] for x in keys], n) for i in range(4))
-        yield pa.RecordBatch.from_arrays([pa.array(number, pa.int64()), pa.array(qid, pa.int64()), pa.array(often, pa.int64()), pa.array(np.concatenate([best[x][1] for x in keys]), pa.int64()), pa.array(np.concatenate([best[x][2] for x in keys]), pa.int64()), pa.array(block, pa.int32())], names=["query", "query_id", "times", "vec_id", "score", "block"])
+                if c.shape[1] in chunk.by:
+                    yield all_ids[rows], c, chunk.by[c.shape[1]]
 
 
-def _cutoffs(lists: DataFrame, k: int) -> dict[int, int]:
-    """The k-th highest whole score on the lists of each query row.
+def _pair_scores(q: np.ndarray, c: np.ndarray, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Whole integer scores of the pairs (q[a], c[b]), some thousands of rows at a time."""
+    out = np.zeros(len(a), np.int64)
+    step = max(1, (1 << 22) // max(1, q.shape[1]))
+    for at in range(0, len(a), step):
+        x, y = a[at : at + step], b[at : at + step]
+        out[at : at + step] = np.einsum("ij,ij->i", q[x], c[y])
+    return out
 
-    A row of the data may be on the lists of several blocks, so equal (id, score)
-    pairs count as often as the block with most of them has them.
-    """
-    pairs = lists.groupBy("query", "vec_id", "score", "block").agg(F.count(F.lit(1)).alias("n")).groupBy("query", "vec_id", "score").agg(F.max("n").alias("n"))
-    upto = Window.partitionBy("query").orderBy(F.desc("score"), "vec_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    enough = pairs.withColumn("upto", F.sum("n").over(upto)).where(F.col("upto") >= k)
-    return {r["query"]: r.score for r in enough.groupBy("query").agg(F.max("score").alias("score")).collect()}
+
+def first_lists(batches: Iterator[pa.RecordBatch], parcel, k: int, m: int) -> Iterator[pa.RecordBatch]:
+    """Phase 1: the k best block scores of one block, with their candidates' whole scores."""
+    chunk, kept = received(parcel), Kept(k)
+    for ids, c, (numbers, qids, times, q) in _tiles(batches, chunk):
+        pieces = _blocks(c.shape[1], m)
+        heavy = pieces[int(np.argmax([(q[:, s].astype(np.float64) ** 2).sum() for s in pieces]))]
+        block = _scores(q[:, heavy], c[:, heavy])
+        for n, qid in enumerate(qids):
+            other = np.flatnonzero(ids != qid)
+            top = other[_best(block[n][other], ids[other], k)]
+            whole = _pair_scores(q, c, np.full(len(top), n), top)
+            if len(top):
+                kept.add((int(numbers[n]), int(qid), int(times[n])), whole, ids[top], whole)
+    yield from kept.rows()
+
+
+def collect(q: np.ndarray, c: np.ndarray, bar: np.ndarray, m: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """Phase 2 in one tile: (queries, rows) with a block score of at least the m-th part of the query's bar, and how many block scores were made."""
+    pieces = _blocks(c.shape[1], m)
+    share = -(-bar // len(pieces))  # integers that sum to bar have one of at least this
+    found, made = np.zeros((len(q), len(c)), bool), 0
+    for s in pieces:
+        x, y = q[:, s], c[:, s]
+        # a little more than the product of lengths, so that no rounding of roots can hide a score
+        far = np.sqrt((x.astype(np.float64) ** 2).sum(1)) * (1 + 1e-9) + 1e-6
+        long = np.sqrt((y.astype(np.float64) ** 2).sum(1)) * (1 + 1e-9) + 1e-6
+        asked = np.flatnonzero(far * long.max() >= share) if len(long) else np.zeros(0, np.int64)
+        if not len(asked):
+            continue
+        # the least length that any of these queries needs; a query with a bar of 0 or less needs none
+        need = np.min(np.where(share[asked] > 0, share[asked] / far[asked], -1.0))
+        rows = np.flatnonzero(long >= need)
+        made += len(asked) * len(rows)
+        found[np.ix_(asked, rows)] |= _scores(x[asked], y[rows]) >= share[asked][:, None]
+    return *np.nonzero(found), made
+
+
+def resolved(batches: Iterator[pa.RecordBatch], parcel, k: int, m: int, cut: dict[int, int]) -> Iterator[pa.RecordBatch]:
+    """Phases 2 and 3: the k best of this part among the candidates that pass the uniform bar, by whole scores."""
+    chunk, kept = received(parcel), Kept(k)
+    for ids, c, (numbers, qids, times, q) in _tiles(batches, chunk):
+        bar = np.array([cut.get(int(i), LOWEST) for i in numbers], np.int64)
+        a, b, _ = collect(q, c, bar, m)
+        whole = _pair_scores(q, c, a, b)
+        good = (whole >= bar[a]) & (qids[a] != ids[b])
+        a, b, whole = a[good], b[good], whole[good]
+        for n, s, e in zip(*_runs(a), strict=True):
+            kept.add((int(numbers[n]), int(qids[n]), int(times[n])), whole[s:e], ids[b[s:e]], whole[s:e])
+    yield from kept.rows()
+
+
+def _runs(a: np.ndarray) -> tuple[list, list, list]:
+    """(value, start, end) of the runs of equal values."""
+    if not len(a):
+        return [], [], []
+    cuts = np.flatnonzero(np.diff(a)) + 1
+    starts = [0, *cuts.tolist()]
+    return a[starts].tolist(), starts, [*cuts.tolist(), len(a)]
+
+
+def _cutoffs(lists: DataFrame, k: int) -> dict[int, int]:
+    """The k-th highest whole score on the lists of each query row; every entry is another row of the data."""
+    order = Window.partitionBy("query").orderBy(F.desc("score"), "vec_id")
+    return {r["query"]: r.score for r in lists.withColumn("n", F.row_number().over(order)).where(F.col("n") == k).collect()}
 
 
 def _ranked(found: DataFrame, k: int) -> DataFrame:
@@ -144,32 +202,29 @@ def _ranked(found: DataFrame, k: int) -> DataFrame:
     return each.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
 
 
-def top_k(table: DataFrame, queries: Column, k: int = 5, blocks: int = 4, scale: int = 256, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
+def top_k(table: DataFrame, queries: Column, k: int = 5, blocks: int = 2, scale: int = 256, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """(query_id, rank from 1, vec_id, score): the k highest integer inner products of each id for which ``queries`` holds.
 
     Candidates are all other rows with vectors as long as the query's; rows
     that repeat an id aren't candidates of that id's query. Every repeat is a
     row of its own, as in the SQL form: a candidate that stands five times takes five
     ranks, and an id with several query rows has its candidates once for
-    each, ranked together. Ties go to the smaller vec_id. Queries are taken in chunks of 4096, each
-    one pass over the data; only a chunk's vectors and cutoffs are broadcast.
+    each, ranked together. Ties go to the smaller vec_id. Queries are dealt by a hash into chunks
+    of about 4096, each two passes over the vectors (one block of them in the first); only a chunk's
+    vectors and cutoffs are broadcast, and its answers are written before the next.
     """
     spark = table.sparkSession
     vectors = written(integer_vectors(table, scale, id_col, vector_col), "vectors")
-    asked = written(vectors.where(queries), "queries")
-    edges = asked.select("vec_id").distinct().orderBy("vec_id")
-    chunks = -(-edges.count() // QUERIES)
-    cuts = [None]
-    if chunks > 1:
-        cuts = [None, *asked.approxQuantile("vec_id", [i / chunks for i in range(1, chunks)], 0.0)]
+    asked = written(vectors.where(queries).groupBy("vec_id", "v").agg(F.least(F.count(F.lit(1)), F.lit(k)).alias("n")), "queries")
+    chunks = max(1, -(-asked.count() // QUERIES))
     out = []
-    for low, high in zip(cuts, [*cuts[1:], None], strict=True):
-        part = asked.where((F.lit(True) if low is None else F.col("vec_id") >= int(low)) & (F.lit(True) if high is None else F.col("vec_id") < int(high)))
-        parcel = sent(spark, Chunk([(r.vec_id, list(r.v), min(r.n, k)) for r in part.groupBy("vec_id", "v").agg(F.count(F.lit(1)).alias("n")).collect()]))
-        lists = vectors.mapInArrow(lambda b, parcel=parcel: _gather(b, parcel, k, blocks, None), RESULT)
+    for number in range(chunks):
+        part = asked.where(F.pmod(F.xxhash64("vec_id", "v"), F.lit(chunks)) == number).collect()
+        parcel = sent(spark, Chunk([(r.vec_id, list(r.v), r.n) for r in sorted(part, key=lambda r: (r.vec_id, r.v))]))
+        lists = vectors.mapInArrow(lambda b, parcel=parcel: first_lists(b, parcel, k, blocks), RESULT)
         cutoffs = _cutoffs(lists, k)
-        out.append(vectors.mapInArrow(lambda b, parcel=parcel, cutoffs=cutoffs: _gather(b, parcel, k, blocks, cutoffs), RESULT))
-    found = out[0]
-    for more in out[1:]:
-        found = found.unionByName(more)
+        found = vectors.mapInArrow(lambda b, parcel=parcel, cutoffs=cutoffs: resolved(b, parcel, k, blocks, cutoffs), RESULT)
+        out.append(found if chunks == 1 else written(found, "found")._isotrek_path)
+    if chunks > 1:
+        found = spark.read.schema(RESULT).parquet(*out)
     return _ranked(found, k).select("query_id", "rank", "vec_id", "score")
