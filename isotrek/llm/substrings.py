@@ -9,15 +9,16 @@ maximal repeats; words of a window that also starts in a document with a
 smaller id are covered.
 
 Hashes travel as packed arrays, one row for each task slice and bucket of the
-hash range, so that an exchange costs a few bytes a word. A bucket is read as
-a stream: a task holds its distinct anchors, whatever number of documents
-share one of them.
+hash range, so that an exchange costs a few bytes a word. What a slice can tell by
+itself never leaves it: of a hash that several of its documents hold, one document
+goes on for all, so a passage of very many documents has at most one entry a
+slice. A bucket is read once, as a stream sorted by Spark: a task holds its distinct
+hashes with one document each, whatever number of documents share one.
 """
 
 from __future__ import annotations
 
 import hashlib
-import tempfile
 import zlib
 from collections.abc import Callable, Iterator
 
@@ -32,8 +33,11 @@ from isotrek.llm.tables import written
 SLICE = 4 << 20
 #: Words for one bucket of hashes, and the fewest bits that number the buckets.
 BUCKET_WORDS, LEAST_BITS = 1 << 20, 10
-#: Bytes of one bucket's rows kept in memory before a task spools them.
-HELD = 64 << 20
+#: Entries of a bucket that are worked on at once.
+STEP = 1 << 20
+#: Kinds of rows in the exchange, in the order that a bucket is read: anchors, then all else; findings pass through.
+ANCHORS, PROBES, FOUND = 0, 1, 2
+EXCHANGED = "bucket int, kind int, doc_id long, raw binary"
 FACTOR = np.uint64(0x9E3779B97F4A7C15)
 INVERSE = np.uint64(pow(int(FACTOR), -1, 1 << 64))
 
@@ -62,93 +66,152 @@ def word_hashes(words: list[bytes]) -> np.ndarray:
     return np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
 
 
-def pack_entries(hashes: np.ndarray, docs: np.ndarray, anchors: np.ndarray) -> bytes:
-    """Hashes as they are; document ids as differences, byte plane by byte plane; one bit for an anchor."""
+def pack_entries(hashes: np.ndarray, docs: np.ndarray) -> bytes:
+    """Hashes as they are; document ids as differences, byte plane by byte plane."""
     with np.errstate(over="ignore"):
         steps = np.diff(docs, prepend=np.int64(0)).view(np.uint8).reshape(-1, 8).T.tobytes()
-    tail = zlib.compress(steps + np.packbits(anchors).tobytes(), 1)
-    return len(hashes).to_bytes(4, "little") + hashes.tobytes() + tail
+    return len(hashes).to_bytes(4, "little") + hashes.tobytes() + zlib.compress(steps, 1)
 
 
-def unpack_entries(raw: bytes, kind: type) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def unpack_entries(raw: bytes, kind: type) -> tuple[np.ndarray, np.ndarray]:
     n, size = int.from_bytes(raw[:4], "little"), np.dtype(kind).itemsize
-    rest = np.frombuffer(zlib.decompress(raw[4 + n * size :]), np.uint8)
+    planes = np.frombuffer(zlib.decompress(raw[4 + n * size :]), np.uint8)
     with np.errstate(over="ignore"):
-        docs = np.cumsum(np.ascontiguousarray(rest[: 8 * n].reshape(8, n).T).view(np.int64).ravel(), dtype=np.int64)
-    return np.frombuffer(raw, kind, n, 4), docs, np.unpackbits(rest[8 * n :], count=n).astype(bool)
+        docs = np.cumsum(np.ascontiguousarray(planes.reshape(8, n).T).view(np.int64).ravel(), dtype=np.int64)
+    return np.frombuffer(raw, kind, n, 4), docs
 
 
-def dealt(hashes: np.ndarray, docs: np.ndarray, anchors: np.ndarray, bits: int, kind: type) -> Iterator[tuple[int, bytes]]:
+def dealt(hashes: np.ndarray, docs: np.ndarray, bits: int, kind: type) -> Iterator[tuple[int, bytes]]:
     """Entries by bucket (top bits of the hash); 32-bit entries keep the bits that follow."""
     bucket = (hashes >> np.uint64(64 - bits)).astype(np.uint16 if bits <= 16 else np.uint32)
     order = np.argsort(bucket, kind="stable")
-    bucket, docs, anchors = bucket[order], docs[order], anchors[order]
+    bucket, docs = bucket[order], docs[order]
     hashes = hashes[order] if kind is np.uint64 else ((hashes[order] >> np.uint64(32 - bits)) & np.uint64(0xFFFFFFFF)).astype(np.uint32)
     cuts = np.flatnonzero(np.diff(bucket)) + 1
     for s, e in zip([0, *cuts], [*cuts, len(bucket)], strict=True):
         if e > s:
-            yield int(bucket[s]), pack_entries(hashes[s:e], docs[s:e], anchors[s:e])
-
-
-class Spool:
-    """The packed rows of one bucket, readable again and again; on the task's own disk beyond HELD bytes."""
-
-    def __init__(self) -> None:
-        self.file, self.sizes = tempfile.SpooledTemporaryFile(max_size=HELD), []
-
-    def add(self, raw: bytes) -> None:
-        self.sizes.append(len(raw))
-        self.file.write(raw)
-
-    def __iter__(self) -> Iterator[bytes]:
-        self.file.seek(0)
-        for n in self.sizes:
-            yield self.file.read(n)
+            yield int(bucket[s]), pack_entries(hashes[s:e], docs[s:e])
+
+
+def by_hash(hashes: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(hashes, docs) sorted by both, and where each run of equal hashes starts; its smallest and largest document."""
+    order = np.lexsort((docs, hashes))
+    h, d = hashes[order], docs[order]
+    starts = np.concatenate([[0], np.flatnonzero(h[1:] != h[:-1]) + 1]) if len(h) else np.zeros(0, np.int64)
+    ends = np.concatenate([starts[1:], [len(h)]]).astype(np.int64) - 1
+    return h, d, starts, d[starts], d[ends]
+
+
+def found_rows(docs: np.ndarray, hashes: np.ndarray) -> tuple[pa.Array, pa.Array]:
+    """One row a document with its hashes."""
+    order = np.argsort(docs, kind="stable")
+    d, h = docs[order], hashes[order]
+    cuts = np.concatenate([[0], np.flatnonzero(np.diff(d)) + 1, [len(d)]])
+    return pa.array(d[cuts[:-1]]), pa.ListArray.from_arrays(pa.array(cuts, pa.int32()), pa.array(h.astype(np.uint64).view(np.int64)))
+
+
+class Shared:
+    """Of anchors' hashes: which are held by two documents. Every entry that is, is given out once, as soon as that is known."""
+
+    def __init__(self, kind: type):
+        self.hashes, self.doc, self.known, self.many = np.zeros(0, kind), np.zeros(0, np.int64), np.zeros(0, bool), np.zeros(0, bool)
+
+    def add(self, hashes: np.ndarray, docs: np.ndarray, anchors: bool = False) -> tuple[np.ndarray, np.ndarray]:
+        if anchors:  # all of them come before any other entry
+            new = np.setdiff1d(hashes, self.hashes)
+            order = np.argsort(np.concatenate([self.hashes, new]), kind="stable")
+            grown = lambda old: np.concatenate([old, np.zeros(len(new), old.dtype)])[order]
+            self.hashes, self.doc, self.known, self.many = np.concatenate([self.hashes, new])[order], grown(self.doc), grown(self.known), grown(self.many)
+        at = np.minimum(np.searchsorted(self.hashes, hashes), max(0, len(self.hashes) - 1))
+        hit = self.hashes[at] == hashes if len(self.hashes) else np.zeros(len(hashes), bool)
+        if not hit.any():
+            return hashes[:0], docs[:0]
+        h, d, starts, low, high = by_hash(at[hit], docs[hit])
+        own = h[starts]
+        new = ~self.known[own]
+        was, first = self.many[own], np.where(new, low, self.doc[own])
+        now = was | (low != high) | (first != low)
+        self.doc[own], self.known[own], self.many[own] = first, True, now
+        out = np.repeat(now, np.diff(np.concatenate([starts, [len(h)]])))
+        waited = now & ~was & ~new  # the document kept so far comes out with the second one
+        return np.concatenate([self.hashes[h[out]], self.hashes[own[waited]]]), np.concatenate([d[out], first[waited]])
+
+
+class Later:
+    """Of all hashes: every document but the smallest that holds one. A document comes out when a smaller one is known."""
+
+    def __init__(self, kind: type):
+        self.hashes, self.least = np.zeros(0, kind), np.zeros(0, np.int64)
+
+    def add(self, hashes: np.ndarray, docs: np.ndarray, anchors: bool = True) -> tuple[np.ndarray, np.ndarray]:
+        h, d, starts, low, _ = by_hash(hashes, docs)
+        own = h[starts]
+        out_h, out_d = [], []
+        least = np.repeat(low, np.diff(np.concatenate([starts, [len(h)]])))
+        at = np.minimum(np.searchsorted(self.hashes, own), max(0, len(self.hashes) - 1))
+        old = self.hashes[at] == own if len(self.hashes) else np.zeros(len(own), bool)
+        before = self.least[at[old]] if old.any() else np.zeros(0, np.int64)
+        more = d > least
+        out_h.append(h[more])
+        out_d.append(d[more])
+        # of the smallest ones before and now, the larger comes out
+        mine = low[old]
+        differ = before != mine
+        out_h.append(own[old][differ])
+        out_d.append(np.maximum(before, mine)[differ])
+        if old.any():
+            self.least[at[old]] = np.minimum(before, mine)
+        if not old.all():
+            all_h, all_d = np.concatenate([self.hashes, own[~old]]), np.concatenate([self.least, low[~old]])
+            order = np.argsort(all_h, kind="stable")
+            self.hashes, self.least = all_h[order], all_d[order]
+        return np.concatenate(out_h), np.concatenate(out_d)
+
+
+def matched(rows: DataFrame, kind: type, earlier: bool) -> DataFrame:
+    """rows: EXCHANGED. (doc_id, hashes) of the entries whose anchor hash occurs in another document.
+
+    With ``earlier`` only in a document with a smaller id, and every entry is an anchor.
+    """
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bucket, what, state, held = None, None, None, []
 
-def matched(rows: DataFrame, kind: type, bits: int, earlier: bool) -> DataFrame:
-    """rows: (bucket, raw). (doc_id, hashes) of the entries whose anchor hash occurs in another document.
+        def flush() -> Iterator[pa.RecordBatch]:
+            if held:
+                h, d = state.add(np.concatenate([x[0] for x in held]), np.concatenate([x[1] for x in held]), what == ANCHORS)
+                held.clear()
+                if len(h):
+                    whole = h if kind is np.uint64 else (np.uint64(bucket) << np.uint64(32)) | h.astype(np.uint64)
+                    yield pa.RecordBatch.from_arrays(list(found_rows(d, whole)), names=["doc_id", "hashes"])
 
-    With ``earlier`` only in a document with a smaller id.
-    """
+        size, passed = 0, []
 
-    def close(bucket: int, spool: Spool) -> Iterator[pa.RecordBatch]:
-        found = np.zeros(0, kind)
-        for raw in spool:
-            h, _, anchor = unpack_entries(raw, kind)
-            found = np.union1d(found, h[anchor])
-        if not len(found):
-            return
-        first, last = np.full(len(found), np.iinfo(np.int64).max), np.full(len(found), np.iinfo(np.int64).min)
-        for raw in spool:
-            h, docs, _ = unpack_entries(raw, kind)
-            at = np.minimum(np.searchsorted(found, h), len(found) - 1)
-            hit = found[at] == h
-            np.minimum.at(first, at[hit], docs[hit])
-            np.maximum.at(last, at[hit], docs[hit])
-        for raw in spool:
-            h, docs, _ = unpack_entries(raw, kind)
-            at = np.minimum(np.searchsorted(found, h), len(found) - 1)
-            hit = (found[at] == h) & ((docs > first[at]) if earlier else (first[at] != last[at]))
-            if hit.any():
-                d = docs[hit]
-                cuts = np.concatenate([[0], np.flatnonzero(np.diff(d)) + 1, [len(d)]])
-                whole = h[hit].astype(np.uint64) if kind is np.uint64 else (np.uint64(bucket) << np.uint64(32)) | h[hit].astype(np.uint64)
-                yield pa.RecordBatch.from_arrays([pa.array(d[cuts[:-1]]), pa.ListArray.from_arrays(pa.array(cuts, pa.int32()), pa.array(whole.view(np.int64)))], names=["doc_id", "hashes"])
+        def passing() -> pa.RecordBatch:
+            rows = [(doc, np.frombuffer(raw, np.int64)) for doc, raw in passed]
+            passed.clear()
+            return pa.RecordBatch.from_arrays([pa.array([x[0] for x in rows]), pa.array([x[1] for x in rows], pa.list_(pa.int64()))], names=["doc_id", "hashes"])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bucket, spool = None, Spool()
         for batch in batches:
-            for b, raw in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            for b, k, doc, raw in zip(*(batch.column(c).to_pylist() for c in range(4)), strict=True):
+                if b != bucket or k != what or size >= STEP:
+                    yield from flush()
+                    size = 0
                 if b != bucket:
-                    if bucket is not None:
-                        yield from close(bucket, spool)
-                    bucket, spool = b, Spool()
-                spool.add(raw.as_py())
-        if bucket is not None:
-            yield from close(bucket, spool)
-
-    return rows.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(run, "doc_id long, hashes array<long>")
+                    state = (Later if earlier else Shared)(kind)
+                bucket, what = b, k
+                if k == FOUND:
+                    passed.append((doc, raw))
+                    if len(passed) >= 512:
+                        yield passing()
+                else:
+                    held.append(unpack_entries(raw, kind))
+                    size += len(held[-1][0])
+        if passed:
+            yield passing()
+        yield from flush()
+
+    return rows.repartition("bucket").sortWithinPartitions("bucket", "kind").mapInArrow(run, "doc_id long, hashes array<long>")
 
 
 def _slices(batches: Iterator[pa.RecordBatch], text: int) -> Iterator[pa.RecordBatch]:
@@ -168,7 +231,8 @@ def _words(text: pa.Scalar) -> list[bytes]:
     return bytes(text.as_buffer()).split() if text.is_valid else []
 
 
-def _entries(batches: Iterator[pa.RecordBatch], width: int, block: int, make: Callable) -> Iterator[pa.RecordBatch]:
+def _entries(batches: Iterator[pa.RecordBatch], width: int, make: Callable) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(hashes, documents, whether an anchor) of each slice."""
     for part in _slices(batches, 1):
         ids, hashes, docs, anchors = part.column(0).to_pylist(), [], [], []
         for n, text in enumerate(part.column(1)):
@@ -182,11 +246,45 @@ def _entries(batches: Iterator[pa.RecordBatch], width: int, block: int, make: Ca
             yield np.concatenate(hashes), np.concatenate(docs), np.concatenate(anchors)
 
 
-def _packed(batches: Iterator[pa.RecordBatch], width: int, block: int, make: Callable, bits: int, kind: type) -> Iterator[pa.RecordBatch]:
-    for hashes, docs, anchors in _entries(batches, width, block, make):
-        rows = list(dealt(hashes, docs, anchors, bits, kind))
+def _packed(batches: Iterator[pa.RecordBatch], width: int, make: Callable, bits: int, kind: type, earlier: bool) -> Iterator[pa.RecordBatch]:
+    """Rows of EXCHANGED for each slice: entries of the buckets, and what the slice found by itself."""
+    for hashes, docs, anchors in _entries(batches, width, make):
+        keep, found = (_first_of_each if earlier else _one_of_shared)(hashes, docs, anchors)
+        rows = []
+        for what, own in ((ANCHORS, keep & anchors), (PROBES, keep & ~anchors)):
+            rows += [(b, what, None, raw) for b, raw in dealt(hashes[own], docs[own], bits, kind)]
+        if found.any():
+            h = hashes[found] if kind is np.uint64 else ((hashes[found] >> np.uint64(64 - bits)) << np.uint64(32)) | ((hashes[found] >> np.uint64(32 - bits)) & np.uint64(0xFFFFFFFF))
+            # rows that only pass through go to any bucket
+            for doc, own in zip(*(x.to_pylist() for x in found_rows(docs[found], h)), strict=True):
+                rows.append((doc % (1 << bits), FOUND, doc, np.array(own, np.int64).tobytes()))
         if rows:
-            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary())], names=["bucket", "raw"])
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int32(), pa.int64(), pa.binary()), strict=True)], names=["bucket", "kind", "doc_id", "raw"])
+
+
+def _first_of_each(hashes: np.ndarray, docs: np.ndarray, anchors: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(entries to send, entries found): the smallest document of each hash goes on, later ones are found here."""
+    order = np.lexsort((docs, hashes))
+    h, d = hashes[order], docs[order]
+    start = np.concatenate([[True], h[1:] != h[:-1]])
+    least = d[np.maximum.accumulate(np.where(start, np.arange(len(h)), 0))]
+    keep, found = np.zeros(len(h), bool), np.zeros(len(h), bool)
+    keep[order], found[order] = start, d > least
+    return keep, found
+
+
+def _one_of_shared(hashes: np.ndarray, docs: np.ndarray, anchors: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(entries to send, entries found): of a hash that two documents hold here, one of them as an anchor, all are found and one anchor goes on."""
+    order = np.lexsort((~anchors, hashes))
+    h, d, a = hashes[order], docs[order], anchors[order]
+    start = np.concatenate([[True], h[1:] != h[:-1]])
+    at = np.flatnonzero(start)
+    many = np.diff(np.concatenate([at, [len(h)]]))
+    shared = a[at] & (np.minimum.reduceat(d, at) != np.maximum.reduceat(d, at))
+    shared = np.repeat(shared, many)
+    keep, found = np.zeros(len(h), bool), np.zeros(len(h), bool)
+    keep[order], found[order] = ~shared | start, shared
+    return keep, found
 
 
 def _near_hits(words: np.ndarray, hits: list[int], width: int, block: int, bits: int) -> np.ndarray:
@@ -243,8 +341,8 @@ def repeated_passages(docs: DataFrame, window: int = 50, id_col: str = "doc_id",
         h = rolling(words, block)
         return h, np.arange(len(h)) % block == 0
 
-    probed = source.mapInArrow(lambda b: _packed(b, window, block, probes, bits, np.uint32), "bucket int, raw binary")
-    hits = matched(probed, np.uint32, bits, earlier=False).groupBy("doc_id").agg(F.flatten(F.collect_list("hashes")).alias("hits"))
+    probed = source.mapInArrow(lambda b: _packed(b, window, probes, bits, np.uint32, False), EXCHANGED)
+    hits = matched(probed, np.uint32, earlier=False).groupBy("doc_id").agg(F.flatten(F.collect_list("hashes")).alias("hits"))
     only_copies = marked.groupBy("doc_id").agg(F.min("copy").alias("copy")).where("copy")
     hits = written(hits.join(only_copies, "doc_id", "left_anti"), "hits")
     work = written(source.join(hits, "doc_id"), "hit-texts")
@@ -254,8 +352,8 @@ def repeated_passages(docs: DataFrame, window: int = 50, id_col: str = "doc_id",
         h = np.unique(rolling(words, window, WINDOW_SALT)[at])
         return h, np.ones(len(h), bool)
 
-    around = work.mapInArrow(lambda b: _packed(b, window, block, windows, LEAST_BITS if bits <= LEAST_BITS else bits, np.uint64), "bucket int, raw binary")
-    flagged = written(matched(around, np.uint64, bits, earlier=True).groupBy("doc_id").agg(F.flatten(F.collect_list("hashes")).alias("flagged")), "flagged")
+    around = work.mapInArrow(lambda b: _packed(b, window, windows, bits, np.uint64, True), EXCHANGED)
+    flagged = written(matched(around, np.uint64, earlier=True).groupBy("doc_id").agg(F.flatten(F.collect_list("hashes")).alias("flagged")), "flagged")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in _slices(batches, 1):
