@@ -57,18 +57,17 @@ def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def document_paths(docs: DataFrame) -> DataFrame:
-    """The corpus has no paths, so it is laid out as source/thousand/hundred/id; ids divisible by 100 or 1000 lie higher up."""
+    """The corpus has no paths, so it is laid out as source/thousand/hundred/id.txt; ids divisible by 100 or 1000 lie higher up, as licence files."""
     thousand, hundred = F.floor(F.col("doc_id") / 1000).cast("string"), F.floor(F.col("doc_id") / 100).cast("string")
-    source = F.coalesce("source", F.lit("unknown"))
-    where = F.when(F.col("doc_id") % 1000 == 0, source).when(F.col("doc_id") % 100 == 0, F.concat_ws("/", source, thousand)).otherwise(F.concat_ws("/", source, thousand, hundred))
-    return docs.withColumn("path", F.concat(where, F.lit("/"), F.lpad(F.col("doc_id").cast("string"), 12, "0")))
+    source, number = F.coalesce("source", F.lit("unknown")), F.lpad(F.col("doc_id").cast("string"), 12, "0")
+    above = F.concat_ws("/", source, F.when(F.col("doc_id") % 1000 != 0, thousand), F.concat(F.lit("LICENSE-"), number))
+    return docs.withColumn("path", F.when(F.col("doc_id") % 100 == 0, above).otherwise(F.concat_ws("/", source, thousand, hundred, F.concat(number, F.lit(".txt")))))
 
 
 def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = document_paths(table(spark, sf_dir, "documents").select("doc_id", "source", "text"))
     matches = licenses.license_matches(docs)
-    # the first document of a directory that names a licence stands for its licence file
-    return licenses.with_inheritance(docs.select("doc_id", "path"), matches, F.lit(True)).select("doc_id", "path", "license", "license_from", "license_path", "similarity")
+    return licenses.with_inheritance(docs.select("doc_id", "path"), matches, licenses.is_license_file(F.col("path"))).select("doc_id", "path", "license", "license_from", "license_path", "similarity")
 
 
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:

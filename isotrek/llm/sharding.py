@@ -107,11 +107,11 @@ def _at(levels: list[tuple[str, int]], places: list[tuple]) -> Column:
     return here
 
 
-def shard_of(splitters: list[Splitter]) -> Column:
+def shard_of(splitters: list[Splitter], h1: str = "h1", h2: str = "h2") -> Column:
     """The number of splitters at or below a row's key."""
     out = F.lit(0)
     for s in splitters:
-        out = out + ((F.col("h1") > s.h1) | ((F.col("h1") == s.h1) & (F.col("h2") >= s.h2))).cast("int")
+        out = out + ((F.col(h1) > s.h1) | ((F.col(h1) == s.h1) & (F.col(h2) >= s.h2))).cast("int")
     return out
 
 
@@ -129,8 +129,15 @@ def shard(docs: DataFrame, shards: int = 16, tolerance: float = 0.002, id_col: s
 
 
 def write_shards(docs: DataFrame, path: str, shards: int = 16, files: int = 8, tolerance: float = 0.002, id_col: str = "doc_id", text_col: str = "text") -> None:
-    """Exchange whole rows once and write them under ``path``/shard=N, ``files`` files each, sorted by key."""
-    hashed = docs.withColumns({"h1": F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))), "h2": F.xxhash64(F.col(id_col), F.lit(17))})
+    """Exchange whole rows once and write them, all columns as they are, under ``path``/_shard=N, ``files`` files each, sorted by key.
+
+    Columns named _h1, _h2, _shard or _file are refused.
+    """
+    own = ["_h1", "_h2", "_shard", "_file"]
+    if clash := sorted(set(own) & set(docs.columns)):
+        raise ValueError(f"columns of these names are made here: {clash}")
     keys = written(sized(docs, id_col, text_col), "shard-keys")
-    placed = hashed.withColumn("shard", shard_of(find_splitters(keys, shards, tolerance)).cast("int")).withColumn("_file", F.pmod("h2", F.lit(files)))
-    placed.repartition(shards * files, "shard", "_file").sortWithinPartitions("shard", "h1", "h2").drop("h1", "h2", "_file").write.partitionBy("shard").parquet(path)
+    number = shard_of(find_splitters(keys, shards, tolerance), "_h1", "_h2").cast("int")
+    hashed = docs.withColumns({"_h1": F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))), "_h2": F.xxhash64(F.col(id_col), F.lit(17))})
+    placed = hashed.withColumns({"_shard": number, "_file": F.pmod("_h2", F.lit(files))})
+    placed.repartition(shards * files, "_shard", "_file").sortWithinPartitions("_shard", "_h1", "_h2").drop("_h1", "_h2", "_file").write.partitionBy("_shard").parquet(path)
