@@ -67,40 +67,44 @@ def fingerprint(text: str | None, width: int = 3) -> bytes:
     return _majority(np.frombuffer(b"".join([xxhash.xxh64_digest(x, SEED) for x in parts]), np.uint8).reshape(-1, 8)).tobytes()
 
 
-#: 64-bit words of the fingerprint that verifies similar texts; bands of least hashes that find them, and hashes in a band.
-VERIFY, BANDS, ROWS = 32, 15, 5
-#: Further bands, of fewer hashes, that split a hot band.
-FINER, FINER_ROWS = 8, 3
-_DRAWN = np.random.default_rng(SEED).integers(0, 1 << 64, (2, BANDS * ROWS + FINER * FINER_ROWS, 1), np.uint64)
+#: 64-bit words of the fingerprint that rules out unlike pairs of similar texts; bands of least hashes that find pairs, and hashes in a band.
+VERIFY, BANDS, ROWS = 4, 15, 5
+#: Bytes of shingles that count as one row of a group.
+ROW_BYTES = 1 << 14
+_DRAWN = np.random.default_rng(SEED).integers(0, 1 << 64, (2, BANDS * ROWS, 1), np.uint64)
 _XORS, _ODDS = _DRAWN[0], _DRAWN[1] | np.uint64(1)
 _STEPS = np.random.default_rng(SEED + 1).integers(0, 1 << 64, VERIFY, np.uint64)
 
 
-def sketch(text: str | None, width: int) -> tuple[bytes, bytes, bytes]:
-    """(band keys, finer keys, fingerprint of VERIFY words) of a text's set of shingles; zeros where there are no words.
+def shingle_set(text: str | None, width: int) -> np.ndarray:
+    """The sorted XXH64 hashes (seed 42) of a text's different shingles."""
+    import xxhash
+
+    parts = set(_shingles((text or "").encode("utf-8", "surrogatepass").lower().split(), width))
+    return np.unique(np.frombuffer(b"".join([xxhash.xxh64_digest(x, SEED) for x in parts]), np.uint64))
+
 
-    Hashes are XXH64 (seed 42), mixed anew for each word of the fingerprint and
-    each least value. A band's key is a hash of its least values.
+def sketch(base: np.ndarray) -> tuple[bytes, bytes, bytes]:
+    """(band keys, fingerprint of VERIFY words, digest) of a set of shingles; zeros for the empty set.
+
+    Hashes are mixed anew for each word of the fingerprint and each least value. A
+    band's key is a hash of its least values.
     """
     import xxhash
 
-    parts = set(_shingles((text or "").encode("utf-8", "surrogatepass").lower().split(), width))
-    if not parts:
-        return bytes(8 * BANDS), bytes(8 * FINER), bytes(8 * VERIFY)
-    base = np.frombuffer(b"".join([xxhash.xxh64_digest(x, SEED) for x in parts]), np.uint64)
+    if not len(base):
+        return bytes(8 * BANDS), bytes(8 * VERIFY), bytes(16)
     least = np.full(len(_ODDS), np.iinfo(np.uint64).max, np.uint64)
     ones = np.zeros(64 * VERIFY, np.int64)
     with np.errstate(over="ignore"):
-        for at in range(0, len(base), CHUNK // 4):
-            own = base[at : at + CHUNK // 4]
+        for at in range(0, len(base), CHUNK):
+            own = base[at : at + CHUNK]
             np.minimum(least, ((own[None, :] ^ _XORS) * _ODDS).min(1), out=least)
             words = (own[:, None] + _STEPS) * np.uint64(0xFF51AFD7ED558CCD)
             words = (words ^ (words >> np.uint64(32))) * np.uint64(0xC4CEB9FE1A85EC53)
             ones += _ones((words ^ (words >> np.uint64(29))).view(np.uint8))
-    cut = BANDS * ROWS
     bands = b"".join([xxhash.xxh64_digest(least[k * ROWS : (k + 1) * ROWS].tobytes(), k) for k in range(BANDS)])
-    finer = b"".join([xxhash.xxh64_digest(least[cut + k * FINER_ROWS : cut + (k + 1) * FINER_ROWS].tobytes(), k) for k in range(FINER)])
-    return bands, finer, np.packbits(2 * ones > len(base)).tobytes()
+    return bands, np.packbits(2 * ones > len(base)).tobytes(), xxhash.xxh3_128_digest(base.tobytes())
 
 
 def block_keys(fp: Column) -> Column:
@@ -167,71 +171,96 @@ def cooled(keyed: DataFrame, finer: Callable[[DataFrame], DataFrame], splits: in
     return keyed if done is None else done.unionByName(keyed)
 
 
-def forest(ids: np.ndarray, prints: np.ndarray, radius: int, checks: np.ndarray | None, most: int) -> tuple[list, list]:
-    """Edges of a spanning forest of the links within one key; ids sorted, prints uint64, checks (n, k) uint64."""
-    a, b, left = [], [], np.arange(len(ids))
+def forest(n: int, near: Callable[[int, np.ndarray], np.ndarray]) -> tuple[list[int], list[int]]:
+    """Edges of a spanning forest of the links among 0 .. n-1; ``near`` says which of some numbers link with one."""
+    a, b, left = [], [], np.arange(n)
     while len(left) > 1:
         queue, left = [left[0]], left[1:]
         while queue and len(left):
             u = queue.pop()
-            near = np.bitwise_count(prints[left] ^ prints[u]) <= radius
-            if checks is not None and near.any():
-                near[near] = np.bitwise_count(checks[left[near]] ^ checks[u]).sum(1, dtype=np.int64) <= most
-            if near.any():
-                found, left = left[near], left[~near]
-                a += [ids[u]] * len(found)
-                b += ids[found].tolist()
+            link = near(u, left)
+            if link.any():
+                found, left = left[link], left[~link]
+                a += [int(u)] * len(found)
+                b += found.tolist()
                 queue += found.tolist()
     return a, b
 
 
-def linked_in_keys(rows: DataFrame, radius: int, most: int) -> DataFrame:
-    """rows: (key, id, fp, checks binary). Links (a, b), at most one less than the rows of each key.
+def by_key(rows: DataFrame, edges: Callable[[pa.RecordBatch], tuple[np.ndarray, np.ndarray]]) -> DataFrame:
+    """rows: (key, id, ...). Links (a, b) that ``edges`` gives for the rows of each key; keys of one row give none.
 
-    Rows come sorted by key, so a task holds one key's distinct fingerprints at a time.
+    Rows come sorted by key, so a task holds one key's rows at a time.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
+        held: list[pa.RecordBatch] = []
 
-        def close(parts: list[tuple]) -> tuple[list, list]:
-            if sum(len(p[1]) for p in parts) < 2:
-                return [], []
-            ids, fps = np.concatenate([p[1] for p in parts]), np.concatenate([p[2] for p in parts])
-            raw = [x for p in parts for x in p[3]] if most >= 0 else None
-            order = np.argsort(ids, kind="stable")
-            checks = np.frombuffer(b"".join(raw), np.uint64).reshape(len(ids), -1)[order] if raw else None
-            return forest(ids[order], fps[order].view(np.uint64), radius, checks, most)
+        def close() -> tuple[np.ndarray, np.ndarray] | None:
+            n = sum(x.num_rows for x in held)
+            out = edges(pa.Table.from_batches(held).combine_chunks().to_batches()[0]) if n > 1 else None
+            held.clear()
+            return out
 
         for batch in batches:
-            key, ids, fps = (batch.column(k).to_numpy() for k in range(3))
-            if not len(key):
+            if not batch.num_rows:
                 continue
-            raw = batch.column(3)
-            cuts = np.flatnonzero(np.diff(key)) + 1
-            starts, ends = np.concatenate([[0], cuts]), np.concatenate([cuts, [len(key)]])
-            a, b = [], []
-            if held and held[0][0] != key[0]:
-                x, y = close(held)
-                a, b, held = a + x, b + y, []
-            for s, e in zip(starts, ends, strict=True):
+            key = batch.column(0).to_numpy()
+            cuts = [0, *(np.flatnonzero(np.diff(key)) + 1).tolist(), len(key)]
+            done = [close()] if held and held[0].column(0)[0].as_py() != key[0] else []
+            for s, e in zip(cuts, cuts[1:], strict=False):
                 if e < len(key) and e - s == 1 and not held:
                     continue
-                part = (key[s], ids[s:e], fps[s:e], raw.slice(s, e - s).to_pylist() if most >= 0 else None)
-                held.append(part)
+                held.append(batch.slice(s, e - s))
                 if e < len(key):
-                    x, y = close(held)
-                    a, b, held = a + x, b + y, []
-            if a:
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-        if held:
-            a, b = close(held)
-            if a:
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+                    done.append(close())
+            done = [x for x in done if x is not None and len(x[0])]
+            if done:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([x[k] for x in done]), pa.int64()) for k in (0, 1)], names=["a", "b"])
+        last = close() if held else None
+        if last is not None and len(last[0]):
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in last], names=["a", "b"])
 
     return rows.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long")
 
 
+def linked_in_keys(rows: DataFrame, radius: int) -> DataFrame:
+    """rows: (key, id, fp). Links (a, b) of fingerprints within ``radius`` bits, at most one less than the rows of each key."""
+
+    def edges(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+        ids, fps = batch.column(1).to_numpy(), batch.column(2).to_numpy().view(np.uint64)
+        order = np.argsort(ids, kind="stable")
+        ids, fps = ids[order], fps[order]
+        a, b = forest(len(ids), lambda u, left: np.bitwise_count(fps[left] ^ fps[u]) <= radius)
+        return ids[a], ids[b]
+
+    return by_key(rows.select("key", "id", "fp"), edges)
+
+
+def linked_sets(rows: DataFrame, similarity: float) -> DataFrame:
+    """rows: (key, id, verify, shingles). Links (a, b) of sets of at least that Jaccard similarity, counted exactly; fingerprints only rule pairs out."""
+    most = verify_bits(similarity)
+
+    def edges(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+        ids, first = np.unique(batch.column(1).to_numpy(), return_index=True)  # rows may repeat
+        checks = np.stack([np.frombuffer(batch.column(2)[int(k)].as_buffer(), np.uint64) for k in first])
+        sets = [np.frombuffer(batch.column(3)[int(k)].as_buffer(), np.uint64) for k in first]
+        sizes = np.array([len(x) for x in sets])
+
+        def near(u: int, left: np.ndarray) -> np.ndarray:
+            low, high = np.minimum(sizes[left], sizes[u]), np.maximum(sizes[left], sizes[u])
+            link = (low >= similarity * high - 1e-9) & (np.bitwise_count(checks[left] ^ checks[u]).sum(1, dtype=np.int64) <= most)
+            for k in np.flatnonzero(link):
+                both = len(np.intersect1d(sets[u], sets[left[k]], assume_unique=True))
+                link[k] = both >= similarity * (sizes[u] + sizes[left[k]] - both) - 1e-9
+            return link
+
+        a, b = forest(len(ids), near)
+        return ids[a], ids[b]
+
+    return by_key(rows.select("key", "id", "verify", "shingles"), edges)
+
+
 def per_text(docs: DataFrame, make: Callable[[str | None], tuple[bytes, ...]], names: list[str], id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, binary ``names``): what ``make`` gives for every whole text."""
 
@@ -263,24 +292,18 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, id_col: st
         raise ValueError("radius must be 0 to 3")
     prints = written(per_text(docs, lambda text: (fingerprint(text, width),), ["fp"], id_col, text_col).select("id", F.lower(F.hex("fp")).alias("fingerprint"), as_long(F.col("fp")).alias("fp")), "prints")
     nodes = written(prints.groupBy("fp").agg(F.min("id").alias("id")).where("id is not null"), "nodes")
-    keyed = cooled(keyed_by_blocks(nodes), finer_blocks, SPLITS).select("key", "id", "fp", F.lit(None).cast("binary").alias("checks"))
-    roots = stars(linked_in_keys(keyed, radius, -1))
+    keyed = cooled(keyed_by_blocks(nodes), finer_blocks, SPLITS)
+    roots = stars(linked_in_keys(keyed, radius))
     labels = written(nodes.join(roots, "id", "left").select("fp", F.coalesce("root", "id").alias("component_id")), "labels")
     return prints.join(labels, "fp", "left").select(F.col("id").alias(id_col), "fingerprint", "component_id")
 
 
 def verify_bits(similarity: float) -> int:
-    """Differing bits of the 2048 that two shingle sets of that Jaccard similarity have on average, and one and a quarter deviations more."""
+    """Differing bits that two shingle sets of that Jaccard similarity have on average, and four deviations more (missed once in 30,000 pairs)."""
     cosine = 2 * similarity / (1 + similarity)
     share = np.arccos(cosine) / np.pi
     n = 64 * VERIFY
-    return int(n * share + 1.25 * np.sqrt(n * share * (1 - share)))
-
-
-def finer_bands(rows: DataFrame) -> DataFrame:
-    """rows: (key, id, finer, checks). Each row under one key for each of its finer bands."""
-    parts = F.array(*(F.xxhash64("key", F.lit(k), F.substring("finer", 8 * k + 1, 8)) for k in range(FINER)))
-    return rows.select(F.explode(parts).alias("key"), "id", "finer", "checks")
+    return int(n * share + 4 * np.sqrt(n * share * (1 - share)))
 
 
 def text_digest(text: Column) -> Column:
@@ -288,34 +311,81 @@ def text_digest(text: Column) -> Column:
     return F.unhex(F.sha2(F.encode(F.coalesce(text, F.lit("")), "UTF-8"), 256))
 
 
+def paired_blocks(hot: DataFrame, links: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """hot: (key, id, n), keys of more than SPLIT rows. All links within each key, as edges that connect the same ids.
+
+    A key's rows are dealt into parts of SPLIT / 2, linked within; the first ids of
+    what is linked so far are linked with each other. Then every two parts meet that aren't
+    linked as a whole: rows outside a key's largest component meet all rows, those inside meet
+    only the former. So no pair is lost, and a large group of copies costs a few passes.
+    """
+    half = max(1, SPLIT // 2)
+    within = written(links(hot.select(F.xxhash64("key", F.pmod(F.xxhash64("id"), F.ceil(F.col("n") / half))).alias("key"), "id")), "links")
+    rooted = lambda edges: hot.join(stars(edges), "id", "left").select("key", "id", F.coalesce("root", "id").alias("root"))
+    firsts = rooted(within).groupBy("key", "root").agg(F.min("id").alias("id"))
+    few = written(firsts, "firsts")
+    small = few.groupBy("key").agg(F.count(F.lit(1)).alias("m")).where(F.col("m") <= SPLIT).select("key")
+    across = written(links(few.join(small, "key", "left_semi").select(F.xxhash64("key", F.lit("firsts")).alias("key"), "id")), "links")
+    labelled = written(rooted(within.unionByName(across)), "labelled")
+    sizes = labelled.groupBy("key", "root").agg(F.count(F.lit(1)).alias("c"))
+    largest = sizes.groupBy("key").agg(F.max(F.struct("c", "root")).alias("g"), F.sum("c").alias("n")).select("key", F.col("g.root").alias("largest"), F.ceil(F.col("g.c") / half).alias("inside"), F.ceil((F.col("n") - F.col("g.c")) / half).alias("outside")).where("outside > 0")
+    dealt = labelled.join(written(largest, "largest"), "key").withColumn("is_out", F.col("root") != F.col("largest"))
+    part = lambda n: F.pmod(F.xxhash64("id", F.lit(3)), n)
+    number = F.when(F.col("is_out"), part(F.col("outside"))).otherwise(part(F.col("inside")))
+    others = F.sequence(F.lit(0).cast("long"), F.col("outside") - 1)
+    met = F.transform(others, lambda k: F.when(F.col("is_out"), F.xxhash64("key", F.lit("out"), F.least(k, F.col("p")), F.greatest(k, F.col("p")))).otherwise(F.xxhash64("key", F.lit("in"), k, F.col("p"))))
+    outer = F.when(F.col("is_out"), F.transform(F.sequence(F.lit(0).cast("long"), F.col("inside") - 1), lambda k: F.xxhash64("key", F.lit("in"), F.col("p"), k))).otherwise(F.array().cast("array<long>"))
+    rest = dealt.withColumn("p", number).select(F.explode(F.concat(met, outer)).alias("key"), "id")
+    return within.unionByName(across).unionByName(links(written(rest, "met")))
+
+
 def similar_rows(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, digest, first_id, first_digest), one row per input row: the row's group of similar texts by its first (id, digest).
 
-    Texts of equal sketches are one node, whatever their ids. Two nodes link if one of their bands
-    of least hashes is equal (at 0.8 missed once in 380 pairs, at 0.85 once in 6,600) and their
-    2048-bit SimHash fingerprints differ by no more than
-    ``verify_bits(similarity)``. Blocks of fingerprints aren't the search here:
-    at 0.8 these differ in ten of 64 bits. A band that over SPLIT nodes share is
-    split by eight finer ones (missed once in 300). Rows without an id come after all
-    others in the order of a group.
+    Texts of equal shingle sets are one node, whatever their ids. Two nodes link if their
+    sets have at least the Jaccard ``similarity``, counted exactly. Pairs are looked for
+    where one of their bands of least hashes is equal (at 0.8 missed once in 380 pairs, at 0.85 once in
+    6,600): blocks of fingerprints aren't the search here, since at 0.8 these differ in ten of 64 bits.
+    Only nodes that share a band are looked at, bands of the same nodes once; bands of over
+    SPLIT nodes in blocks. Rows without an id come after all others in the order of a group.
     """
 
     def make(text: str | None) -> tuple[bytes, ...]:
-        return *sketch(text, width), hashlib.sha256((text or "").encode("utf-8", "surrogatepass")).digest()
+        return *sketch(shingle_set(text, width)), hashlib.sha256((text or "").encode("utf-8", "surrogatepass")).digest()
 
-    prints = written(per_text(docs, make, ["bands", "finer", "verify", "digest"], id_col, text_col), "prints")
+    prints = written(per_text(docs, make, ["bands", "verify", "content", "digest"], id_col, text_col), "prints")
     order = F.struct(F.col("id").isNull().alias("none"), "id", "digest")
     # ids may repeat with different texts, so nodes have numbers of their own, fixed by being written
-    nodes = prints.groupBy("bands", "verify").agg(F.min(order).alias("first"), F.min("finer").alias("finer"))
+    nodes = prints.groupBy("content").agg(F.min(order).alias("first"), F.min("bands").alias("bands"), F.min("verify").alias("verify"))
     nodes = written(nodes.withColumn("node", F.monotonically_increasing_id()), "nodes")
-    keys = F.array(*(as_long(F.col("bands"), k) for k in range(BANDS)))
-    keyed = nodes.select(F.explode(keys).alias("key"), F.col("node").alias("id"), "finer", F.col("verify").alias("checks"))
-    keyed = cooled(keyed, finer_bands, 1).select("key", "id", F.lit(0).cast("long").alias("fp"), "checks")
-    roots = stars(linked_in_keys(keyed, 0, verify_bits(similarity))).withColumnRenamed("id", "node")
-    placed = written(nodes.select("node", "bands", "verify", "first").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "placed")
+    keyed = written(nodes.where(F.col("content") != F.lit(bytes(16))).select(F.explode(F.array(*(as_long(F.col("bands"), k) for k in range(BANDS)))).alias("band"), F.col("node").alias("id")), "bands")
+    shared = keyed.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("id")).alias("x"), F.bit_xor(F.xxhash64("id", F.lit(1))).alias("y")).where("n > 1").select("band", F.xxhash64("n", "x", "y").alias("key"))
+    members = written(keyed.join(written(shared, "shared"), "band").select("key", "id").distinct(), "members")
+    # the texts of nodes with company, once each
+    wanted = members.select("id").distinct().join(nodes.select(F.col("node").alias("id"), "verify", "first"), "id")
+    wanted = wanted.select("id", "verify", F.col("first.id").alias("doc"), F.col("first.digest").alias("digest"))
+    texts = docs.select(F.col(id_col).alias("doc_"), F.col(text_col).alias("text"), text_digest(F.col(text_col)).alias("digest_"))
+    found = texts.join(wanted, F.col("doc_").eqNullSafe(F.col("doc")) & (F.col("digest_") == F.col("digest"))).select("id", "verify", "text")
+
+    def shingled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, 1024):
+                part = batch.slice(at, 1024)
+                raw = pa.array([shingle_set(t.as_py(), width).tobytes() for t in part.column(2)], pa.binary())
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), raw], names=["id", "verify", "shingles"])
+
+    sets = written(found.mapInArrow(shingled, "id long, verify binary, shingles binary"), "sets")
+    weight = members.join(sets.select("id", F.octet_length("shingles").alias("bytes")).dropDuplicates(["id"]), "id").groupBy("key").agg(F.greatest(F.count(F.lit(1)), F.ceil(F.sum("bytes") / ROW_BYTES)).alias("n"))
+    weight = written(weight.where(F.col("n") > SPLIT), "hot-keys")
+    links = lambda rows: linked_sets(rows.join(sets, "id"), similarity)
+    edges = links(members.join(weight, "key", "left_anti"))
+    if not weight.isEmpty():
+        edges = edges.unionByName(paired_blocks(written(members.join(weight, "key"), "hot"), links))
+    roots = stars(edges).withColumnRenamed("id", "node")
+    placed = written(nodes.select("node", "content", "first").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "placed")
     firsts = placed.groupBy("root").agg(F.min("first").alias("first"))
-    labels = written(placed.select("bands", "verify", "root").join(firsts, "root").select("bands", "verify", F.col("first.id").alias("first_id"), F.col("first.digest").alias("first_digest")), "labels")
-    return prints.select("id", "digest", "bands", "verify").join(labels, ["bands", "verify"]).select("id", "digest", "first_id", "first_digest")
+    labels = written(placed.select("content", "root").join(firsts, "root").select("content", F.col("first.id").alias("first_id"), F.col("first.digest").alias("first_digest")), "labels")
+    return prints.select("id", "digest", "content").join(labels, "content").select("id", "digest", "first_id", "first_digest")
 
 
 def similar_groups(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
