@@ -56,11 +56,22 @@ def test_counts_are_the_library_s(spark, sf_dir, documents):
 
 def test_counts_of_every_prefix():
     counter, rng = token_counts.PrefixCounter(MODEL), random.Random(5)
-    parts = ["a", "the", " ", "  ", "\n", "\t", "é", "ç", "er", "tion", "###", "%", "1", "23", ".", "THE", "€", "|", "中", "<s>", "▁", "   ", "<0x0A>", "​"]
+    parts = ["a", "the", " ", "  ", "\n", "\t", "é", "ç", "er", "tion", "###", "%", "1", "23", ".", "THE", "€", "|", "中", "при", "вет", "😀", "가", "é", "ﬁ", "²", "<s>", "▁", "   ", "<0x0A>", "​"]
     for _ in range(400):
         text = "".join(rng.choice(parts) for _ in range(rng.randint(0, 14)))
-        assert counter.prefixes(text) == [counter.library(text[:i]) for i in range(len(text) + 1)], text
-        assert counter.count(text) == counter.library(text)
+        want = [counter.library(text[:i]) for i in range(len(text) + 1)]
+        assert counter.prefixes(text) == want, text
+        for limit in (0, 1, 3, 6):
+            assert counter.count_all([text], limit) == [(want[-1], token_counts.last_within(want, limit))], text
+
+
+def test_counts_come_from_tables_and_no_text_is_encoded_again(documents):
+    counter = token_counts.PrefixCounter(MODEL)
+    texts = [r.text or "" for r in documents.collect()] + ["при" * 5000 + "中文字" * 5000 + "😀é" * 3000]
+    got = counter.count_all(texts, 4096)
+    assert counter.asked == 0 and got[-1][0] == counter.library(texts[-1])
+    over = [(t, n, k) for t, (n, k) in zip(texts, got, strict=True) if n > 4096]
+    assert over and all(counter.library(t[:k]) <= 4096 < counter.library(t[: k + 1]) or counter.library(t[: k + 1]) > 4096 for t, n, k in over)
 
 
 def test_counts_of_odd_rows(spark):
@@ -110,8 +121,12 @@ def test_shards_of_odd_rows(spark):
 
 
 def test_written_shards(spark, tmp_path, documents):
-    sharding.write_shards(documents, str(tmp_path / "s"), 4, 2)
-    assert spark.read.parquet(str(tmp_path / "s")).count() == documents.count()
+    sharding.write_shards(documents.withColumns({"h1": F.lit("own"), "shard": F.lit(9)}), str(tmp_path / "s"), 4, 2)
+    back = spark.read.parquet(str(tmp_path / "s"))
+    assert back.count() == documents.count() and {(r.h1, r.shard) for r in back.select("h1", "shard").distinct().collect()} == {("own", 9)}
+    assert {r._shard for r in back.select("_shard").distinct().collect()} == {0, 1, 2, 3}
+    with pytest.raises(ValueError):
+        sharding.write_shards(documents.withColumn("_file", F.lit(1)), str(tmp_path / "t"))
 
 
 def test_dense_ranks(spark):
@@ -176,7 +191,7 @@ def test_close_fingerprints_share_a_key_and_chain(spark):
     signed = [(i, f - (1 << 64) if f >> 63 else f) for i, f in prints.items()]
     nodes = spark.createDataFrame(signed, "id long, fp long")
     keyed = nodes.select(F.explode(simhash.block_keys(F.col("fp"))).alias("key"), "id", "fp", F.lit(None).cast("binary").alias("checks"))
-    roots = {r.id: r.root for r in components.stars(simhash.linked_in_keys(keyed, 3, -1)).collect()}
+    roots = {r.id: r.root for r in components.stars(simhash.linked_in_keys(keyed, 3)).collect()}
     want = brute_components(prints)
     assert {i: roots.get(i, i) for i in prints} == want
 
@@ -192,7 +207,7 @@ def test_hot_keys_are_split_and_lose_no_link(spark, monkeypatch):
     sizes = keyed.groupBy("key").count().agg(F.max("count")).first()[0]
     plain = simhash.keyed_by_blocks(nodes).groupBy("key").count().agg(F.max("count")).first()[0]
     assert plain == len(prints) and sizes < plain / 4
-    links = simhash.linked_in_keys(keyed.select("key", "id", "fp", F.lit(None).cast("binary").alias("checks")), 3, -1)
+    links = simhash.linked_in_keys(keyed, 3)
     roots = {r.id: r.root for r in components.stars(links).collect()}
     assert {i: roots.get(i, i) for i in prints} == brute_components(prints)
 
@@ -227,7 +242,63 @@ def test_similar_groups_find_edited_copies(spark):
     assert all(got[i] == i for i in range(60))
 
 
-def test_similar_groups_find_cut_and_extended_copies(spark, monkeypatch):
+def similar_by_force(texts, similarity=0.8):
+    """Component of each text by exact Jaccard similarity over all pairs."""
+    sets = [simhash.shingle_set(t, 5) for t in texts]
+    root = list(range(len(sets)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(sets)):
+        for j in range(i):
+            both = len(np.intersect1d(sets[i], sets[j]))
+            if both >= similarity * (len(sets[i]) + len(sets[j]) - both) - 1e-9:
+                a, b = sorted((find(i), find(j)))
+                root[b] = a
+    return {i: find(i) for i in range(len(sets))}
+
+
+def near_texts(rng, families=30, each=8, words=120):
+    """Families of texts with few to many words replaced, so that similarities lie on both sides of 0.8."""
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 7)))
+    out = []
+    for _ in range(families):
+        base = [word() for _ in range(words)]
+        for _ in range(each):
+            w = base[:]
+            for _ in range(rng.randint(0, 4)):
+                w[rng.randrange(words)] = word()
+            out.append(" ".join(w))
+    rng.shuffle(out)
+    return out
+
+
+@pytest.mark.parametrize("split", [1 << 14, 1, 6])
+def test_similar_groups_are_brute_force(spark, monkeypatch, split):
+    monkeypatch.setattr(simhash, "SPLIT", split)
+    texts = near_texts(random.Random(4))
+    want = similar_by_force(texts)
+    got = {r.doc_id: r.component_id for r in simhash.similar_groups(docs(spark, texts)).collect()}
+    # nothing below the similarity is grouped; the search itself may miss a pair at 0.8 once in 380
+    assert all(want[got[i]] == want[i] for i in want)
+    assert sum(got[i] != want[i] for i in want) <= 3
+
+
+def test_hot_bands_lose_no_pair(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "SPLIT", 10)
+    texts = near_texts(random.Random(9), families=12, each=10)
+    sets = spark.createDataFrame([(i, simhash.sketch(simhash.shingle_set(t, 5))[1], simhash.shingle_set(t, 5).tobytes()) for i, t in enumerate(texts)], "id long, verify binary, shingles binary").cache()
+    links = lambda rows: simhash.linked_sets(rows.join(sets, "id"), 0.8)
+    # all texts under one key, in blocks of five rows
+    hot = sets.select(F.lit(7).cast("long").alias("key"), "id", F.lit(len(texts)).cast("long").alias("n"))
+    roots = {r.id: r.root for r in components.stars(simhash.paired_blocks(hot, links)).collect()}
+    assert {i: roots.get(i, i) for i in range(len(texts))} == similar_by_force(texts)
+
+
+def test_similar_groups_find_cut_and_extended_copies(spark):
     rng = random.Random(4)
     word = lambda: "".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 7)))
     boiler = [word() for _ in range(40)]  # heads that documents share, below the similarity asked for
@@ -237,9 +308,6 @@ def test_similar_groups_find_cut_and_extended_copies(spark, monkeypatch):
     rows = docs(spark, [" ".join(w) for w in whole + cut + longer])
     want = {i: i % 60 for i in range(120)}
     assert {r.doc_id: r.component_id for r in simhash.similar_groups(rows).collect()} == want
-    monkeypatch.setattr(simhash, "SPLIT", 1)
-    got = {r.doc_id: r.component_id for r in simhash.similar_groups(rows).collect()}
-    assert sum(got[i] == want[i] for i in range(120)) >= 118
 
 
 def test_similar_groups_of_odd_rows(spark):
@@ -287,6 +355,20 @@ def test_topk_in_chunks(spark, sf_dir, duck, monkeypatch):
     same_rows(queries.op4_topk(spark, sf_dir).toPandas(), duck.sql(queries.ORACLES["op4_topk"]).df())
 
 
+def test_topk_prunes_and_loses_nothing(spark, documents):
+    rng = np.random.default_rng(8)
+    centres = rng.integers(-200, 200, (40, 32))
+    c = np.concatenate([centres[rng.integers(0, 40, 3000)] + rng.integers(-40, 40, (3000, 32))])
+    q = c[::100]
+    whole = q @ c.T
+    bar = np.sort(whole, 1)[:, -6]
+    for m in (1, 2, 4):
+        a, b, made = topk.collect(q, c, bar, m)
+        got = set(zip(a.tolist(), b.tolist(), strict=True))
+        assert set(zip(*(x.tolist() for x in np.nonzero(whole >= bar[:, None])), strict=True)) <= got
+        assert len(got) < 0.2 * whole.size and made < m * whole.size
+
+
 def test_large_components_stay_exact():
     q = np.array([[1 << 40, 3]], np.int64)
     assert topk._scores(q, np.array([[1 << 20, 1]], np.int64))[0, 0] == (1 << 60) + 3
@@ -379,6 +461,26 @@ def test_arc_round_trip(version):
         assert re.fullmatch(r"<urn:uuid:[0-9a-f-]{36}>", head["WARC-Record-ID"])
 
 
+def test_many_members_are_read_in_linear_time():
+    import gzip
+    import time
+
+    member = warc.to_warc({"URL": "http://a", "Archive-date": "", "IP-address": warc.NO_ADDRESS, "Content-type": "text/html", "body": b"HTTP/1.0 200 OK\r\n\r\n" + bytes(random.Random(1).randbytes(2000))}, 1, None)
+
+    def seconds(n):
+        began = time.perf_counter()
+        assert sum(1 for _ in warc.read_warc(member * n)) == n
+        return time.perf_counter() - began
+
+    seconds(50)
+    assert seconds(4000) < 30 * seconds(400)
+    arc = warc.ArcWriter(1, "a.arc")
+    for i in range(20):
+        arc.add(f"http://a/{i}", "20200101000000", "text/html", b"x" * i)
+    raw = arc.content()
+    assert len(list(warc.read_arc(b"".join(gzip.compress(raw[i : i + 50]) for i in range(0, len(raw), 50))))) == 20
+
+
 def test_broken_archives_are_reported():
     arc = warc.ArcWriter(1, "x.arc")
     arc.add("http://h", "20010203", "text/html", b"abc")
@@ -436,6 +538,27 @@ def test_substrings_are_brute_force(spark):
     assert got == brute_removed(rows)
 
 
+@pytest.mark.parametrize("step, piece", [(1, 1 << 20), (50, 3000)])
+def test_substrings_in_small_steps_and_slices(spark, duck, sf_dir, monkeypatch, step, piece):
+    monkeypatch.setattr(substrings, "STEP", step * 1000)
+    monkeypatch.setattr(substrings, "SLICE", piece)
+    same_rows(queries.op7_substrings(spark, sf_dir).toPandas(), duck.sql(queries.ORACLES["op7_substrings"]).df())
+
+
+def test_states_of_a_bucket_are_brute_force():
+    rng = np.random.default_rng(3)
+    for _ in range(200):
+        parts = [(rng.integers(0, 12, n).astype(np.uint64), rng.integers(0, 6, n)) for n in rng.integers(1, 9, 6)]
+        later = substrings.Later(np.uint64)
+        got = {(int(h), int(d)) for p in parts for h, d in zip(*later.add(*p), strict=True)}
+        every = {(int(h), int(d)) for h, d in zip(*(np.concatenate(x) for x in zip(*parts, strict=True)), strict=True)}
+        assert got == {(h, d) for h, d in every if any(x < d for k, x in every if k == h)}
+        shared = substrings.Shared(np.uint64)
+        got = {(int(h), int(d)) for i, p in enumerate(parts) for h, d in zip(*shared.add(*p, anchors=i < 3), strict=True)}
+        anchors = {int(h) for h, _ in parts[:3] for h in h}
+        assert got == {(h, d) for h, d in every if h in anchors and any(x != d for k, x in every if k == h)}
+
+
 def test_substrings_of_odd_rows(spark):
     rows = substrings.repeated_passages(odd(spark), with_text=True).collect()
     assert len(rows) == 9
@@ -591,6 +714,8 @@ def test_quality_of_odd_rows(spark):
     model = quality.fit_quality(odd(spark), labels)
     rows = quality.quality_scores(odd(spark), model).collect()
     assert len(rows) == 9 and all(0 <= r.quality_score <= 1 for r in rows)
+    clash = quality.quality_scores(odd(spark).withColumn("quality_score", F.lit("x")), model)
+    assert clash.columns.count("quality_score") == 1 and all(0 <= r.quality_score <= 1 for r in clash.collect())
     assert quality.quality_scores(empty(spark), quality.fit_quality(empty(spark), labels)).count() == 0
 
 
@@ -633,15 +758,18 @@ def test_cosines_are_brute_force(spark, sf_dir, documents):
     found = {r.path: (r.license, r.similarity) for r in licenses.license_matches(rows).collect()}
     term = re.compile(r"[a-z0-9][a-z0-9+-]*(?:\.[0-9]+)*")
     cue = re.compile(licenses.CUE)
-    lines = [(r.path, Counter(term.findall(s.lower()))) for r in rows.collect() for s in re.split(r"\n|(?<=[.;!?])\s+", r.text or "") if cue.search(s)]
+    lines = []
+    for r in rows.collect():
+        text = r.text or ""
+        if cue.search(text):
+            every = [text, *re.split(r"\n\s*\n", text), *text.split("\n"), *re.split(r"\n|(?<=[.;!?])\s+", text)]
+            lines += [(r.path, Counter(term.findall(x))) for x in dict.fromkeys(x.lower().strip(" ") for x in every if cue.search(x))]
     lines = [x for x in lines if x[1]]
     df = Counter(t for _, c in lines for t in c)
     idf = lambda t: log((len(lines) + 1) / (df.get(t, 0) + 1)) + 1
-    vocabulary = {t for _, x in licenses.TEMPLATES for t in term.findall(x.lower())}
-    rare = log(len(lines) + 1) + 1
     best = {}
     for path, c in lines:
-        v = {t: n * (idf(t) if t in vocabulary else rare) for t, n in c.items()}
+        v = {t: n * idf(t) for t, n in c.items()}
         for name, x in licenses.TEMPLATES:
             w = {t: n * idf(t) for t, n in Counter(term.findall(x.lower())).items()}
             s = round(sum(v.get(t, 0) * y for t, y in w.items()) / sqrt(sum(y * y for y in v.values())) / sqrt(sum(y * y for y in w.values())), 6)
@@ -652,10 +780,23 @@ def test_cosines_are_brute_force(spark, sf_dir, documents):
 
 
 def test_licences_of_odd_rows(spark):
-    rows = odd(spark).withColumn("path", F.concat(F.lit("d/"), F.col("doc_id").cast("string"))).drop("license")
+    rows = odd(spark).withColumn("path", F.concat(F.lit("d/"), F.col("doc_id").cast("string"))).withColumns({c: F.lit(c) for c in ("similarity", "directory", "license_path", "own", "term", "sentence")})
     matches = licenses.license_matches(rows)
     assert matches.count() == 0
-    assert licenses.with_inheritance(rows, matches, F.lit(True)).count() == 9
+    got = licenses.with_inheritance(rows, matches, F.lit(True))
+    assert got.count() == 9 and len(set(got.columns)) == len(got.columns) and {r.directory for r in got.collect()} == {"directory"}
+    assert {(r.license, r.similarity) for r in got.collect()} == {(None, None)}
+    assert licenses.license_matches(rows.limit(0)).count() == 0
+
+
+def test_whole_licence_files_are_compared(spark):
+    mit = next(x for n, x in licenses.TEMPLATES if n == "MIT" and len(x) > 500)
+    rows = [("p/LICENSE", "MIT License\n\nCopyright (c) 2020 Somebody\n\n" + mit.replace(". ", ".\n\n")), ("p/src/a.py", "x = 1"), ("q/mpl.txt", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0."), ("p/LICENSE", "again")]
+    files = spark.createDataFrame(rows, "path string, text string")
+    found = licenses.license_matches(files)
+    assert {r.path: r.license for r in found.collect()} == {"p/LICENSE": "MIT", "q/mpl.txt": "MPL-2.0"}
+    got = {(r.path, r.license, r.license_from) for r in licenses.with_inheritance(files, found, licenses.is_license_file(F.col("path"))).collect()}
+    assert ("p/src/a.py", "MIT", "inherited") in got
 
 
 # ---- the pipeline
