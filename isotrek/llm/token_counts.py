@@ -77,22 +77,34 @@ class PrefixCounter:
             self.apart[key] = got[-2:] == [a, b]
         return self.apart[key]
 
-    def fill(self, run: str) -> list[int]:
-        """Counts of the prefixes of 1, 2, ... characters of a run."""
-        text, pieces, apart, ending = run.replace(" ", SPACE), self.pieces, self.apart, self.ending
-        last, counts = [""] * (len(text) + 1), [0] * (len(text) + 1)
-        for i in range(1, len(text) + 1):
-            for n in (*ending.get(text[i - 3 : i], ()), 2, 1) if i > 2 else (2, 1)[2 - i :]:
-                start = i - n
-                if start < 0:
-                    continue
-                piece = text[start:i]
-                if piece in pieces and (not start or apart.get((last[start], piece)) or self.together(last[start], piece)):
-                    last[i], counts[i] = piece, counts[start] + 1
-                    break
-            else:  # a character of no piece: its bytes
-                last[i], counts[i] = text[i - 1], counts[i - 1] + len(text[i - 1].encode("utf-8", "surrogatepass"))
-        return counts[1:]
+    def fill(self, runs: list[str]) -> Iterator[list[int]]:
+        """For each run, in the order given, the counts of its prefixes of 1, 2, ... characters.
+
+        A run goes on from what it shares with the run before it, so sorted runs cost least.
+        """
+        pieces, apart, ending, together = self.pieces, self.apart, self.ending, self.together
+        before, last, counts = "", [""], [0]
+        for run in runs:
+            text = run.replace(" ", SPACE)
+            same, most = 0, min(len(before), len(text))
+            while same < most and before[same] == text[same]:
+                same += 1
+            del last[same + 1 :], counts[same + 1 :]
+            for i in range(same + 1, len(text) + 1):
+                for n in (*ending.get(text[i - 3 : i], ()), 2, 1) if i > 2 else (2, 1)[2 - i :]:
+                    start = i - n
+                    if start < 0:
+                        continue
+                    piece = text[start:i]
+                    if piece in pieces and (not start or apart.get((last[start], piece)) or together(last[start], piece)):
+                        last.append(piece)
+                        counts.append(counts[start] + 1)
+                        break
+                else:  # a character of no piece: its bytes
+                    last.append(text[i - 1])
+                    counts.append(counts[i - 1] + len(text[i - 1].encode("utf-8", "surrogatepass")))
+            before = text
+            yield counts[1:]
 
     def run_tables(self, runs: list[list[str]]) -> dict[str, array]:
         """The tables of all these runs. New ones are filled here; the library checks their last entries in one call and decides where both differ."""
@@ -100,12 +112,11 @@ class PrefixCounter:
         if len(memo) > MEMO_RUNS:
             memo.clear()
         wanted = {w for own in runs for w in own}
-        fresh = [w for w in wanted if w not in memo]
+        fresh = sorted(w for w in wanted if w not in memo)
         # a line feed is no part of any piece: it takes the mark, a token, and is one itself
         asked = self.model.encode([w[1:] if w[0] == " " else "\n" + w for w in fresh], num_threads=1) if fresh else []
         new = {}
-        for w, ids in zip(fresh, asked, strict=True):
-            table = self.fill(w)
+        for w, ids, table in zip(fresh, asked, self.fill(fresh), strict=True):
             if table[-1] != (len(ids) if len(w) > 1 or w != " " else 1) - 2 * (w[0] != " "):
                 table = [self.library(w[1:i]) if w[0] == " " and i > 1 else 1 if w[0] == " " else self.library("\n" + w[:i]) - 2 for i in range(1, len(w) + 1)]
             new[w] = array("I", table)
@@ -179,8 +190,8 @@ def token_counts(docs: DataFrame, model_path: str, limit: int = 4096, id_col: st
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counter = counter_of(model_path)
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
+            for at in range(0, batch.num_rows, 2048):
+                part = batch.slice(at, 2048)
                 counts = counter.count_all([t or "" for t in part.column(1).to_pylist()], limit)
                 tokens, chars = (pa.array(x, pa.int64()) for x in zip(*counts, strict=True))
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), tokens, pa.array([n > limit for n, _ in counts], pa.bool_()), chars], names=["id", "n_bytes", "n_tokens", "over_limit", "n_chars_within"])
