@@ -38,25 +38,68 @@ def main() -> None:
         timed(name, lambda name=name: noop(queries.QUERIES[name](spark, SF_DIR)))
 
     # the experiments' comparisons: indexes are built once and timed apart, then each strategy answers the same questions
-    m = Movement(spark, SF_DIR, split="speedcap")
-    timed("index_build", lambda: (m.visits, m.speeds, m.distance, m.hops(workloads.q_duration(spark))))
     work: dict[str, int] = {}
+    sweeps: dict[str, dict[str, float]] = {}
+
+    def answered(m: Movement, q, strategy: str) -> tuple[float, int]:
+        """(seconds, verified segments) of one question by one strategy."""
+        began = time.perf_counter()
+        make = {"shared": lambda: reach.multi(m, q), "repeated": lambda: reach.each_then_union(m, q, batched=False)}.get(strategy, lambda: reach.single(m, q, strategy))
+        region, own = make()
+        noop(region)
+        return round(time.perf_counter() - began, 3), own["verified"]
+
+    def headline(name: str, m: Movement, q, strategy: str) -> None:
+        spent[name], work[name] = answered(m, q, strategy)
+
+    def swept(name: str, m: Movement, points: dict, strategies: tuple[str, ...]) -> None:
+        for point, q in points.items():
+            m.hops(q)
+            for s in strategies:
+                known = f"{name}_{s}_{point}"
+                seconds, verified = (spent[known], work[known]) if known in spent else answered(m, q, s)
+                sweeps.setdefault(f"{name}_{s}", {})[str(point)] = seconds
+                sweeps.setdefault(f"{name}_{s}_verified", {})[str(point)] = verified
+
+    m = Movement(spark, SF_DIR, split="speedcap")
+    timed("index_build", lambda: (m.presence, m.by_trajectory, m.speeds, m.hops(workloads.q_duration(spark))))
     for hours in (1, 4, 7):
         q = workloads.q_places(spark, (workloads.CENTRE,), 11, hours)
         for strategy in ("expand", "oneshot", "all"):
-            region, own = timed(f"single_{strategy}_{hours}h", lambda s=strategy, q=q: [(r, w, noop(r))[:2] for r, w in [reach.single(m, q, s)]][0])
-            work[f"single_{strategy}_{hours}h"] = own["verified"]
+            headline(f"single_{strategy}_{hours}h", m, q, strategy)
     for places in (1, 3, 9):
         q = workloads.q_places(spark, workloads.NINE[:places], 10, 4)
         m.hops(q)
-        shared = timed(f"multi_shared_{places}", lambda q=q: [(noop(r), w)[1] for r, w in [reach.multi(m, q)]][0])
-        apart = timed(f"multi_repeated_{places}", lambda q=q: [(noop(r), w)[1] for r, w in [reach.each_then_union(m, q, batched=False)]][0])
-        work[f"multi_shared_{places}"], work[f"multi_repeated_{places}"] = shared["verified"], apart["verified"]
+        for strategy in ("shared", "repeated"):
+            headline(f"multi_{strategy}_{places}", m, q, strategy)
+    centre = (workloads.CENTRE,)
+    swept("single", m, {f"{h}h": workloads.q_places(spark, centre, 11, h) for h in range(1, 8)}, ("expand", "oneshot", "all"))
+    swept("share", m, {p: workloads.q_places(spark, centre, 11, 2, p) for p in workloads.SHARES}, ("expand", "oneshot"))
+    swept("hour", m, {t: workloads.q_places(spark, centre, t, 1) for t in (6, 7, 8, 11, 17, 18, 20)}, ("expand", "oneshot"))
+    swept("places", m, {k: workloads.q_places(spark, workloads.NINE[:k], 10, 4) for k in (1, 3, 5, 7, 9)}, ("shared",))
+    swept("three", m, {f"{h}h": workloads.q_places(spark, workloads.THREE, 11, h) for h in (1, 3, 5, 7)}, ("shared", "repeated"))
+    for d in workloads.DELTAS:
+        apart = Movement(spark, SF_DIR, split="speedcap", delta_s=d * workloads.SCALE_S, window_s=workloads.HOUR)
+        apart.presence, apart.speeds
+        swept("slot", apart, {apart.delta_s: workloads.q_places(spark, centre, 11, 4)}, ("oneshot",))
+
+    # streets cut to 3,600 directed segments: what the levels of an outward search cost
+    q = queries.lane_places(spark, centre, dur_s=workloads.HOUR, prob=20)
+    lanes = queries.lane_movement(spark, SF_DIR)
+    timed("lane_index_build", lambda: (lanes.presence, lanes.speeds, lanes.hops(q)))
+    for strategy in ("expand", "oneshot", "all"):
+        headline(f"lane_{strategy}_1h", lanes, q, strategy)
+    saved = lambda own, base: round(reduction(own, base), 3)
     measures = {
         "verified": work,
-        "time_saved_single": {f"{h}h": round(reduction(spent[f"single_oneshot_{h}h"], spent[f"single_expand_{h}h"]), 3) for h in (1, 4, 7)},
-        "time_saved_multi": {k: round(reduction(spent[f"multi_shared_{k}"], spent[f"multi_repeated_{k}"]), 3) for k in (1, 3, 9)},
-        "verified_saved_multi": {k: round(reduction(work[f"multi_shared_{k}"], work[f"multi_repeated_{k}"]), 3) for k in (1, 3, 9)},
+        "time_saved_single": {k: saved(v, sweeps["single_expand"][k]) for k, v in sweeps["single_oneshot"].items()},
+        "time_saved_share": {k: saved(v, sweeps["share_expand"][k]) for k, v in sweeps["share_oneshot"].items()},
+        "time_saved_hour": {k: saved(v, sweeps["hour_expand"][k]) for k, v in sweeps["hour_oneshot"].items()},
+        "time_saved_lanes": {"1h": saved(spent["lane_oneshot_1h"], spent["lane_expand_1h"])},
+        "time_saved_multi": {k: saved(spent[f"multi_shared_{k}"], spent[f"multi_repeated_{k}"]) for k in (1, 3, 9)},
+        "time_saved_three": {k: saved(v, sweeps["three_repeated"][k]) for k, v in sweeps["three_shared"].items()},
+        "verified_saved_multi": {k: saved(work[f"multi_shared_{k}"], work[f"multi_repeated_{k}"]) for k in (1, 3, 9)},
+        "sweeps": sweeps,
     }
     try:
         from isotrek.llm.queries import QUERIES as training

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 DAY_S = 86_400
@@ -41,9 +41,17 @@ def at_round(t_s: Column, delta_s: int, i: int | Column) -> Column:
     return F.pmod(F.floor(t_s / delta_s) + i, F.lit(in_day(delta_s))).cast("int")
 
 
-def within(tod_s: Column, t_s: Column, dur_s: Column, closed: bool = False, overnight: str = "clip", day: Column | None = None) -> Column:
-    """Whether a time of day lies in [T, T+L), or [T, T+L] if closed; a window past midnight is clipped to its day."""
-    if overnight != "clip":
-        raise ValueError(f"overnight: {overnight} (only 'clip' is built)")
+def within(tod_s: Column, t_s: Column, dur_s: Column, closed: bool = False) -> Column:
+    """Whether a time of day lies in [T, T+L), or [T, T+L] if closed; times past midnight are over 86,400 (``next_day``)."""
     end = t_s + dur_s
     return (tod_s >= t_s) & ((tod_s <= end) if closed else (tod_s < end))
+
+
+def next_day(visits: DataFrame) -> DataFrame:
+    """Visits for windows that cross midnight: each also as one of the day before, 86,400 seconds later.
+
+    The vehicle's days are told apart by its trajectory ids, so ``traj_id`` must name the
+    vehicle (object_id) for a trip to go on past midnight; day 1 has no day before it.
+    """
+    late = visits.where("day_no > 1").withColumns({"day_no": F.col("day_no") - 1, "tod_s": F.col("tod_s") + DAY_S})
+    return visits.unionByName(late)

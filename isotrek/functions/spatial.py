@@ -84,18 +84,21 @@ def with_keys(segments: DataFrame, cell: float) -> DataFrame:
     return boxed.withColumn("zkey", z_key(grid((F.col("mbr.xmin") + F.col("mbr.xmax")) / 2, cell), grid((F.col("mbr.ymin") + F.col("mbr.ymax")) / 2, cell)))
 
 
-def build(segments: DataFrame, cell: float, kind: str = "grid") -> DataFrame:
+def build(segments: DataFrame, cell: float, kind: str = "grid", margin_m: float = 0.0) -> DataFrame:
     """Look-up rows of segments.
 
-    ``grid``: one row for each cell that a segment's rectangle touches (cx, cy), for
-    ``locate``. ``zorder``: one row, ordered by zkey (a prefix of it is a
+    ``grid``: one row for each cell that a segment's rectangle, ``margin_m`` wider on all sides, touches (cx, cy): what
+    a point's own cell needs to find all segments within that many metres. ``zorder``: one row, ordered by zkey (a prefix of it is a
     quad-tree cell). ``str``: packed leaves of about ``cell`` segments, by
     tiles of x, then of y.
     """
     if kind == "grid":
         boxed = segments.withColumn("mbr", mbr(F.col("shape")))
-        cells = F.explode(F.sequence(grid(F.col("mbr.xmin"), cell), grid(F.col("mbr.xmax"), cell)))
-        return boxed.withColumn("cx", cells).withColumn("cy", F.explode(F.sequence(grid(F.col("mbr.ymin"), cell), grid(F.col("mbr.ymax"), cell))))
+        dy = margin_m / METRES_PER_DEGREE
+        far = F.least(F.lit(89.0), F.greatest(F.abs("mbr.ymin"), F.abs("mbr.ymax")) + dy)
+        dx = F.lit(dy) / F.cos(F.radians(far))
+        cells = F.explode(F.sequence(grid(F.col("mbr.xmin") - dx, cell), grid(F.col("mbr.xmax") + dx, cell)))
+        return boxed.withColumn("cx", cells).withColumn("cy", F.explode(F.sequence(grid(F.col("mbr.ymin") - dy, cell), grid(F.col("mbr.ymax") + dy, cell))))
     if kind == "zorder":
         return with_keys(segments, cell).orderBy("zkey")
     if kind == "str":

@@ -3,7 +3,10 @@
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -41,7 +44,8 @@ def build(adjacency: DataFrame, speeds: DataFrame, slots: list[int], delta_s: in
 
     ``ring`` leaves out of a Far list what the Near list has, and a segment itself.
     """
-    if adjacency.limit(SENT_ROWS + 1).count() > SENT_ROWS:
+    slots = sorted(set(slots))
+    if max(adjacency.limit(SENT_ROWS + 1).count(), speeds.where(F.col("slot").isin(slots)).limit(SENT_ROWS + 1).count()) > SENT_ROWS:
         rows = relaxed(adjacency, speeds, slots, delta_s, kind, partial)
     else:
         rows = _searched(adjacency, speeds, slots, delta_s, kind, partial)
@@ -55,34 +59,60 @@ def build(adjacency: DataFrame, speeds: DataFrame, slots: list[int], delta_s: in
 
 
 def _searched(adjacency: DataFrame, speeds: DataFrame, slots: list[int], delta_s: int, kind: str, partial: str) -> DataFrame:
-    import pandas as pd
-
-    near: dict[int, list[int]] = {}
-    for r in adjacency.collect():
-        near.setdefault(r.src_segment, []).append(r.dst_segment)
+    """Bounded searches from every (slot, source): the network and the slots' seconds go to each task once, as arrays of a checked size."""
+    spark = adjacency.sparkSession
     cross, free = ("fast_s", partial == "touch") if kind == "far" else ("slow_s", False)
-
-    def search(rows: pd.DataFrame) -> pd.DataFrame:
-        seconds = dict(zip(rows["segment_id"], rows["step"], strict=True))
-        out: list[tuple[int, int, int]] = []
-        for source in seconds:
-            best, queue = {source: 0}, [(0, source)]
-            while queue:
-                cost, at = heapq.heappop(queue)
-                if cost > best[at]:
-                    continue
-                leave = 0 if free and at == source else seconds.get(at)
-                if leave is None or cost + leave > delta_s:
-                    continue
-                for to in near.get(at, ()):
-                    if cost + leave < best.get(to, delta_s + 1):
-                        best[to] = cost + leave
-                        heapq.heappush(queue, (best[to], to))
-            out += [(source, dst, cost) for dst, cost in best.items()]
-        return pd.DataFrame({"slot": rows["slot"].iloc[0], "kind": kind, "segment_id": [x[0] for x in out], "dst_segment": [x[1] for x in out], "cost_s": [x[2] for x in out]})
-
-    own = speeds.where(F.col("slot").isin(slots) & F.col(cross).isNotNull()).select("slot", "segment_id", F.col(cross).alias("step"))
-    return own.groupBy("slot").applyInPandas(search, "slot int, kind string, segment_id long, dst_segment long, cost_s int")
+    own = speeds.where(F.col("slot").isin(slots) & F.col(cross).isNotNull()).select("slot", "segment_id", F.col(cross).cast("long").alias("step"))
+    edges, steps = adjacency.select("src_segment", "dst_segment").toPandas().to_numpy(np.int64), own.toPandas().to_numpy(np.int64)
+    names = np.unique(np.concatenate([edges.ravel(), steps[:, 1]]))
+    a, b = np.searchsorted(names, edges[:, 0]), np.searchsorted(names, edges[:, 1])
+    order = np.argsort(a, kind="stable")
+    first = np.concatenate([[0], np.cumsum(np.bincount(a, minlength=len(names)))])
+    seconds = np.full((len(slots), len(names)), -1, np.int64)  # -1: cannot be left
+    seconds[np.searchsorted(slots, steps[:, 0]), np.searchsorted(names, steps[:, 1])] = steps[:, 2]
+    sent = spark.sparkContext.broadcast((names, first, b[order], np.array(slots), seconds))
+
+    def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names, first, to, numbers, seconds = sent.value
+        near = [to[first[i] : first[i + 1]].tolist() for i in range(len(names))]
+        rows: list[np.ndarray] = []
+        step_of: dict[int, list[int]] = {}
+
+        def batch_of() -> pa.RecordBatch:
+            slot, source, dst, cost = (np.concatenate([r[k] for r in rows]) for k in range(4))
+            rows.clear()
+            return pa.RecordBatch.from_arrays([pa.array(slot, pa.int32()), pa.array([kind] * len(slot)), pa.array(names[source]), pa.array(names[dst]), pa.array(cost, pa.int32())], names=["slot", "kind", "segment_id", "dst_segment", "cost_s"])
+
+        for batch in batches:
+            held = 0
+            for slot, segment in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                source = int(np.searchsorted(names, segment))
+                if slot not in step_of:
+                    step_of[slot] = seconds[int(np.searchsorted(numbers, slot))].tolist()
+                step = step_of[slot]
+                best, queue = {source: 0}, [(0, source)]
+                while queue:
+                    cost, at = heapq.heappop(queue)
+                    if cost > best[at]:
+                        continue
+                    leave = 0 if free and at == source else step[at]
+                    if leave < 0 or cost + leave > delta_s:
+                        continue
+                    for x in near[at]:
+                        if cost + leave < best.get(x, delta_s + 1):
+                            best[x] = cost + leave
+                            heapq.heappush(queue, (cost + leave, x))
+                n = len(best)
+                rows.append((np.full(n, slot), np.full(n, source), np.fromiter(best, np.int64, n), np.fromiter(best.values(), np.int64, n)))
+                held += n
+                if held >= 100_000:
+                    yield batch_of()
+                    held = 0
+            if rows:
+                yield batch_of()
+
+    tasks = max(spark.sparkContext.defaultParallelism * 2, len(steps) // 20_000)
+    return own.select("slot", "segment_id").repartition(tasks, "slot", "segment_id").mapInArrow(search, "slot int, kind string, segment_id long, dst_segment long, cost_s int")
 
 
 def table(near: DataFrame, far: DataFrame, slot: int) -> DataFrame:

@@ -47,9 +47,11 @@ def lattice_step(a: Column, b: Column, j: Column) -> Column:
     return (row * SIDE + col).cast("long")
 
 
-def connect(records: DataFrame) -> DataFrame:
+def connect(records: DataFrame, ends: bool = False) -> DataFrame:
     """Visits of lattice cells: each record, and the cells passed on the way to the next one with times in proportion.
 
+    With ``ends`` also the cell that each was entered from, and when it was left: (from_cell, from_s).
+
     (segment_id, day_no, tod_s, traj_id, seq, speed_kmh, crossing_s): crossing_s is the
     whole seconds a cell took on the hop that entered it, null where no hop did.
     """
@@ -62,19 +64,22 @@ def connect(records: DataFrame) -> DataFrame:
     elapsed = F.col("tod_s") - F.col("t0")
     tod = F.when(F.col("n") == 0, F.col("tod_s")).otherwise(F.col("t0") + F.floor(elapsed * F.col("j") / F.col("n"))).cast("int")
     crossing = F.when(F.col("n") > 0, F.floor(elapsed / F.col("n")).cast("int"))
-    return steps.select(here.alias("segment_id"), "day_no", tod.alias("tod_s"), "traj_id", F.col("j").alias("seq"), "speed_kmh", crossing.alias("crossing_s"))
+    entered = []
+    if ends:
+        back = F.col("j") - 1
+        entered = [F.when(F.col("n") > 0, lattice_step(F.col("c0"), F.col("cell"), back)).alias("from_cell"), F.when(F.col("n") > 0, F.col("t0") + F.floor(elapsed * back / F.col("n"))).cast("int").alias("from_s")]
+    return steps.select(here.alias("segment_id"), "day_no", tod.alias("tod_s"), "traj_id", F.col("j").alias("seq"), "speed_kmh", crossing.alias("crossing_s"), *entered)
 
 
 def nearest(points: DataFrame, segments: DataFrame, radius_m: float, cell: float, heading: bool = False, most_turn: float = 60.0) -> DataFrame:
     """Snap each point (point_id, lon, lat[, heading]) to the nearest segment within ``radius_m``, ties to the lower id.
 
-    Candidates come from the 3 x 3 cells around a point, so ``cell`` degrees must hold
-    ``radius_m``. With ``heading`` a segment is a candidate only in its own
+    Segments are laid into every grid cell within ``radius_m`` of them (the network is the small
+    side), so a point looks into its own cell only. With ``heading`` a segment is a candidate only in its own
     direction (either one if it is two-way). Points with no candidate are dropped.
     """
-    boxes = spatial.build(segments, cell)
-    around = lambda c: F.explode(F.sequence(spatial.grid(F.col(c), cell) - 1, spatial.grid(F.col(c), cell) + 1))
-    probes = points.withColumn("cx", around("lon")).withColumn("cy", around("lat"))
+    boxes = spatial.build(segments, cell, margin_m=radius_m)
+    probes = points.withColumns({"cx": spatial.grid(F.col("lon"), cell), "cy": spatial.grid(F.col("lat"), cell)})
     pieces = boxes.withColumn("piece", F.explode(F.transform(F.sequence(F.lit(1), F.size("shape") - 1), lambda k: F.struct(F.element_at("shape", k).alias("a"), F.element_at("shape", k + 1).alias("b")))))
     pieces = pieces.select("cx", "cy", "segment_id", "oneway", "piece")
     near = probes.join(pieces, ["cx", "cy"])
@@ -89,6 +94,13 @@ def nearest(points: DataFrame, segments: DataFrame, radius_m: float, cell: float
     return found.where(F.col("distance_m") <= radius_m).withColumn("distance_m", F.round("distance_m", 3))
 
 
+def locate(questions: DataFrame, segments: DataFrame, radius_m: float, cell: float) -> DataFrame:
+    """Questions (query_id, start_no, lon, lat, ...) with the segment_id that their place lies nearest to; places farther than ``radius_m`` are left out."""
+    keyed = questions.withColumn("point_id", F.struct("query_id", "start_no"))
+    found = nearest(keyed.select("point_id", "lon", "lat"), segments, radius_m, cell).select("point_id", "segment_id")
+    return keyed.join(found, "point_id").drop("point_id", "lon", "lat")
+
+
 def sequence(candidates: DataFrame, adjacency: list[tuple[int, int]], far_cost: float = 10.0) -> DataFrame:
     """Best chain of candidates of each trajectory: (traj_id, seq, segment_id).
 

@@ -72,26 +72,26 @@ def bound_single(questions: DataFrame, hops: DataFrame, delta_s: int, kind: str
     return out.select("query_id", "start_no", "segment_id", "round")
 
 
-def bound_multi(questions: DataFrame, hops: DataFrame, distance: DataFrame, delta_s: int, kind: str = "far", steps: str = "ceil", dedupe: str = "assign", anchor: str = "current") -> tuple[DataFrame, dict]:
+def bound_multi(questions: DataFrame, hops: DataFrame, distance: DataFrame | None, delta_s: int, kind: str = "far", steps: str = "ceil", dedupe: str = "assign", anchor: str = "current") -> tuple[DataFrame, dict]:
     """(query_id, segment_id, source, round): one region for all starts of a query; and the number of list look-ups.
 
     Each round unites the lists of all sources. ``nearest`` drops a segment that its nearest
     source doesn't list (as the method says; it can lose a segment that a farther start reaches); ``none`` keeps
-    every pair; ``assign`` keeps every segment, for its nearest listing source, so that it is
-    expanded once. ``anchor``: distances from the sources of this round, or from the original starts.
-    distance: (source, segment_id, cost).
+    every pair; ``assign`` keeps every segment, for the listing source that reaches it soonest (the lists'
+    own cost), so that it is expanded once. ``anchor``: distances from the sources of this round, or from the
+    original starts. distance: (source, segment_id, cost), asked for by ``nearest`` only; it need
+    not reach farther than a list does.
     """
     q = rounds_of(questions, delta_s, kind, steps)
     per_day = slots.in_day(delta_s)
-    lists = hops.where(F.col("kind") == kind).select("slot", F.col("segment_id").alias("src"), F.col("dst_segment").alias("b"))
+    lists = hops.where(F.col("kind") == kind).select("slot", F.col("segment_id").alias("src"), F.col("dst_segment").alias("b"), F.col("cost_s").alias("cost"))
     start = cut(q.select("query_id", F.col("segment_id").alias("source"), "first_slot", "rounds").distinct())
     region = cut(start.select("query_id", F.col("source").alias("segment_id"), "source", F.lit(0).alias("round")))
     front = start
     most = q.agg(F.max("rounds").alias("n")).first().n or 0
     for i in range(most):
         here = front.where(F.col("rounds") > i).withColumn("slot", F.pmod(F.col("first_slot") + i, F.lit(per_day)))
-        pairs = here.join(lists, [here.slot == lists.slot, here.source == lists.src]).select("query_id", "source", "b", "first_slot", "rounds")
-        pairs = pairs.join(distance.withColumnRenamed("segment_id", "b"), ["source", "b"], "left").withColumn("cost", F.coalesce("cost", F.lit(1 << 60)))
+        pairs = here.join(lists, [here.slot == lists.slot, here.source == lists.src]).select("query_id", "source", "b", "first_slot", "rounds", "cost")
         if dedupe == "none":
             kept = pairs
         elif dedupe == "assign":

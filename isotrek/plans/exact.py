@@ -7,38 +7,95 @@ is judged alone and the best counts (``best_start``).
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from isotrek.functions import slots
 from isotrek.plans.cut import cut
 
 
+#: Slots of presence rows are no longer than this.
+LONGEST_SLOT_S = 4 * 3600
+
+
+def slot_exact(questions: DataFrame, delta_s: int, window_s: int, rule: str = "overlap") -> bool:
+    """Whether presence rows decide these questions exactly: no window lies inside a slot without touching an end of it; ``onward``: budgets are whole slots."""
+    if rule == "onward":
+        whole = (F.pmod("t_s", F.lit(delta_s)) == 0) & (F.pmod("dur_s", F.lit(delta_s)) == 0)
+        return delta_s <= LONGEST_SLOT_S and questions.where(~whole).isEmpty()
+    inside = lambda a, b: (F.floor(a / delta_s) == F.floor((b - 1) / delta_s)) & (F.pmod(a, F.lit(delta_s)) != 0) & (F.pmod(b, F.lit(delta_s)) != 0)
+    t = F.col("t_s")
+    return delta_s <= LONGEST_SLOT_S and questions.where(inside(t, t + window_s) | inside(t, t + F.col("dur_s"))).isEmpty()
+
+
+def seen_within(rows: DataFrame, start: Column, end: Column, closed: bool = False) -> Column:
+    """Whether a visit, or one of the visits that a presence row stands for, lies in [start, end).
+
+    A presence row has the first and last second of a trajectory in a segment and slot: exact
+    unless a window lies inside one slot and touches neither of its ends (``slot_exact``).
+    """
+    if "tod_s" in rows.columns:
+        return (F.col("tod_s") >= start) & ((F.col("tod_s") <= end) if closed else (F.col("tod_s") < end))
+    one = lambda c: (F.col(c) >= start) & (F.col(c) < end)
+    return one("first_s") | one("last_s") | ((F.col("first_s") < start) & (F.col("last_s") >= end))
+
+
+def spans(questions: DataFrame, window_s: int) -> tuple[int, int, int]:
+    """(earliest T, end of the last start window, end of the last budget) of a batch: three numbers for the scan's filters."""
+    r = questions.agg(F.min("t_s").alias("t"), F.max("t_s").alias("w"), F.max(F.col("t_s") + F.col("dur_s")).alias("e")).first()
+    return (r.t or 0, (r.w or 0) + window_s, r.e or 0)
+
+
+def pruned(rows: DataFrame, first: int, end: int, segments: DataFrame | None = None) -> DataFrame:
+    """Rows that [first, end) can need, by literals that reach the scan: hour folders, slots or seconds, and the range of the segments asked for."""
+    if "tod_s" in rows.columns:
+        rows = rows.where((F.col("tod_s") >= first) & (F.col("tod_s") < end))
+    else:
+        # a row stands in the hour that its slot starts in; slots last a few hours at most
+        rows = rows.where(F.col("slot_hour").between((first - LONGEST_SLOT_S) // 3600, (end - 1) // 3600) & (F.col("last_s") >= first) & (F.col("first_s") < end))
+    if segments is not None:
+        r = segments.agg(F.min("segment_id").alias("a"), F.max("segment_id").alias("b")).first()
+        if r.a is not None:
+            rows = rows.where(F.col("segment_id").between(r.a, r.b))
+    return rows
+
+
 def start_ids(questions: DataFrame, visits: DataFrame, window_s: int) -> DataFrame:
-    """(query_id, start_no, day_no, traj_id): trajectories at a start within [T, T + window)."""
+    """(query_id, start_no, day_no, traj_id, t1): trajectories at a start within [T, T + window), and when first. visits: visits or presence rows."""
     q = questions.select("query_id", "start_no", F.col("segment_id"), "t_s")
-    rows = visits.join(q, "segment_id").where((F.col("tod_s") >= F.col("t_s")) & (F.col("tod_s") < F.col("t_s") + window_s))
-    return rows.select("query_id", "start_no", "day_no", "traj_id").distinct()
+    first, end, _ = spans(questions, window_s)
+    rows = pruned(visits, first, end, q).join(q, "segment_id").where(seen_within(visits, F.col("t_s"), F.col("t_s") + window_s))
+    seen = F.col("tod_s") if "tod_s" in visits.columns else F.greatest("first_s", "t_s")
+    return rows.groupBy("query_id", "start_no", "day_no", "traj_id").agg(F.min(seen).alias("t1"))
 
 
-def probability(questions: DataFrame, visits: DataFrame, window_s: int, days: int, candidates: DataFrame | None = None, rule: str = "overlap", closed: bool = False, combine: str = "best_start") -> DataFrame:
+def probability(questions: DataFrame, visits: DataFrame, window_s: int, days: int, candidates: DataFrame | None = None, rule: str = "overlap", closed: bool = False, combine: str = "best_start", ids: DataFrame | None = None, counted: DataFrame | None = None) -> DataFrame:
     """(query_id, segment_id, days_hit, days_total) of candidate segments (all, if none are given) with a day at least.
 
-    ``overlap``: a trajectory of the start is seen at the segment in [T, T+L). ``ordered``: seen there
-    no earlier than at the start, and less than L after it. The visits are read once for all
-    questions; days collapse to bits before the shuffle where 63 bits hold them.
+    ``overlap``: a trajectory of the start is seen at the segment in [T, T+L). ``onward``: seen there in
+    [T, T+L) and no earlier than at the start, which is what a network of one-way streets asks for. ``ordered``: seen there
+    no earlier than at the start, and less than L after it. visits: visits, or (not ``ordered``) presence
+    rows, which are read once for all questions, with the batch's window and the candidates' range pushed to
+    the scan; ``ids`` are the start trajectories, if they are known. Days collapse to bits before the
+    shuffle where 63 bits hold them. ``counted``: the days (day_no) that count, all if not given.
     """
     times = questions.select("query_id", "t_s", "dur_s").distinct()
-    if rule == "overlap":
-        ids = start_ids(questions, visits, window_s)
-        hit = visits.join(ids, ["day_no", "traj_id"]).join(times, "query_id").where(slots.within(F.col("tod_s"), F.col("t_s"), F.col("dur_s"), closed))
+    first, window_end, end = spans(questions, window_s)
+    if rule in ("overlap", "onward"):
+        ids = start_ids(questions, visits, window_s) if ids is None else ids
+        rows = pruned(visits, first, end + int(closed), candidates)
+        hit = rows.join(ids, ["day_no", "traj_id"]).join(times, "query_id").where(seen_within(visits, F.col("t1") if rule == "onward" else F.col("t_s"), F.col("t_s") + F.col("dur_s"), closed))
     elif rule == "ordered":
         q = questions.select("query_id", "start_no", F.col("segment_id").alias("r0"), F.col("t_s"))
-        seen = visits.join(q, F.col("segment_id") == F.col("r0")).where((F.col("tod_s") >= F.col("t_s")) & (F.col("tod_s") < F.col("t_s") + window_s)).select("query_id", "start_no", "day_no", "traj_id", F.col("tod_s").alias("t1")).distinct()
+        near = pruned(visits, first, window_end, q.select(F.col("r0").alias("segment_id")))
+        seen = near.join(q, F.col("segment_id") == F.col("r0")).where((F.col("tod_s") >= F.col("t_s")) & (F.col("tod_s") < F.col("t_s") + window_s)).select("query_id", "start_no", "day_no", "traj_id", F.col("tod_s").alias("t1")).distinct()
         later = F.col("tod_s") - F.col("t1")
-        hit = visits.join(seen, ["day_no", "traj_id"]).join(times, "query_id").where((later >= 0) & ((later <= F.col("dur_s")) if closed else (later < F.col("dur_s"))))
+        rows = pruned(visits, first, end + window_s + int(closed), candidates)
+        hit = rows.join(seen, ["day_no", "traj_id"]).join(times, "query_id").where((later >= 0) & ((later <= F.col("dur_s")) if closed else (later < F.col("dur_s"))))
     else:
         raise ValueError(f"rule: {rule}")
+    if counted is not None:
+        hit = hit.join(F.broadcast(counted.select("day_no")), "day_no", "left_semi")
     if candidates is not None:
         hit = hit.join(candidates.select("query_id", "segment_id").distinct(), ["query_id", "segment_id"], "left_semi")
     starts = ["start_no"] if combine == "best_start" else []
@@ -52,6 +109,16 @@ def probability(questions: DataFrame, visits: DataFrame, window_s: int, days: in
     return shares.withColumn("days_total", F.lit(days))
 
 
+def counted_days(visits: DataFrame, which: str, origin: str | None = None) -> DataFrame:
+    """(day_no) that count in a share: ``observed`` days with any visit, ``weekday`` those from Monday to Friday (day 1 is ``origin``)."""
+    days = visits.select("day_no").distinct()
+    if which == "observed":
+        return days
+    if which == "weekday":
+        return days.where(F.weekday(F.date_add(F.lit(origin).cast("date"), F.col("day_no") - 1)) < 5)
+    raise ValueError(f"days: {which}")
+
+
 def qualifies() -> object:
     """At least the asked share, in whole numbers."""
     return F.col("days_hit") * 100 >= F.col("prob_pct") * F.col("days_total")
@@ -68,49 +135,53 @@ def reachable(questions: DataFrame, segment_id: int, visits: DataFrame, window_s
     return target.join(p, ["query_id", "segment_id"], "left").select("query_id", "segment_id", F.col("days_hit").isNotNull().alias("reachable"))
 
 
-def verify_all(questions: DataFrame, visits: DataFrame, window_s: int, days: int, rule: str = "overlap") -> DataFrame:
+def verify_all(questions: DataFrame, visits: DataFrame, window_s: int, days: int, rule: str = "overlap", **more: object) -> DataFrame:
     """The exact region: all segments with the asked share of days, in one pass."""
-    return probability(questions, visits, window_s, days, rule=rule).join(asked(questions), "query_id").where(qualifies()).drop("prob_pct")
+    return probability(questions, visits, window_s, days, rule=rule, **more).join(asked(questions), "query_id").where(qualifies()).drop("prob_pct")
 
 
-def verify_forward(questions: DataFrame, presence: DataFrame, delta_s: int, window_s: int, days: int) -> DataFrame:
-    """The same region from the trajectory-major index: start trajectories, then their own rows, whatever the region.
+def verify_forward(questions: DataFrame, by_segment: DataFrame, by_trajectory: DataFrame, window_s: int, days: int, rule: str = "overlap") -> DataFrame:
+    """The same region from both layouts of the presence rows: start trajectories by segment, then their own rows by trajectory, whatever the region.
 
-    Slots cut by the window's ends are decided by the first and last second of the row, so a row
-    straddling an end must lie inside with one of them.
+    Rows of other trajectories are skipped by the range of (day, trajectory) that each row group holds.
     """
-    slot_of = lambda c: F.floor(c / delta_s)
-    q = questions.select("query_id", "start_no", F.col("segment_id").alias("r0"), "t_s", "dur_s")
-    inside = lambda end: ((F.col("first_s") >= F.col("t_s")) & (F.col("first_s") < end)) | ((F.col("last_s") >= F.col("t_s")) & (F.col("last_s") < end)) | ((F.col("first_s") < F.col("t_s")) & (F.col("last_s") >= end))
-    at_start = presence.join(q, F.col("segment_id") == F.col("r0")).where((F.col("slot") >= slot_of(F.col("t_s"))) & (F.col("slot") <= slot_of(F.col("t_s") + window_s - 1)) & inside(F.col("t_s") + window_s))
-    ids = at_start.select("query_id", "start_no", "day_no", "traj_id", "t_s", "dur_s").distinct()
-    end = F.col("t_s") + F.col("dur_s")
-    rows = presence.join(ids, ["day_no", "traj_id"]).where((F.col("slot") >= slot_of(F.col("t_s"))) & (F.col("slot") <= slot_of(end - 1)) & inside(end))
-    shares = rows.groupBy("query_id", "start_no", "segment_id").agg(F.countDistinct("day_no").cast("int").alias("days_hit")).groupBy("query_id", "segment_id").agg(F.max("days_hit").alias("days_hit"))
-    return shares.withColumn("days_total", F.lit(days)).join(asked(questions), "query_id").where(qualifies()).drop("prob_pct")
-
-
-def expand_verify(questions: DataFrame, visits: DataFrame, adjacency: DataFrame, window_s: int, days: int, prune: bool = True, max_hops: int = 200) -> tuple[DataFrame, dict]:
+    ids = cut(start_ids(questions, by_segment, window_s), "start-ids")
+    r = ids.agg(F.min("day_no").alias("d0"), F.max("day_no").alias("d1"), F.min("traj_id").alias("t0"), F.max("traj_id").alias("t1")).first()
+    rows = by_trajectory
+    if r.d0 is not None:
+        rows = rows.where(F.col("day_no").between(r.d0, r.d1) & F.col("traj_id").between(r.t0, r.t1))
+    return probability(questions, rows, window_s, days, rule=rule, ids=ids).join(asked(questions), "query_id").where(qualifies()).drop("prob_pct")
+
+
+#: Levels after which the rows seen so far are written as one table again.
+COMPACT = 8
+
+
+def expand_verify(questions: DataFrame, visits: DataFrame, adjacency: DataFrame, window_s: int, days: int, prune: bool = True, max_hops: int | None = None, rule: str = "overlap") -> tuple[DataFrame, dict]:
     """The baseline: outward from the start, verify each neighbour, go on from those that qualify.
 
     Returns the region and the work done (verified segments, levels). All questions advance
-    together, one job a level. The start expands whether it qualifies or not; with ``prune`` off so does
-    every segment, up to ``max_hops``.
+    together, one job a level, until nothing new is met (or for ``max_hops`` levels, if that is asked for). The start
+    expands whether it qualifies or not; with ``prune`` off so does every segment.
     """
-    front = cut(questions.select("query_id", "segment_id").distinct())
+    key = ["query_id", "segment_id"]
+    ids = cut(start_ids(questions, visits, window_s), "start-ids")
+    front = cut(questions.select(*key).distinct())
     seen, found, verified, level = front, None, 0, 0
     want = asked(questions)
-    while level <= max_hops:
+    while max_hops is None or level <= max_hops:
         n = front.count()
         if not n:
             break
         verified += n
-        p = probability(questions, visits, window_s, days, front)
+        p = probability(questions, visits, window_s, days, front, rule, ids=ids)
         passed = cut(p.join(want, "query_id").where(qualifies()).drop("prob_pct"))
         found = passed if found is None else found.unionByName(passed)
-        out = front if level == 0 or not prune else passed.select("query_id", "segment_id")
+        out = front if level == 0 or not prune else passed.select(*key)
         then = out.join(adjacency, F.col("segment_id") == F.col("src_segment")).select("query_id", F.col("dst_segment").alias("segment_id")).distinct()
-        front = cut(then.join(seen, ["query_id", "segment_id"], "left_anti"))
+        front = cut(then.join(seen, key, "left_anti"))
         seen = seen.unionByName(front)
         level += 1
+        if level % COMPACT == 0:
+            seen, found = cut(seen), cut(found)
     return found, {"verified": verified, "levels": level}

@@ -12,23 +12,41 @@ from isotrek.functions import slots
 from isotrek.operators import hops as hop_lists
 from isotrek.operators import index, matching, network
 from isotrek.plans import bounds, exact, refine
-from isotrek.plans.cut import cut
+from isotrek.plans.cut import cut, folder
 from isotrek.sources import fixtures
 
 
 @dataclass
 class Movement:
-    """A network, its visits and both indexes; tables are made when first asked for."""
+    """A network, its visits and both indexes; tables are made when first asked for.
+
+    Without more it is the test lattice; ``on`` takes any network.
+    """
 
     spark: SparkSession
-    sf_dir: str
+    sf_dir: str = ""
     delta_s: int = 3600
     split: str = "none"
     rush: bool = False
+    pool: int = 0
     days: int = fixtures.DAYS
     window_s: int | None = None
+    files: int = 16
+    #: how a trajectory joins a place and a segment (see ``exact.probability``)
+    rule: str = "overlap"
     slots_built: dict[str, tuple[frozenset, DataFrame]] = field(default_factory=dict)
 
+    @classmethod
+    def on(cls, segments: DataFrame, adjacency: DataFrame, visits: DataFrame, **options: object) -> Movement:
+        """Movements on a given network: segments (segment_id, length_m, shape, oneway, level), adjacency, and visits (segment_id, day_no, tod_s, traj_id, speed_kmh, crossing_s).
+
+        Trajectories count ``onward`` from the place unless said otherwise: with one-way streets what a vehicle passed before is not
+        reached from there, and no bound along the streets would hold it.
+        """
+        m = cls(segments.sparkSession, **({"rule": "onward"} | options))
+        m.__dict__ |= {"segments": cut(segments, "segments"), "adjacency": cut(adjacency, "adjacency"), "visits": cut(visits, "visits")}
+        return m
+
     @property
     def window(self) -> int:
         """Length of the start window; a slot, unless given."""
@@ -44,16 +62,32 @@ class Movement:
 
     @cached_property
     def records(self) -> DataFrame:
-        return matching.trajectory_id(fixtures.gps(self.spark, self.sf_dir, self.rush), self.split)
+        return matching.trajectory_id(fixtures.gps(self.spark, self.sf_dir, self.rush, self.pool), self.split)
 
     @cached_property
     def visits(self) -> DataFrame:
-        """Written once: all plans read it, with filters pushed to its scan."""
+        """Written once."""
         return cut(matching.connect(self.records), "visits")
 
     @cached_property
     def presence(self) -> DataFrame:
-        return index.presence(self.visits, self.delta_s)
+        """The presence index by hour and segment, written once: the plans read it with hour folders and segment ranges pushed to the scan."""
+        return self._layout("segment")
+
+    @cached_property
+    def by_trajectory(self) -> DataFrame:
+        """The same rows by hour, day and trajectory, for the forward plan."""
+        return self._layout("trajectory")
+
+    def _layout(self, order: str) -> DataFrame:
+        path = folder(self.spark, f"presence-{order}")
+        rows = index.presence(self.visits, self.delta_s)
+        index.write_presence(rows, path, order, self.files)
+        return self.spark.read.schema(rows.schema).parquet(path)
+
+    def rows(self, questions: DataFrame) -> DataFrame:
+        """What the plans read: the presence index, or the visits where a window lies within one slot."""
+        return self.presence if exact.slot_exact(questions, self.delta_s, self.window, self.rule) else self.visits
 
     @cached_property
     def speeds(self) -> DataFrame:
@@ -61,33 +95,41 @@ class Movement:
 
     @cached_property
     def distance(self) -> DataFrame:
-        """(source, segment_id, cost): network metres between all segments of a small network."""
-        return cut(network.all_distances(self.adjacency, self.segments), "distance")
+        """(source, segment_id, cost): network metres between segments as far apart as a slot can take one, at the highest speed seen."""
+        r = self.speeds.join(self.segments.select("segment_id", "length_m"), "segment_id").agg(F.max(F.col("length_m") / F.greatest("fast_s", F.lit(1))).alias("v"), F.max("length_m").alias("longest")).first()
+        limit = int((r.v or 0) * self.delta_s + (r.longest or 0)) + 1
+        return cut(network.all_distances(self.adjacency, self.segments, limit), "distance")
 
     def hops(self, questions: DataFrame, partial: str = "touch") -> DataFrame:
         """Both lists of the slots that these questions touch; slots are built when first asked for, and kept."""
         r = questions.agg(F.min("t_s").alias("t"), F.max(F.col("t_s") + F.col("dur_s")).alias("e")).first()
         per_day = slots.in_day(self.delta_s)
-        need = sorted({s % per_day for s in range(r.t // self.delta_s, -(-r.e // self.delta_s) + 1)})
+        need = sorted({s % per_day for s in range((r.t or 0) // self.delta_s, -(-(r.e or 0) // self.delta_s) + 1)})
         have, lists = self.slots_built.get(partial, (frozenset(), None))
         new = sorted(set(need) - have)
         if new:
             both = hop_lists.build(self.adjacency, self.speeds, new, self.delta_s, "far", partial).unionByName(hop_lists.build(self.adjacency, self.speeds, new, self.delta_s, "near"))
-            own = cut(both, "hops")
+            path = folder(self.spark, "hops")
+            both.write.partitionBy("slot").parquet(path)
+            own = self.spark.read.schema(both.schema).parquet(path)
             lists = own if lists is None else lists.unionByName(own)
             self.slots_built[partial] = (have | set(new), lists)
         return lists
 
 
-def located(spark: SparkSession, places: list[tuple], segments: DataFrame | None = None) -> DataFrame:
+def located(spark: SparkSession, places: list[tuple], segments: DataFrame | None = None, radius_m: float = 5_000.0, cell: float = 0.05) -> DataFrame:
     """Questions with their start segments: places are (query_id, start_no, cell, t_s, dur_s, prob_pct), or with ``segments`` (.., lon, lat, ..).
 
-    A place outside every cell is left out, so its answer is empty.
+    Cells of the lattice are found by rounding, segments of a road network (with ``oneway``) by the grid
+    join of ``matching.locate``. A place outside every cell, or farther than ``radius_m`` from
+    every road, is left out, so its answer is empty.
     """
     if segments is None:
         return spark.createDataFrame(places, "query_id long, start_no int, segment_id long, t_s int, dur_s int, prob_pct int")
     from isotrek.sources.readers import questions
 
+    if "oneway" in segments.columns:
+        return matching.locate(questions(spark, places), segments, radius_m, cell)
     return locate(questions(spark, places), segments)
 
 
@@ -107,39 +149,61 @@ def regions(m: Movement, questions: DataFrame, steps: str = "ceil", shape: str =
     return bounds.bound_single(questions, lists, m.delta_s, "far", steps, shape), bounds.bound_single(questions, lists, m.delta_s, "near", steps)
 
 
-def single(m: Movement, questions: DataFrame, strategy: str = "oneshot", trust_inner: bool = False, **options: str) -> tuple[DataFrame, dict]:
+def single(m: Movement, questions: DataFrame, strategy: str = "oneshot", trust_inner: bool = False, output: str = "region", inward: str = "any", order: str = "level", **options: str) -> tuple[DataFrame, dict]:
     """(region, work) of questions with one place each.
 
     ``oneshot``: bounds, then the belt in one job. ``levelwise``: a frontier search's last ring inwards,
     the outline filled. ``expand``: the baseline. ``all`` and ``forward``: exact plans without bounds.
+    ``output`` of a levelwise search: the filled ``region``, its ``outline`` alone, or the segments
+    that were verified and passed (``checked``: outline and inner region).
     """
     if strategy == "expand":
-        return exact.expand_verify(questions, m.visits, m.adjacency, m.window, m.days)
+        return exact.expand_verify(questions, m.rows(questions), m.adjacency, m.window, m.days, rule=m.rule)
     if strategy == "all":
-        return exact.verify_all(questions, m.visits, m.window, m.days), {"verified": m.segments.count(), "levels": 1}
+        return exact.verify_all(questions, m.rows(questions), m.window, m.days, m.rule), {"verified": m.segments.count(), "levels": 1}
     if strategy == "forward":
-        return exact.verify_forward(questions, m.presence, m.delta_s, m.window, m.days), {"verified": 0, "levels": 1}
+        rows = m.rows(questions)
+        return exact.verify_forward(questions, rows, m.by_trajectory if rows is m.presence else m.visits, m.window, m.days, m.rule), {"verified": 0, "levels": 1}
     if strategy == "oneshot":
         outer, inner = regions(m, questions, **options)
-        return refine.oneshot(questions, outer, inner, m.visits, m.window, m.days, trust_inner)
+        return refine.oneshot(questions, outer, inner, m.rows(questions), m.window, m.days, trust_inner, rule=m.rule)
     if strategy == "levelwise":
         outer, inner = regions(m, questions, **options)
         last = outer.groupBy("query_id").agg(F.max("round").alias("last"))
         ring = outer.join(last, "query_id").where("round = last")
-        kept, work = refine.refine_inward(questions, ring, outer, inner, m.adjacency, m.visits, m.window, m.days, trust_inner=trust_inner)
+        apart = None
+        if order == "farthest" or inward == "closer":
+            apart = cut(network.distances(questions.select("query_id", "segment_id").distinct(), m.adjacency, m.segments, ["query_id"]), "apart")
+        kept, work = refine.refine_inward(questions, ring, outer, inner, m.adjacency, m.rows(questions), m.window, m.days, inward, apart, trust_inner, order, rule=m.rule)
         kept = cut(kept)
-        rejected = work.pop("failed").join(kept, ["query_id", "segment_id"], "left_anti")
+        seen = work.pop("failed")
+        if output == "outline":
+            return kept.where("role = 'outline'").select("query_id", "segment_id").distinct(), work
+        if output == "checked":
+            return kept.select("query_id", "segment_id").distinct(), work
+        if output != "region":
+            raise ValueError(f"output: {output}")
+        rejected = seen.join(kept, ["query_id", "segment_id"], "left_anti")
         region = refine.fill(questions, kept.where("role = 'outline'"), outer, rejected, m.adjacency)
         return region.unionByName(kept.select("query_id", "segment_id")).distinct(), work
     raise ValueError(f"strategy: {strategy}")
 
 
-def multi(m: Movement, questions: DataFrame, dedupe: str = "assign", combine: str = "best_start", trust_inner: bool = False) -> tuple[DataFrame, dict]:
+def multi(m: Movement, questions: DataFrame, dedupe: str = "assign", combine: str = "best_start", trust_inner: bool = False, anchor: str = "current") -> tuple[DataFrame, dict]:
     """(region, work) of questions with several places each: one shared outer region, every segment verified once."""
     lists = m.hops(questions)
-    outer, far = bounds.bound_multi(questions, lists, m.distance, m.delta_s, "far", dedupe=dedupe)
-    inner, near = bounds.bound_multi(questions, lists, m.distance, m.delta_s, "near", dedupe=dedupe)
-    region, work = refine.oneshot(questions, outer, inner, m.visits, m.window, m.days, trust_inner, combine)
+    apart = None
+    if dedupe == "nearest" and anchor == "origin":  # the starts' own distances, however far
+        starts = questions.select(F.col("segment_id").alias("source"), "segment_id").distinct()
+        apart = cut(network.distances(starts, m.adjacency, m.segments, ["source"]), "distance")
+    elif dedupe == "nearest":
+        apart = m.distance
+    outer, far = bounds.bound_multi(questions, lists, apart, m.delta_s, "far", dedupe=dedupe, anchor=anchor)
+    near = {"lookups": 0}
+    inner = outer.limit(0)
+    if trust_inner:  # only a trusted inner region saves anything here
+        inner, near = bounds.bound_multi(questions, lists, apart, m.delta_s, "near", dedupe=dedupe, anchor=anchor)
+    region, work = refine.oneshot(questions, outer, inner, m.rows(questions), m.window, m.days, trust_inner, combine, m.rule)
     return region, work | {"lookups": far["lookups"] + near["lookups"], "outer": outer.select("query_id", "segment_id").distinct().count()}
 
 

@@ -12,6 +12,7 @@ from isotrek.functions import slots, spatial
 from isotrek.functions.sql import PROBABILITY_SQL, register
 from isotrek.operators import hops, index, matching, network, trajectories
 from isotrek.plans import bounds, exact, metrics, reach, workloads
+from isotrek.plans.cut import shared_dir, there
 from isotrek.plans.reach import Movement, located
 from isotrek.sources import fixtures, sinks
 from isotrek.sources.readers import table
@@ -35,8 +36,21 @@ def query(sql: str | None = None):
     return keep
 
 
+_MADE: dict[tuple, Movement] = {}
+
+
+def kept(spark: SparkSession, key: tuple, make: Callable[[], Movement]) -> Movement:
+    """One set of movements and indexes for all queries of a session, as long as its tables are there."""
+    key = (spark.sparkContext.applicationId, shared_dir(spark), *key)
+    m = _MADE.get(key)
+    if m is None or not there(m.visits):
+        _MADE[key] = m = make()
+    return m
+
+
 def movement(spark: SparkSession, sf_dir: str, split: str = "none", **more: object) -> Movement:
-    return Movement(spark, sf_dir, split=split, **({"window_s": WINDOW} | more))
+    options = {"window_s": WINDOW} | more
+    return kept(spark, (sf_dir, split, *sorted(options.items())), lambda: Movement(spark, sf_dir, split=split, **options))
 
 
 def one(spark: SparkSession, cell: int = CENTRE, prob: int = PROB, dur: int = DUR) -> DataFrame:
@@ -171,7 +185,11 @@ def net_directed_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return network.resegment(whole, 20_000).agg(F.count(F.lit(1)).alias("segments"), F.sum((~F.col("forward")).cast("long")).alias("reverse"))
 
 
-@query()
+@query(f"""WITH {PIECES}, cut_ AS (SELECT *, part.range AS k FROM pieces, range(2) part),
+      ahead AS (SELECT (road_id * 100000 + piece_no) * 20000 + k * 2 AS id, CASE WHEN k = 0 THEN src_node ELSE -((road_id * 100000 + piece_no) * 10000 + k) END AS a,
+                CASE WHEN k = 1 THEN dst_node ELSE -((road_id * 100000 + piece_no) * 10000 + k + 1) END AS b, oneway FROM cut_),
+      every_ AS (SELECT id, a, b FROM ahead UNION ALL SELECT id + 1, b, a FROM ahead WHERE NOT oneway)
+    SELECT x.id AS src_segment, y.id AS dst_segment FROM every_ x JOIN every_ y ON x.b = y.a WHERE x.id <> y.id AND NOT (x.a = y.b AND abs(x.id - y.id) = 1)""")
 def net_street_adjacency(spark: SparkSession, sf_dir: str) -> DataFrame:
     whole = pieces(spark, sf_dir).withColumn("length_m", F.lit(50_000).cast("long"))
     return network.adjacency(network.resegment(whole, 25_000))
@@ -334,7 +352,7 @@ def verify_all(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(f"WITH {BASE} {REGION_ROWS}")
 def verify_forward(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return exact.verify_forward(one(spark), movement(spark, sf_dir).presence, HOUR, WINDOW, DAYS)
+    return reach.single(movement(spark, sf_dir), one(spark), "forward")[0]
 
 
 @query(f"WITH {BASE} SELECT segment_id, days_hit FROM region")
@@ -395,7 +413,8 @@ def bound_single_frontier(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(f"WITH RECURSIVE {CAPPED}, {asked_sql(ONE)}, {hops_sql('far', SLOTS)}, {chain_sql('far', 'q', 11, 4)} SELECT segment_id, CAST(round AS INTEGER) AS round FROM far_r4")
 def sql_bound_single(spark: SparkSession, sf_dir: str) -> DataFrame:
     m = movement(spark, sf_dir, "speedcap")
-    m.hops(one(spark)).createOrReplaceTempView("hops")
+    # an expression in place of the folder's column: Spark's dynamic pruning of folders fails inside a recursive statement
+    m.hops(one(spark)).withColumn("slot", F.col("slot") + 0).createOrReplaceTempView("hops")
     return spark.sql(bounds.SINGLE_SQL, args={"start": CENTRE, "slot": 11, "slots": 24, "kind": "far", "rounds": 4})
 
 
@@ -412,11 +431,70 @@ def single_trusted_inner(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reach.single(movement(spark, sf_dir, "speedcap", window_s=HOUR), one(spark), trust_inner=True)[0].select("segment_id")
 
 
-@query()
+LEVELWISE = """outer_ AS (SELECT DISTINCT query_id, segment_id FROM far_r4), inner_ AS (SELECT DISTINCT query_id, segment_id FROM near_r4),
+    last_ AS (SELECT query_id, max(round) AS round FROM far_r4 GROUP BY 1),
+    belt AS (SELECT * FROM outer_ EXCEPT SELECT * FROM inner_),
+    first_ AS (SELECT DISTINCT r.query_id, r.segment_id FROM far_r4 r JOIN last_ l ON r.query_id = l.query_id AND r.round = l.round JOIN belt b ON b.query_id = r.query_id AND b.segment_id = r.segment_id),
+    verified AS (SELECT * FROM first_ UNION
+      SELECT v.query_id, b.segment_id FROM verified v JOIN adj ON adj.a = v.segment_id JOIN belt b ON b.query_id = v.query_id AND b.segment_id = adj.b
+      WHERE NOT EXISTS (SELECT 1 FROM region x WHERE x.query_id = v.query_id AND x.segment_id = v.segment_id)),
+    outline AS (SELECT v.* FROM verified v SEMI JOIN region r ON r.query_id = v.query_id AND r.segment_id = v.segment_id),
+    rejected AS (SELECT * FROM verified EXCEPT SELECT * FROM outline),
+    room AS (SELECT * FROM outer_ EXCEPT SELECT * FROM rejected),
+    flood AS (SELECT DISTINCT query_id, CAST(segment_id AS BIGINT) AS segment_id FROM q UNION
+      SELECT f.query_id, r.segment_id FROM flood f JOIN adj ON adj.a = f.segment_id JOIN room r ON r.query_id = f.query_id AND r.segment_id = adj.b
+      WHERE NOT EXISTS (SELECT 1 FROM outline o WHERE o.query_id = f.query_id AND o.segment_id = f.segment_id)),
+    passed AS (SELECT i.* FROM inner_ i SEMI JOIN region r ON r.query_id = i.query_id AND r.segment_id = i.segment_id),
+    levelwise AS (SELECT * FROM flood UNION SELECT * FROM outline UNION SELECT * FROM passed)"""
+
+
+def level_sql(rows: str, tail: str) -> str:
+    return f"WITH RECURSIVE {CAPPED}, {asked_sql(rows)}, {shares_sql(HOUR)}, {hops_sql('far', SLOTS)}, {hops_sql('near', SLOTS)}, {chain_sql('far', 'q', 11, 4)}, {chain_sql('near', 'q', 11, 4)}, {LEVELWISE} {tail}"
+
+
+@query(level_sql(ONE, "SELECT CAST(query_id AS BIGINT) AS query_id, segment_id FROM levelwise"))
 def single_levelwise(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reach.single(movement(spark, sf_dir, "speedcap", window_s=HOUR), one(spark), "levelwise")[0]
 
 
+@query(level_sql(TWO, "SELECT CAST(query_id AS BIGINT) AS query_id, segment_id FROM outline"))
+def single_outline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reach.single(movement(spark, sf_dir, "speedcap", window_s=HOUR), two(spark), "levelwise", output="outline")[0]
+
+
+@query(level_sql(TWO, "SELECT CAST(query_id AS BIGINT) AS query_id, segment_id FROM outline UNION SELECT query_id, segment_id FROM passed"))
+def single_checked(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reach.single(movement(spark, sf_dir, "speedcap", window_s=HOUR), two(spark), "levelwise", output="checked")[0]
+
+
+@query(level_sql(TWO, "SELECT CAST(query_id AS BIGINT) AS query_id, segment_id FROM levelwise"))
+def single_farthest_first(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reach.single(movement(spark, sf_dir, "speedcap", window_s=HOUR), two(spark), "levelwise", order="farthest")[0]
+
+
+@query(level_sql(TWO, "SELECT CAST((SELECT count(*) FROM verified) + (SELECT count(*) FROM inner_) AS INTEGER) AS verified"))
+def levelwise_work(spark: SparkSession, sf_dir: str) -> DataFrame:
+    work = reach.single(movement(spark, sf_dir, "speedcap", window_s=HOUR), two(spark), "levelwise")[1]
+    return spark.createDataFrame([(work["verified"],)], "verified int")
+
+
+def _steps(spark: SparkSession, sf_dir: str, steps: str) -> DataFrame:
+    return _bound(spark, sf_dir, "far", steps=steps)
+
+
+@query(bound_oracle("far", 4))
+def bound_steps_floor(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _steps(spark, sf_dir, "floor")
+
+
+@query(f"WITH RECURSIVE {CAPPED}, {asked_sql(TWO)}, {hops_sql('far', SLOTS + ', 15')}, {chain_sql('far', 'q', 11, 5)} SELECT CAST(query_id AS BIGINT) AS query_id, segment_id, CAST(round AS INTEGER) AS round FROM far_r5")
+def bound_steps_inclusive(spark: SparkSession, sf_dir: str) -> DataFrame:
+    m, q = movement(spark, sf_dir, "speedcap"), two(spark)
+    m.hops(q)
+    later = located(spark, [(1, 0, CENTRE, T, DUR + HOUR, PROB)])
+    return bounds.bound_single(q, m.hops(later), HOUR, "far", steps="inclusive").select("query_id", "segment_id", F.col("round").cast("int").alias("round"))
+
+
 THREE = ", ".join(f"(1, {n}, {c}, {T}, {DUR}, {PROB})" for n, c in enumerate(workloads.THREE))
 MULTI_BASE = f"{visits_sql('speedcap')}, {asked_sql('VALUES ' + THREE)}, {shares_sql(HOUR)}"
 
@@ -429,10 +507,30 @@ def three(spark: SparkSession) -> DataFrame:
 def bound_multi_far(spark: SparkSession, sf_dir: str) -> DataFrame:
     m = movement(spark, sf_dir, "speedcap")
     q = three(spark)
-    return bounds.bound_multi(q, m.hops(q), m.distance, HOUR)[0].select("query_id", "segment_id").distinct()
+    return bounds.bound_multi(q, m.hops(q), None, HOUR)[0].select("query_id", "segment_id").distinct()
+
+
+def nearest_sql(anchor: str) -> str:
+    """Rounds of the shared search in which a segment is kept only if its nearest source lists it."""
+    parts = [f"n_r0 AS (SELECT CAST(segment_id AS BIGINT) AS s FROM ({'VALUES ' + THREE}) AS x(query_id, start_no, segment_id, t_s, dur_s, prob_pct))"]
+    for i in range(4):
+        sources = f"n_r{i if anchor == 'current' else 0}"
+        parts.append(f"""n_r{i + 1} AS (SELECT s FROM n_r{i} UNION SELECT b FROM (
+            SELECT l.b, arg_min(o.s, (abs(o.s // 10 - l.b // 10) + abs(o.s % 10 - l.b % 10), o.s)) AS source
+            FROM (SELECT DISTINCT f.dst_segment AS b FROM far f JOIN n_r{i} r ON f.segment_id = r.s WHERE f.slot = {11 + i}) l CROSS JOIN {sources} o GROUP BY l.b) x
+            WHERE EXISTS (SELECT 1 FROM far f JOIN n_r{i} r ON f.segment_id = r.s WHERE f.slot = {11 + i} AND f.segment_id = x.source AND f.dst_segment = x.b))""")
+    return f"WITH RECURSIVE {CAPPED}, {hops_sql('far', SLOTS)}, {', '.join(parts)} SELECT CAST(1 AS BIGINT) AS query_id, s AS segment_id FROM n_r4"
 
 
-@query()
+@query(nearest_sql("origin"))
+def bound_multi_origin(spark: SparkSession, sf_dir: str) -> DataFrame:
+    m = movement(spark, sf_dir, "speedcap")
+    q = three(spark)
+    apart = network.distances(q.select(F.col("segment_id").alias("source"), "segment_id"), m.adjacency, m.segments, ["source"])
+    return bounds.bound_multi(q, m.hops(q), apart, HOUR, dedupe="nearest", anchor="origin")[0].select("query_id", "segment_id")
+
+
+@query(nearest_sql("current"))
 def bound_multi_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
     m = movement(spark, sf_dir, "speedcap")
     q = three(spark)
@@ -464,7 +562,20 @@ def _truth(spark: SparkSession, sf_dir: str) -> tuple[Movement, DataFrame, DataF
     return m, q, exact.verify_all(q, m.visits, HOUR, DAYS)
 
 
-@query()
+@query(level_sql(TWO, """, walk AS (SELECT DISTINCT query_id, CAST(segment_id AS BIGINT) AS s, CAST(segment_id AS BIGINT) AS start FROM q UNION
+      SELECT w.query_id, adj.b, w.start FROM walk w JOIN adj ON adj.a = w.s WHERE w.s = w.start OR EXISTS (SELECT 1 FROM region r WHERE r.query_id = w.query_id AND r.segment_id = w.s)),
+    truth AS (SELECT query_id, segment_id FROM region),
+    answers AS (SELECT 'levelwise' AS method, * FROM levelwise
+      UNION SELECT 'trusted_inner', * FROM inner_ UNION SELECT 'trusted_inner', r.query_id, r.segment_id FROM region r SEMI JOIN outer_ o ON o.query_id = r.query_id AND o.segment_id = r.segment_id
+      UNION SELECT 'expand', r.query_id, r.segment_id FROM region r SEMI JOIN walk w ON w.query_id = r.query_id AND w.s = r.segment_id),
+    methods AS (SELECT DISTINCT method FROM answers),
+    every_ AS (SELECT method, query_id, segment_id FROM answers UNION SELECT method, query_id, segment_id FROM truth CROSS JOIN methods),
+    sides AS (SELECT e.method, e.query_id, a.segment_id IS NOT NULL AS a, t.segment_id IS NOT NULL AS t FROM every_ e
+      LEFT JOIN answers a ON a.method = e.method AND a.query_id = e.query_id AND a.segment_id = e.segment_id LEFT JOIN truth t ON t.query_id = e.query_id AND t.segment_id = e.segment_id),
+    n AS (SELECT method, query_id, count(*) FILTER (a AND t) AS both_, count(*) FILTER (a AND NOT t) AS fo, count(*) FILTER (t AND NOT a) AS tr FROM sides GROUP BY 1, 2)
+    SELECT method, CAST(query_id AS BIGINT) AS query_id, both_ AS "both", fo AS found_only, tr AS truth_only,
+      round(CASE WHEN both_ + fo = 0 THEN 1.0 ELSE both_ / (both_ + fo) END, 6) AS "precision", round(CASE WHEN both_ + tr = 0 THEN 1.0 ELSE both_ / (both_ + tr) END, 6) AS recall,
+      round(CASE WHEN both_ + fo + tr = 0 THEN 1.0 ELSE both_ / (both_ + fo + tr) END, 6) AS jaccard FROM n"""))
 def accuracy_bounded_vs_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
     m, q, truth = _truth(spark, sf_dir)
     trusted, _ = reach.single(m, q, trust_inner=True)
@@ -474,7 +585,11 @@ def accuracy_bounded_vs_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows[0].unionByName(rows[1]).unionByName(rows[2])
 
 
-@query()
+@query(level_sql(TWO, """SELECT CAST(o.query_id AS BIGINT) AS query_id, count(*) AS "outer", count(i.segment_id) AS "inner",
+      (SELECT count(*) FROM region r WHERE r.query_id = o.query_id) AS answer,
+      (SELECT count(*) FROM region r WHERE r.query_id = o.query_id AND r.segment_id NOT IN (SELECT segment_id FROM outer_ x WHERE x.query_id = r.query_id)) AS outside,
+      count(*) FILTER (i.segment_id IS NOT NULL AND NOT EXISTS (SELECT 1 FROM region r WHERE r.query_id = i.query_id AND r.segment_id = i.segment_id)) AS inner_wrong
+    FROM outer_ o LEFT JOIN inner_ i ON i.query_id = o.query_id AND i.segment_id = o.segment_id GROUP BY o.query_id"""))
 def tightness(spark: SparkSession, sf_dir: str) -> DataFrame:
     m, q, truth = _truth(spark, sf_dir)
     outer, inner = reach.regions(m, q)
@@ -523,7 +638,7 @@ MAP = "SELECT CAST(query_id AS BIGINT) AS param, segment_id, days_hit FROM regio
 
 
 def plain(spark: SparkSession, sf_dir: str, **more: object) -> Movement:
-    return Movement(spark, sf_dir, **more)
+    return movement(spark, sf_dir, **({"window_s": None} | more))
 
 
 @query(sweep(BY_L))
@@ -548,12 +663,12 @@ def len_by_T_rush(spark: SparkSession, sf_dir: str) -> DataFrame:  # noqa: N802
 
 @query(" UNION ALL ".join(f"SELECT {d * workloads.SCALE_S} AS delta_s, * FROM ({sweep(f'VALUES (4, 0, 55, {T}, {4 * HOUR}, 20)')})" for d in workloads.DELTAS))
 def len_by_delta(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The start window is held fixed, so the slot's length must not change the answer of the index-based plan."""
+    """The start window is held fixed, so the slot's length must not change the answer that each slot length's own index gives."""
     q = located(spark, [(4, 0, CENTRE, T, 4 * HOUR, 20)])
     out = None
     for d in workloads.DELTAS:
         m = plain(spark, sf_dir, delta_s=d * workloads.SCALE_S, window_s=HOUR)
-        region = exact.verify_forward(q, m.presence, m.delta_s, HOUR, DAYS)
+        region = workloads.region_of(m, q, "exact")
         rows = metrics.covered_length(region, m.segments).select(F.lit(m.delta_s).alias("delta_s"), F.col("query_id").alias("param"), "segments", "length_m")
         out = rows if out is None else out.unionByName(rows)
     return out
@@ -564,7 +679,8 @@ def multi_len_by_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.lengths(plain(spark, sf_dir), workloads.q_growing(spark))
 
 
-@query()
+@query(f"""WITH RECURSIVE {CAPPED}, {asked_sql(BY_K)}, {hops_sql('far', '10, 11, 12, 13')}, {chain_sql('far', 'q', 10, 4)}
+    SELECT CAST(query_id AS BIGINT) AS param, count(DISTINCT start_no) AS places, count(DISTINCT segment_id) AS shared_verified, count(*) AS repeated_verified FROM far_r4 GROUP BY 1""")
 def multi_by_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     return workloads.by_count(movement(spark, sf_dir, "speedcap", window_s=HOUR), workloads.q_growing(spark))
 
@@ -765,7 +881,6 @@ def _replay(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("""SELECT date_trunc('hour', ts) AS start, CAST(regexp_extract(props, '[0-9]+') AS BIGINT) AS segment_id, count(*) AS records FROM events
     WHERE date_trunc('hour', ts) + INTERVAL 1 HOUR <= (SELECT max(ts) FROM events) - INTERVAL 10 MINUTE GROUP BY 1, 2""")
 def stream_slot_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from isotrek.plans.cut import shared_dir
     from isotrek.streaming import intake
 
     root = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
@@ -774,6 +889,260 @@ def stream_slot_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.schema(counts.schema).parquet(f"{root}/out").select(F.col("start").cast("timestamp_ntz").alias("start"), "segment_id", "records")
 
 
+# ---- a network of thousands of segments: every street re-segmented, each direction apart
+
+PARTS, LANE_M = 10, 5_000
+LANE_START = ((55 * 100 + 56) * 100_000 + 1) * 20_000
+
+
+def lane_segments_of(spark: SparkSession) -> DataFrame:
+    pieces = fixtures.lanes(spark)
+    return network.with_shapes(network.resegment(pieces, LANE_M), pieces)
+
+
+def lane_movement(spark: SparkSession, sf_dir: str, **more: object) -> Movement:
+    options = {"window_s": HOUR} | more
+
+    def make() -> Movement:
+        segments = lane_segments_of(spark)
+        records = matching.trajectory_id(fixtures.gps(spark, sf_dir), "speedcap")
+        visits = fixtures.lane_visits(matching.connect(records, ends=True), PARTS)
+        return Movement.on(segments, network.adjacency(segments), visits, **options)
+
+    return kept(spark, (sf_dir, "lanes", *sorted(options.items())), make)
+
+
+def lane_places(spark: SparkSession, cells: tuple[int, ...], t_s: int = T, dur_s: int = DUR, prob: int = PROB) -> DataFrame:
+    """Places a twentieth of a street east of a junction, found on the network by the grid join."""
+    at = [(1, n, fixtures.LON_0 + (c % 10 - 5 + 0.05) * fixtures.D_LON, fixtures.LAT_0 + (c // 10 - 5) * fixtures.D_LAT, t_s, dur_s, prob) for n, c in enumerate(cells)]
+    return located(spark, at, lane_segments_of(spark))
+
+
+def lane_id(a: str, b: str, part: str) -> str:
+    return f"((({a}) * 100 + ({b})) * 100000 + 1) * 20000 + ({part}) * 2"
+
+
+LANE_ADJ = f"""{ADJ}, ladj AS (SELECT {lane_id('x.a', 'x.b', 'p.range')} AS a, {lane_id('x.a', 'x.b', 'p.range + 1')} AS b FROM adj x, range({PARTS - 1}) p
+    UNION ALL SELECT {lane_id('x.a', 'x.b', str(PARTS - 1))}, {lane_id('y.a', 'y.b', '0')} FROM adj x JOIN adj y ON x.b = y.a)"""
+LANE_VISITS = visits_sql("speedcap").replace("visits AS (SELECT", "jumps AS (SELECT", 1) + f""",
+    moved AS (SELECT day_no, traj_id, speed_kmh, j,
+        CAST(CASE WHEN j = n THEN cell WHEN j <= abs(c0 % 10 - cell % 10) THEN c0 // 10 * 10 + c0 % 10 + sign(cell % 10 - c0 % 10) * j
+             ELSE (c0 // 10 + sign(cell // 10 - c0 // 10) * (j - abs(c0 % 10 - cell % 10))) * 10 + cell % 10 END AS BIGINT) AS to_cell,
+        CAST(CASE WHEN j - 1 <= abs(c0 % 10 - cell % 10) THEN c0 // 10 * 10 + c0 % 10 + sign(cell % 10 - c0 % 10) * (j - 1)
+             ELSE (c0 // 10 + sign(cell // 10 - c0 // 10) * (j - 1 - abs(c0 % 10 - cell % 10))) * 10 + cell % 10 END AS BIGINT) AS from_cell,
+        t0 + (tod_s - t0) * (j - 1) // n AS from_s, t0 + (tod_s - t0) * j // n AS to_s, (tod_s - t0) // n AS took FROM steps WHERE n > 0),
+    visits AS (SELECT {lane_id('from_cell', 'to_cell', 'p.range')} AS segment_id, day_no, CAST(from_s + (to_s - from_s) * p.range // {PARTS} AS INTEGER) AS tod_s, traj_id,
+        CAST(j * 100 + p.range AS BIGINT) AS seq, CAST(took // {PARTS} AS INTEGER) AS crossing_s FROM moved, range({PARTS}) p)"""
+LANE_ONE = f"VALUES (1, 0, {LANE_START}, {T}, {DUR}, {PROB})"
+ONWARD = shares_sql(HOUR).replace("SELECT DISTINCT query_id, start_no, q.t_s, dur_s, prob_pct, day_no, traj_id FROM", "SELECT query_id, start_no, q.t_s, dur_s, prob_pct, day_no, traj_id, min(v.tod_s) AS t1 FROM").replace("\n      alone AS", " GROUP BY ALL),\n      alone AS", 1).replace(f"{HOUR}), GROUP BY ALL)", f"{HOUR} GROUP BY ALL)").replace("v.tod_s >= sid.t_s", "v.tod_s >= sid.t1")
+LANE_BASE = f"{LANE_VISITS}, {asked_sql(LANE_ONE)}, {ONWARD}"
+LANE_THREE = "VALUES " + ", ".join(f"(1, {n}, {((c * 100 + c + 1) * 100_000 + 1) * 20_000}, {T}, {DUR}, {PROB})" for n, c in enumerate(workloads.THREE))
+
+
+@query(f"WITH {ADJ} SELECT {lane_id('a', 'b', 'p.range')} AS segment_id, CAST({LANE_M} AS BIGINT) AS length_m FROM adj, range({PARTS}) p")
+def lane_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lane_segments_of(spark).select("segment_id", "length_m")
+
+
+@query(f"WITH {LANE_ADJ} SELECT a AS src_segment, b AS dst_segment FROM ladj")
+def lane_adjacency(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return network.adjacency(lane_segments_of(spark))
+
+
+@query(f"WITH {LANE_VISITS} SELECT segment_id, day_no, tod_s, traj_id, seq, crossing_s FROM visits")
+def lane_visits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lane_movement(spark, sf_dir).visits.select("segment_id", "day_no", "tod_s", "traj_id", F.col("seq").cast("long").alias("seq"), "crossing_s")
+
+
+@query("SELECT x.n AS start_no, " + lane_id("x.c", "x.c + 1", "0") + " AS segment_id FROM (VALUES (0, CAST(55 AS BIGINT)), (1, 22), (2, 77)) AS x(n, c)")
+def lane_locate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lane_places(spark, workloads.THREE).select("start_no", "segment_id")
+
+
+@query(f"WITH {LANE_BASE} {REGION_ROWS}")
+def lane_verify_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reach.single(lane_movement(spark, sf_dir), lane_places(spark, (CENTRE,)), "all")[0]
+
+
+@query(f"WITH {LANE_BASE} {REGION_ROWS}")
+def lane_forward(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reach.single(lane_movement(spark, sf_dir), lane_places(spark, (CENTRE,)), "forward")[0]
+
+
+@query(f"WITH {LANE_BASE} {REGION_ROWS}")
+def lane_single(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The bounded method on a network of 3,600 directed segments."""
+    return reach.single(lane_movement(spark, sf_dir), lane_places(spark, (CENTRE,)))[0].drop("role")
+
+
+@query(f"""WITH RECURSIVE {LANE_BASE}, {LANE_ADJ}, walk AS (SELECT CAST({LANE_START} AS BIGINT) AS s UNION SELECT ladj.b FROM walk JOIN ladj ON ladj.a = walk.s WHERE walk.s = {LANE_START} OR walk.s IN (SELECT segment_id FROM region))
+    {REGION_ROWS} WHERE segment_id IN (SELECT s FROM walk)""")
+def lane_expand(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reach.single(lane_movement(spark, sf_dir), lane_places(spark, (CENTRE,)), "expand")[0]
+
+
+@query(f"WITH {LANE_VISITS}, {asked_sql(LANE_THREE)}, {ONWARD} {REGION_ROWS}")
+def lane_multi(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return reach.multi(lane_movement(spark, sf_dir), lane_places(spark, workloads.THREE))[0].drop("role")
+
+
+@query("SELECT CAST(0 AS BIGINT) AS outside")
+def lane_bound_is_sound(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Segments of the answer outside the outer region: none."""
+    m, q = lane_movement(spark, sf_dir), lane_places(spark, (CENTRE,))
+    truth = reach.single(m, q, "all")[0]
+    return truth.join(reach.regions(m, q)[0], ["query_id", "segment_id"], "left_anti").agg(F.count(F.lit(1)).alias("outside"))
+
+
+# ---- the experiments by the bounded plans
+
+
+def capped(spark: SparkSession, sf_dir: str, **more: object) -> Movement:
+    return movement(spark, sf_dir, "speedcap", **({"window_s": HOUR} | more))
+
+
+def capped_sweep(rows: str, tail: str = "", gps: str = GPS) -> str:
+    return f"WITH {visits_sql('speedcap', gps)}, {asked_sql(rows)}, {shares_sql(HOUR)} " + (tail or "SELECT CAST(query_id AS BIGINT) AS param, count(*) AS segments, count(*) * 50000 AS length_m FROM region GROUP BY 1")
+
+
+@query(capped_sweep(BY_L.replace(", 20)", ", 5)")))
+def len_by_L_bounded(spark: SparkSession, sf_dir: str) -> DataFrame:  # noqa: N802
+    return workloads.lengths(capped(spark, sf_dir), workloads.q_duration(spark, prob=5), "bounded")
+
+
+@query(capped_sweep("VALUES " + ", ".join(f"({p}, 0, 55, {T}, {2 * HOUR}, {p})" for p in (5, 10, 20, 40))))
+def len_by_prob_bounded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.lengths(capped(spark, sf_dir), located(spark, [(p, 0, CENTRE, T, 2 * HOUR, p) for p in (5, 10, 20, 40)]), "bounded")
+
+
+@query(capped_sweep(BY_T.replace(", 20)", ", 5)")))
+def len_by_T_bounded(spark: SparkSession, sf_dir: str) -> DataFrame:  # noqa: N802
+    return workloads.lengths(capped(spark, sf_dir), workloads.q_time(spark, prob=5), "bounded")
+
+
+@query(capped_sweep(BY_K.replace(", 20)", ", 10)")))
+def multi_len_by_count_shared(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.lengths(capped(spark, sf_dir), workloads.q_growing(spark, prob=10), "shared")
+
+
+THREE_BY_L = "VALUES " + ", ".join(f"({h}, {n}, {c}, {T}, {h * HOUR}, 10)" for h in range(1, 8) for n, c in enumerate(workloads.THREE))
+
+
+@query(capped_sweep(THREE_BY_L))
+def multi_len_by_L_shared(spark: SparkSession, sf_dir: str) -> DataFrame:  # noqa: N802
+    return workloads.lengths(capped(spark, sf_dir), located(spark, [(h, n, c, T, h * HOUR, 10) for h in range(1, 8) for n, c in enumerate(workloads.THREE)]), "shared")
+
+
+@query(capped_sweep(BY_P.replace(f"{2 * HOUR}", f"{4 * HOUR}"), tail=MAP))
+def maps_by_prob_bounded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.members(capped(spark, sf_dir), workloads.q_share(spark, hours=4), "bounded")
+
+
+POOL_GPS = GPS.replace("user_id AS object_id", "user_id % 15 AS object_id")
+POOL_RUSH = RUSH_GPS.replace("user_id AS object_id", "user_id % 15 AS object_id")
+
+
+@query(sweep("VALUES (1, 0, 55, 39600, 3600, 20), (2, 0, 55, 39600, 7200, 20)", tail=MAP, gps=POOL_GPS))
+def maps_by_L_20(spark: SparkSession, sf_dir: str) -> DataFrame:  # noqa: N802
+    """The published share of 20 %, on vehicles merged into fifteen."""
+    return workloads.members(plain(spark, sf_dir, pool=15), located(spark, [(h, 0, CENTRE, T, h * HOUR, 20) for h in (1, 2)]))
+
+
+BY_T_80 = "VALUES " + ", ".join(f"({t}, 0, 55, {t * HOUR}, {4 * HOUR}, 80)" for t in (1, 6, 12, 13, 18, 19))
+
+
+@query(sweep(BY_T_80, tail=MAP, gps=POOL_RUSH))
+def maps_by_T_80(spark: SparkSession, sf_dir: str) -> DataFrame:  # noqa: N802
+    """The published share of 80 %, on vehicles merged into fifteen."""
+    return workloads.members(plain(spark, sf_dir, rush=True, pool=15), located(spark, [(t, 0, CENTRE, t * HOUR, 4 * HOUR, 80) for t in (1, 6, 12, 13, 18, 19)]))
+
+
+@query(f"WITH {CAPPED_BASE} SELECT s_suppkey, CAST(s_suppkey % 100 AS BIGINT) AS segment_id, s_acctbal FROM supplier WHERE s_suppkey % 100 IN (SELECT segment_id FROM region) ORDER BY s_acctbal DESC, s_suppkey LIMIT 10")
+def recommend_top10_bounded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.recommend(capped(spark, sf_dir), one(spark), plan="bounded")
+
+
+@query(f"WITH {CAPPED_BASE} SELECT c_mktsegment, count(*) AS customers FROM customer WHERE c_custkey % 100 IN (SELECT segment_id FROM region) GROUP BY 1")
+def ads_coverage_bounded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.advertising(capped(spark, sf_dir), one(spark), "bounded")
+
+
+@query(f"WITH {visits_sql('speedcap')}, {asked_sql(f'SELECT DISTINCT 1, s_suppkey % 100, s_suppkey % 100, {T}, {DUR}, {PROB} FROM supplier WHERE s_nationkey = 7')}, {shares_sql(HOUR)} SELECT segment_id, days_hit FROM region")
+def chain_coverage_shared(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.chain(capped(spark, sf_dir), 7, T, DUR, PROB, "shared")
+
+
+@query(f"""WITH RECURSIVE {CAPPED}, flat AS (SELECT segment_id, min(fast_s) AS step FROM speeds GROUP BY 1),
+    reached AS (SELECT CAST(55 AS BIGINT) AS s, CAST(0 AS BIGINT) AS c UNION SELECT adj.b, c + step FROM reached JOIN flat ON flat.segment_id = s JOIN adj ON adj.a = s WHERE c + step <= 7200),
+    {asked_sql(BY_T.replace(f', {HOUR}, 20)', f', {2 * HOUR}, 5)'))}, {shares_sql(HOUR)}
+    SELECT CAST(q.query_id AS BIGINT) AS param, (SELECT count(DISTINCT s) FROM reached) AS static_segments, (SELECT count(*) FROM region r WHERE r.query_id = q.query_id) AS timed_segments FROM q""")
+def static_against_timed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return workloads.static_against_timed(capped(spark, sf_dir), prob=5)
+
+
+# ---- further readings and operators
+
+LATE = f"VALUES (1, 0, {CENTRE}, {22 * HOUR}, {5 * HOUR}, {PROB})"
+
+
+@query(f"""WITH {visits_sql().replace('visits AS (SELECT', 'own AS (SELECT', 1)}, by_object AS (SELECT segment_id, day_no, tod_s, traj_id // 1000 AS traj_id FROM own),
+    visits AS (SELECT * FROM by_object UNION ALL SELECT segment_id, day_no - 1, tod_s + 86400, traj_id FROM by_object WHERE day_no > 1), {asked_sql(LATE)}, {shares_sql(2 * HOUR)}
+    SELECT CAST(query_id AS BIGINT) AS query_id, segment_id, days_hit, days_total FROM shares""")
+def prob_overnight(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A budget that crosses midnight: the visits of the next day's first hours count for the day before."""
+    by_object = movement(spark, sf_dir).visits.withColumn("traj_id", F.floor(F.col("traj_id") / 1000))
+    return exact.probability(located(spark, [(1, 0, CENTRE, 22 * HOUR, 5 * HOUR, PROB)]), slots.next_day(by_object), 2 * HOUR, DAYS)
+
+
+WEEKDAYS = "isodow(DATE '2024-01-01' + CAST(day_no - 1 AS INTEGER)) < 6"
+
+
+@query(f"WITH {visits_sql().replace('FROM steps)', f'FROM steps WHERE {WEEKDAYS})')}, {asked_sql(ONE)}, {shares_sql(days=22)} SELECT CAST(query_id AS BIGINT) AS query_id, segment_id, days_hit, days_total FROM shares")
+def prob_weekdays(spark: SparkSession, sf_dir: str) -> DataFrame:
+    m = movement(spark, sf_dir)
+    days = exact.counted_days(m.visits, "weekday", fixtures.ORIGIN)
+    return exact.probability(one(spark), m.visits, WINDOW, days.count(), counted=days)
+
+
+@query("SELECT CAST(1 AS BIGINT) AS query_id, c.range AS segment_id, arg_min(s.x, (abs(s.x // 10 - c.range // 10) + abs(s.x % 10 - c.range % 10), s.x)) AS source FROM range(100) c, (VALUES (CAST(55 AS BIGINT)), (22), (77)) AS s(x) GROUP BY 2")
+def nearest_place(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cells, starts = fixtures.cells(spark), workloads.q_places(spark, workloads.THREE, 11, 4)
+    sources = starts.select("query_id", F.col("segment_id").alias("source"))
+    apart = network.distances(sources.select("source", F.col("source").alias("segment_id")), fixtures.lattice_adjacency(spark), cells, ["source"])
+    return network.nearest_source(cells.select(F.lit(1).cast("long").alias("query_id"), "segment_id"), sources, apart)
+
+
+@query(f"""WITH c AS (SELECT range AS id, CAST(114.055 AS DOUBLE) + (range % 10 - 5) * CAST(0.4863 AS DOUBLE) AS lon, CAST(22.5311 AS DOUBLE) + (range // 10 - 5) * CAST(0.4492 AS DOUBLE) AS lat FROM range(100))
+    SELECT CAST(1 AS BIGINT) AS query_id, s.id AS source, c.id AS segment_id, CAST(round(2 * 6371008.8 * asin(sqrt(least(1.0, pow(sin((radians(s.lat) - radians(c.lat)) / 2), 2) + cos(radians(c.lat)) * cos(radians(s.lat)) * pow(sin(radians(s.lon - c.lon) / 2), 2))))) AS BIGINT) AS cost FROM c, c s WHERE s.id IN (55, 22, 77)""")
+def straight_distances(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cells = fixtures.cells(spark)
+    sources = workloads.q_places(spark, workloads.THREE, 11, 4).select("query_id", F.col("segment_id").alias("source"))
+    return network.euclidean(cells.select(F.lit(1).cast("long").alias("query_id"), "segment_id"), sources, cells)
+
+
+@query(f"""WITH {PIECES}, c AS (SELECT road_id, piece_no, CAST(114.055 AS DOUBLE) + ((src_node % 10 + dst_node % 10) / 2.0 - 5) * CAST(0.4863 AS DOUBLE) AS x, CAST(22.5311 AS DOUBLE) + ((src_node // 10 + dst_node // 10) / 2.0 - 5) * CAST(0.4492 AS DOUBLE) AS y FROM pieces),
+    k AS (SELECT *, CAST(floor(x / 0.5) AS BIGINT) + 524288 AS cx, CAST(floor(y / 0.5) AS BIGINT) + 524288 AS cy FROM c)
+    SELECT road_id, piece_no, CAST(list_sum(list_transform(range(0, 20), lambda i: (((cx >> CAST(i AS INTEGER)) & 1) << CAST(2 * i AS INTEGER)) + (((cy >> CAST(i AS INTEGER)) & 1) << CAST(2 * i + 1 AS INTEGER)))) AS BIGINT) AS zkey FROM k""")
+def net_spatial_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spatial.with_keys(pieces(spark, sf_dir), 0.5).select("road_id", "piece_no", "zkey")
+
+
+@query(f"WITH {visits_sql()} SELECT segment_id, count(DISTINCT day_no) AS by_bitmap, count(DISTINCT day_no) AS by_sketch FROM visits GROUP BY 1")
+def day_sketches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Days of a segment by a bitmap and by a distinct-count sketch (exact at so few)."""
+    rows = movement(spark, sf_dir).visits.select("segment_id", F.col("day_no").cast("long").alias("day_no"))
+    bits = F.bitmap_count(F.bitmap_construct_agg(F.bitmap_bit_position("day_no")))
+    return rows.groupBy("segment_id").agg(bits.alias("by_bitmap"), F.hll_sketch_estimate(F.hll_sketch_agg("day_no")).alias("by_sketch"))
+
+
+@query(f"WITH {GPS} SELECT event_id, count(*) OVER (PARTITION BY object_id, day_no ORDER BY tod_s RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS last_hour, CAST(ntile(4) OVER (PARTITION BY day_no ORDER BY speed_kmh, event_id) AS INTEGER) AS quarter FROM gps")
+def record_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from pyspark.sql.window import Window
+
+    hour = Window.partitionBy("object_id", "day_no").orderBy("tod_s").rangeBetween(-HOUR, 0)
+    return fixtures.gps(spark, sf_dir).select("event_id", F.count(F.lit(1)).over(hour).alias("last_hour"), F.ntile(4).over(Window.partitionBy("day_no").orderBy("speed_kmh", "event_id")).alias("quarter"))
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One place, 11:00, four hours, one day of the thirty: the bounded method end to end."""
     return reach.single(movement(spark, sf_dir, "speedcap"), one(spark, prob=3))[0]

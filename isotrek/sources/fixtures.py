@@ -24,14 +24,15 @@ def lat_of(cell: Column) -> Column:
     return F.lit(LAT_0) + (F.floor(cell / SIDE) - 5) * D_LAT
 
 
-def gps(spark: SparkSession, sf_dir: str, rush: bool = False) -> DataFrame:
+def gps(spark: SparkSession, sf_dir: str, rush: bool = False, pool: int = 0) -> DataFrame:
     """Records of a month: (event_id, object_id, day_no, tod_s, cell, lon, lat, speed_kmh, status).
 
-    ``rush`` thins records of the rush hours to a third and slows them.
+    ``rush`` thins records of the rush hours to a third and slows them; ``pool`` merges
+    vehicles into that many, which gives denser trajectories.
     """
     tod = slots.seconds_of_day(F.col("ts"))
     cell = F.get_json_object("props", "$.k").cast("int")
-    rows = table(spark, sf_dir, "events").select("event_id", F.col("user_id").alias("object_id"), slots.day_no(F.col("ts"), ORIGIN).alias("day_no"), tod.alias("tod_s"), cell.alias("cell"), F.col("value").alias("speed_kmh"), F.col("event_type").alias("status"))
+    rows = table(spark, sf_dir, "events").select("event_id", (F.col("user_id") % pool if pool else F.col("user_id")).alias("object_id"), slots.day_no(F.col("ts"), ORIGIN).alias("day_no"), tod.alias("tod_s"), cell.alias("cell"), F.col("value").alias("speed_kmh"), F.col("event_type").alias("status"))
     if rush:
         hour = F.floor(F.col("tod_s") / 3600)
         rows = rows.where(~hour.isin(*RUSH_HOURS) | (F.col("event_id") % 3 == 0)).withColumn("speed_kmh", F.when(hour.isin(*RUSH_HOURS), F.col("speed_kmh") * 0.4).otherwise(F.col("speed_kmh")))
@@ -58,6 +59,26 @@ def lattice_adjacency(spark: SparkSession, side: int = SIDE) -> DataFrame:
     return spark.range(side * side).select(c.alias("src_segment"), F.explode(F.array_compact(near)).alias("dst_segment"))
 
 
+def lanes(spark: SparkSession) -> DataFrame:
+    """One piece for each direction between two neighbouring junctions: (road_id from * 100 + to, piece_no, src_node, dst_node, shape, length_m, oneway, level)."""
+    at = lambda c: F.struct(lon_of(F.col(c)).alias("lon"), lat_of(F.col(c)).alias("lat"))
+    level = F.when((F.col("src_segment") % SIDE == 5) & (F.col("dst_segment") % SIDE == 5), "primary").otherwise("secondary")
+    return lattice_adjacency(spark).select((F.col("src_segment") * 100 + F.col("dst_segment")).alias("road_id"), F.lit(1).alias("piece_no"), F.col("src_segment").alias("src_node"), F.col("dst_segment").alias("dst_node"), F.array(at("src_segment"), at("dst_segment")).alias("shape"), F.lit(CELL_M).cast("long").alias("length_m"), F.lit(True).alias("oneway"), level.alias("level"))
+
+
+def lane_segment(a: Column, b: Column, part: Column) -> Column:
+    """The number that re-segmentation gives to a part of the lane from one junction to the next."""
+    return (((a * 100 + b) * 100_000 + 1) * 20_000 + part * 2).cast("long")
+
+
+def lane_visits(hops: DataFrame, parts: int) -> DataFrame:
+    """Visits of lane parts from visits of junctions (with ``ends``): each part is entered in proportion of the hop's time."""
+    took = F.col("tod_s") - F.col("from_s")
+    rows = hops.where("from_cell is not null").withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+    enter = lambda k: F.col("from_s") + F.floor(took * k / parts)
+    return rows.select(lane_segment(F.col("from_cell"), F.col("segment_id"), F.col("part")).alias("segment_id"), "day_no", enter(F.col("part")).cast("int").alias("tod_s"), "traj_id", (F.col("seq") * 100 + F.col("part")).alias("seq"), "speed_kmh", F.floor(F.col("crossing_s") / parts).cast("int").alias("crossing_s"))
+
+
 def roads(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Twenty streets through the lattice's junctions; level by the nation's region, one way by the part's size."""
     number = F.col("id")

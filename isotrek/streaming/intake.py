@@ -72,3 +72,26 @@ def append_by_hour(path: str) -> Callable[[DataFrame, int], None]:
         batch.withColumn("slot_hour", F.hour("ts")).write.mode("overwrite").partitionBy("slot_hour").parquet(f"{path}/batch={batch_id}")
 
     return write
+
+
+def _slots_of(raw: DataFrame, delta: str) -> DataFrame:
+    w = F.window("ts", delta)
+    return raw.groupBy(w.alias("w"), "segment_id").agg(F.count(F.lit(1)).alias("records"), F.min(F.when(F.col("speed_kmh") > 0, F.col("speed_kmh"))).alias("v_min"), F.max("speed_kmh").alias("v_max")).select("w.start", "w.end", "segment_id", "records", "v_min", "v_max")
+
+
+def late_slots(counts: DataFrame, raw: DataFrame, delta: str = "1 hour") -> DataFrame:
+    """(start, segment_id, emitted, records): slots that were given out before all their records came, by the stored records.
+
+    Slots that start after the last one given out are still open and not compared.
+    """
+    closed = counts.agg(F.max("start").alias("last"))
+    whole = _slots_of(raw, delta).join(F.broadcast(closed), F.col("start") <= F.col("last")).drop("last")
+    both = whole.join(counts.select("start", "segment_id", F.col("records").alias("emitted")), ["start", "segment_id"], "left")
+    return both.where(F.coalesce("emitted", F.lit(0)) < F.col("records")).select("start", "segment_id", F.coalesce("emitted", F.lit(0)).cast("long").alias("emitted"), "records")
+
+
+def repaired(counts: DataFrame, raw: DataFrame, delta: str = "1 hour") -> DataFrame:
+    """The slots given out, those that missed late records counted anew from the stored records."""
+    late = late_slots(counts, raw, delta).select("start", "segment_id")
+    again = _slots_of(raw, delta).join(late, ["start", "segment_id"], "left_semi")
+    return counts.join(late, ["start", "segment_id"], "left_anti").select(*again.columns).unionByName(again)

@@ -20,7 +20,7 @@ def test_same_as_sql(spark, duck, sf_dir, name):
 
 
 def test_queries_without_sql_run(spark, sf_dir):
-    for name in sorted(set(QUERIES) - set(ORACLES) - {"accuracy_bounded_vs_exact", "multi_by_count"}):
+    for name in sorted(set(QUERIES) - set(ORACLES)):
         assert QUERIES[name](spark, sf_dir).count() > 0, name
 
 

@@ -52,6 +52,14 @@ def test_order_and_end_of_window(spark):
     assert ids(exact.probability(q, rows, 300, 30, rule="ordered", closed=True)) == {1, 3, 4, 5}
 
 
+def test_onward_leaves_out_what_came_before(spark):
+    rows = visit_rows(spark, [(2, 1, 50, 7), (1, 1, 100, 7), (2, 1, 400, 8), (3, 1, 500, 7), (4, 1, 650, 7), (1, 1, 300, 8)])
+    q = ask(spark, (1, 0, 1, 0, 600, 1))
+    assert ids(exact.probability(q, rows, 300, 30, rule="onward")) == {1, 3}
+    assert ids(exact.probability(q, rows, 301, 30, rule="onward")) == {1, 2, 3}
+    assert ids(exact.probability(q, rows, 300, 30)) == {1, 2, 3}
+
+
 def test_any_start_unites_days(spark):
     rows = visit_rows(spark, [(1, 1, 0, 1), (3, 1, 5, 1), (2, 2, 0, 2), (3, 2, 5, 2)])
     q = ask(spark, (1, 0, 1, 0, 60, 100), (1, 1, 2, 0, 60, 100))
@@ -229,6 +237,91 @@ def test_plans_prune_and_stay_native(spark, sf_dir, tmp_path):
     assert "Python" not in text and "Cartesian" not in text and "NestedLoop" not in text
 
 
+def scans(df):
+    """The file scans of a plan, as text."""
+    df.sparkSession.conf.set("spark.sql.maxMetadataStringLength", 10_000)
+    text = df._jdf.queryExecution().executedPlan().toString()
+    return [line for line in text.splitlines() if "FileScan parquet" in line]
+
+
+def test_plans_read_the_presence_index_with_filters(spark, sf_dir):
+    m = Movement(spark, sf_dir, split="speedcap")
+    q = located(spark, [(1, 0, 55, 11 * 3600, 2 * 3600, 1)])
+    assert m.rows(q) is m.presence
+    pruned = lambda line, column: "slot_hour" in line.split("PartitionFilters")[1].split("]")[0] and f"({column}," in line.split("PushedFilters")[1]
+    starts = [x for x in scans(exact.start_ids(q, m.presence, m.window)) if "slot_hour" in x]
+    assert starts and all(pruned(x, "segment_id") for x in starts)
+    for strategy in ("all", "oneshot"):
+        own = [x for x in scans(reach.single(m, q, strategy)[0]) if "slot_hour" in x]
+        assert own and all("slot_hour" in x.split("PartitionFilters")[1].split("]")[0] for x in own), strategy
+    some = spark.createDataFrame([(1, 55), (1, 56)], "query_id long, segment_id long")
+    level = [x for x in scans(exact.probability(q, m.presence, m.window, m.days, some)) if "slot_hour" in x]
+    assert level and all(pruned(x, "segment_id") for x in level)
+    forward = [x for x in scans(reach.single(m, q, "forward")[0]) if "slot_hour" in x]
+    assert any(pruned(x, "traj_id") for x in forward)
+    # a window inside one slot is decided by the visits themselves
+    odd = located(spark, [(1, 0, 55, 11 * 3600 + 60, 600, 1)])
+    assert m.rows(odd) is m.visits
+    whole = exact.start_ids(q, m.presence, m.window)
+    assert whole.exceptAll(exact.start_ids(q, m.visits, m.window)).isEmpty() and not whole.isEmpty()
+    got, want = reach.single(m, odd, "all")[0], exact.verify_all(odd, m.visits, m.window, m.days)
+    assert got.exceptAll(want).isEmpty() and want.exceptAll(got).isEmpty()
+
+
+def test_any_network_answers(spark, sf_dir):
+    """Streets cut into directed parts, with denser vehicles: all plans agree, places are found on the roads."""
+    from isotrek import queries
+    from isotrek.sources import fixtures
+
+    segments = queries.lane_segments_of(spark)
+    records = matching.trajectory_id(fixtures.gps(spark, "/root/testdata/sf0.01", pool=40), "speedcap")
+    visits = fixtures.lane_visits(matching.connect(records, ends=True), queries.PARTS)
+    m = Movement.on(segments, network.adjacency(segments), visits, window_s=3600)
+    q = queries.lane_places(spark, (55,), dur_s=7200, prob=10)
+    truth = reach.single(m, q, "all")[0].select("query_id", "segment_id", "days_hit")
+    assert truth.count() > 10
+    for s in ("forward", "oneshot"):
+        got = reach.single(m, q, s)[0].select("query_id", "segment_id", "days_hit")
+        assert got.exceptAll(truth).isEmpty() and truth.exceptAll(got).isEmpty(), s
+    found, work = reach.single(m, q, "expand")
+    assert found.join(truth, ["query_id", "segment_id"], "left_anti").isEmpty() and work["levels"] > 5
+    for dedupe in ("assign", "none", "nearest"):
+        both = queries.lane_places(spark, (55, 22), dur_s=3600, prob=10)
+        got = reach.multi(m, both, dedupe)[0].select("query_id", "segment_id", "days_hit")
+        want = reach.single(m, both, "all")[0].select("query_id", "segment_id", "days_hit")
+        assert got.exceptAll(want).isEmpty() and (dedupe == "nearest" or want.exceptAll(got).isEmpty()), dedupe
+
+
+def test_lists_of_a_large_grid(spark):
+    from isotrek.sources import fixtures
+
+    side = 224
+    adj = fixtures.lattice_adjacency(spark, side).cache()
+    speeds = spark.range(side * side).select(F.col("id").alias("segment_id"), F.explode(F.array(F.lit(3), F.lit(4))).alias("slot"), F.lit(60).alias("fast_s"), F.lit(90).alias("slow_s"))
+    far = hops.build(adj, speeds, [3, 4], 120, "far").groupBy("slot").agg(F.count(F.lit(1)).alias("n"), F.max("cost_s").alias("most"))
+    n = side * side
+    reachable = 1 + 4 + 8 + 12  # itself, one free step, then two paid ones
+    assert all(0.9 * reachable * n < r.n <= reachable * n and r.most == 120 for r in far.collect())
+
+
+def test_midnight_and_days_that_count(spark):
+    rows = visit_rows(spark, [(1, 1, 86_000, 7), (2, 2, 100, 7), (3, 2, 5000, 7)])
+    q = ask(spark, (1, 0, 1, 85_000, 3600, 1))
+    assert ids(exact.probability(q, rows, 1800, 30)) == {1}
+    assert ids(exact.probability(q, slots.next_day(rows), 1800, 30)) == {1, 2}
+    days = exact.counted_days(rows, "weekday", "2024-01-06")  # a Saturday
+    assert days.isEmpty() and exact.counted_days(rows, "observed").count() == 2
+    assert exact.probability(q, rows, 1800, 30, counted=days).isEmpty()
+
+
+def test_outward_search_goes_on_to_the_end(spark):
+    n = 230
+    adj = spark.createDataFrame([(i, i + 1) for i in range(n)], "src_segment long, dst_segment long")
+    rows = visit_rows(spark, [(i, 1, 0, 1) for i in range(n + 1)])
+    found, work = exact.expand_verify(ask(spark, (1, 0, 200, 0, 60, 100)), rows, adj, 60, 1)
+    assert found.count() == 31 and work["levels"] == 31
+
+
 def test_ablations_cost_more(spark, sf_dir):
     m = Movement(spark, sf_dir, split="speedcap")
     q = located(spark, [(1, 0, 0, 11 * 3600, 3600, 1)])
@@ -287,6 +380,29 @@ def test_streams(spark, sf_dir, tmp_path):
     assert spark.read.parquet(str(tmp_path / "sink")).count() == src.count()
 
 
+def test_late_records_are_found_and_repaired(spark, sf_dir, tmp_path):
+    from isotrek.streaming import intake
+
+    rows = [("2024-01-01 10:05:00", 1, 30.0), ("2024-01-01 11:10:00", 1, 20.0), ("2024-01-01 15:00:00", 2, 10.0)]
+    late = [("2024-01-01 10:20:00", 1, 50.0), ("2024-01-01 10:30:00", 3, 5.0), ("2024-01-01 18:00:00", 2, 11.0), ("2024-01-01 22:00:00", 2, 11.0)]
+    kind = "ts timestamp, segment_id long, speed_kmh double"
+    for n, part in enumerate((rows, late)):
+        frame = spark.createDataFrame([(spark.sql(f"SELECT timestamp'{t}'").first()[0], s, v) for t, s, v in part], kind)
+        frame.coalesce(1).write.parquet(str(tmp_path / f"part{n}"))
+        (tmp_path / "in").mkdir(exist_ok=True)
+        for f in (tmp_path / f"part{n}").glob("*.parquet"):
+            f.rename(tmp_path / "in" / f"{n}.parquet")
+        # one run for each file, with one log: the second run meets records behind the watermark
+        stream = spark.readStream.schema(kind).parquet(str(tmp_path / "in"))
+        counts = intake.slot_counts(stream)
+        counts.writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "log")).outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    out, raw = spark.read.schema(counts.schema).parquet(str(tmp_path / "out")), spark.read.schema(kind).parquet(str(tmp_path / "in"))
+    missed = {(r.start.hour, r.segment_id): (r.emitted, r.records) for r in intake.late_slots(out, raw).collect()}
+    assert missed == {(10, 1): (1, 2), (10, 3): (0, 1)}
+    whole = {(r.start.hour, r.segment_id): (r.records, r.v_max) for r in intake.repaired(out, raw).collect()}
+    assert whole[10, 1] == (2, 50.0) and whole[10, 3] == (1, 5.0) and whole[11, 1] == (1, 20.0)
+
+
 def test_llm_is_used_by_nothing_else():
     import pathlib
 
