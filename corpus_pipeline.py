@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from isotrek.llm import decontaminate, packing, quality, simhash, substrings
-from isotrek.llm.tables import written
+from isotrek.llm.tables import scratch, written
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -27,7 +27,8 @@ def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     that one of them stays only where the group has no id. An id that repeats with unlike texts
     keeps each that is first in its group; a null text is as an empty one.
     """
-    rows = written(simhash.similar_rows(docs, width=5, similarity=0.8), "rows")
+    with scratch():
+        rows = written(simhash.similar_rows(docs, width=5, similarity=0.8), "rows", keep=True)
     first = F.col("id").eqNullSafe(F.col("first_id")) & (F.col("digest") == F.col("first_digest"))
     gone = rows.where(~first).select("id", "digest").distinct()
     again = written(rows.where(first).groupBy("id", "digest").count().where("count > 1").select("id", "digest"), "again")
@@ -48,8 +49,9 @@ def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
     Texts without such a passage stay as they are; of others the kept words are joined by single spaces.
     """
-    found = substrings.repeated_passages(docs, with_text=True).where("n_removed > 0").select("doc_id", "words_sha256", "kept_text")
-    cut = written(found.dropDuplicates(["doc_id", "words_sha256"]), "cut")
+    with scratch():
+        found = substrings.repeated_passages(docs, with_text=True).where("n_removed > 0").select("doc_id", "words_sha256", "kept_text")
+        cut = written(found.dropDuplicates(["doc_id", "words_sha256"]), "cut", keep=True)
     joined = F.trim(F.regexp_replace(F.coalesce("text", F.lit("")), r"[\x20\x09-\x0D]+", " "))
     out = docs.select(COLUMNS).withColumn("words_sha256", F.sha2(F.encode(joined, "UTF-8"), 256)).join(cut, ["doc_id", "words_sha256"], "left")
     out = out.where(F.coalesce(F.col("kept_text") != "", F.lit(True)))
@@ -85,5 +87,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over ``documents``, each written and read again."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES:
-        docs = written(stage(spark, docs, sf_dir), name)
+        with scratch():
+            docs = written(stage(spark, docs, sf_dir), name, keep=True)
     return docs

@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from isotrek.llm.components import stars
-from isotrek.llm.tables import written
+from isotrek.llm.tables import scratch, written
 
 SEED = 42
 #: (lowest bit, bits) of each block.
@@ -290,11 +290,12 @@ def near_duplicates(docs: DataFrame, width: int = 3, radius: int = 3, id_col: st
     """
     if not 0 <= radius <= len(BLOCKS) - AGREE:
         raise ValueError("radius must be 0 to 3")
-    prints = written(per_text(docs, lambda text: (fingerprint(text, width),), ["fp"], id_col, text_col).select("id", F.lower(F.hex("fp")).alias("fingerprint"), as_long(F.col("fp")).alias("fp")), "prints")
-    nodes = written(prints.groupBy("fp").agg(F.min("id").alias("id")).where("id is not null"), "nodes")
-    keyed = cooled(keyed_by_blocks(nodes), finer_blocks, SPLITS)
-    roots = stars(linked_in_keys(keyed, radius))
-    labels = written(nodes.join(roots, "id", "left").select("fp", F.coalesce("root", "id").alias("component_id")), "labels")
+    with scratch():
+        prints = written(per_text(docs, lambda text: (fingerprint(text, width),), ["fp"], id_col, text_col).select("id", F.lower(F.hex("fp")).alias("fingerprint"), as_long(F.col("fp")).alias("fp")), "prints", keep=True)
+        nodes = written(prints.groupBy("fp").agg(F.min("id").alias("id")).where("id is not null"), "nodes")
+        keyed = cooled(keyed_by_blocks(nodes), finer_blocks, SPLITS)
+        roots = stars(linked_in_keys(keyed, radius))
+        labels = written(nodes.join(roots, "id", "left").select("fp", F.coalesce("root", "id").alias("component_id")), "labels", keep=True)
     return prints.join(labels, "fp", "left").select(F.col("id").alias(id_col), "fingerprint", "component_id")
 
 
@@ -353,38 +354,39 @@ def similar_rows(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_co
     def make(text: str | None) -> tuple[bytes, ...]:
         return *sketch(shingle_set(text, width)), hashlib.sha256((text or "").encode("utf-8", "surrogatepass")).digest()
 
-    prints = written(per_text(docs, make, ["bands", "verify", "content", "digest"], id_col, text_col), "prints")
-    order = F.struct(F.col("id").isNull().alias("none"), "id", "digest")
-    # ids may repeat with different texts, so nodes have numbers of their own, fixed by being written
-    nodes = prints.groupBy("content").agg(F.min(order).alias("first"), F.min("bands").alias("bands"), F.min("verify").alias("verify"))
-    nodes = written(nodes.withColumn("node", F.monotonically_increasing_id()), "nodes")
-    keyed = written(nodes.where(F.col("content") != F.lit(bytes(16))).select(F.explode(F.array(*(as_long(F.col("bands"), k) for k in range(BANDS)))).alias("band"), F.col("node").alias("id")), "bands")
-    shared = keyed.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("id")).alias("x"), F.bit_xor(F.xxhash64("id", F.lit(1))).alias("y")).where("n > 1").select("band", F.xxhash64("n", "x", "y").alias("key"))
-    members = written(keyed.join(written(shared, "shared"), "band").select("key", "id").distinct(), "members")
-    # the texts of nodes with company, once each
-    wanted = members.select("id").distinct().join(nodes.select(F.col("node").alias("id"), "verify", "first"), "id")
-    wanted = wanted.select("id", "verify", F.col("first.id").alias("doc"), F.col("first.digest").alias("digest"))
-    texts = docs.select(F.col(id_col).alias("doc_"), F.col(text_col).alias("text"), text_digest(F.col(text_col)).alias("digest_"))
-    found = texts.join(wanted, F.col("doc_").eqNullSafe(F.col("doc")) & (F.col("digest_") == F.col("digest"))).select("id", "verify", "text")
-
-    def shingled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for at in range(0, batch.num_rows, 1024):
-                part = batch.slice(at, 1024)
-                raw = pa.array([shingle_set(t.as_py(), width).tobytes() for t in part.column(2)], pa.binary())
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), raw], names=["id", "verify", "shingles"])
-
-    sets = written(found.mapInArrow(shingled, "id long, verify binary, shingles binary"), "sets")
-    weight = members.join(sets.select("id", F.octet_length("shingles").alias("bytes")).dropDuplicates(["id"]), "id").groupBy("key").agg(F.greatest(F.count(F.lit(1)), F.ceil(F.sum("bytes") / ROW_BYTES)).alias("n"))
-    weight = written(weight.where(F.col("n") > SPLIT), "hot-keys")
-    links = lambda rows: linked_sets(rows.join(sets, "id"), similarity)
-    edges = links(members.join(weight, "key", "left_anti"))
-    if not weight.isEmpty():
-        edges = edges.unionByName(paired_blocks(written(members.join(weight, "key"), "hot"), links))
-    roots = stars(edges).withColumnRenamed("id", "node")
-    placed = written(nodes.select("node", "content", "first").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "placed")
-    firsts = placed.groupBy("root").agg(F.min("first").alias("first"))
-    labels = written(placed.select("content", "root").join(firsts, "root").select("content", F.col("first.id").alias("first_id"), F.col("first.digest").alias("first_digest")), "labels")
+    with scratch():
+        prints = written(per_text(docs, make, ["bands", "verify", "content", "digest"], id_col, text_col), "prints", keep=True)
+        order = F.struct(F.col("id").isNull().alias("none"), "id", "digest")
+        # ids may repeat with different texts, so nodes have numbers of their own, fixed by being written
+        nodes = prints.groupBy("content").agg(F.min(order).alias("first"), F.min("bands").alias("bands"), F.min("verify").alias("verify"))
+        nodes = written(nodes.withColumn("node", F.monotonically_increasing_id()), "nodes")
+        keyed = written(nodes.where(F.col("content") != F.lit(bytes(16))).select(F.explode(F.array(*(as_long(F.col("bands"), k) for k in range(BANDS)))).alias("band"), F.col("node").alias("id")), "bands")
+        shared = keyed.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.bit_xor(F.xxhash64("id")).alias("x"), F.bit_xor(F.xxhash64("id", F.lit(1))).alias("y")).where("n > 1").select("band", F.xxhash64("n", "x", "y").alias("key"))
+        members = written(keyed.join(written(shared, "shared"), "band").select("key", "id").distinct(), "members")
+        # the texts of nodes with company, once each
+        wanted = members.select("id").distinct().join(nodes.select(F.col("node").alias("id"), "verify", "first"), "id")
+        wanted = wanted.select("id", "verify", F.col("first.id").alias("doc"), F.col("first.digest").alias("digest"))
+        texts = docs.select(F.col(id_col).alias("doc_"), F.col(text_col).alias("text"), text_digest(F.col(text_col)).alias("digest_"))
+        found = texts.join(wanted, F.col("doc_").eqNullSafe(F.col("doc")) & (F.col("digest_") == F.col("digest"))).select("id", "verify", "text")
+
+        def shingled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for at in range(0, batch.num_rows, 1024):
+                    part = batch.slice(at, 1024)
+                    raw = pa.array([shingle_set(t.as_py(), width).tobytes() for t in part.column(2)], pa.binary())
+                    yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), raw], names=["id", "verify", "shingles"])
+
+        sets = written(found.mapInArrow(shingled, "id long, verify binary, shingles binary"), "sets")
+        weight = members.join(sets.select("id", F.octet_length("shingles").alias("bytes")).dropDuplicates(["id"]), "id").groupBy("key").agg(F.greatest(F.count(F.lit(1)), F.ceil(F.sum("bytes") / ROW_BYTES)).alias("n"))
+        weight = written(weight.where(F.col("n") > SPLIT), "hot-keys")
+        links = lambda rows: linked_sets(rows.join(sets, "id"), similarity)
+        edges = links(members.join(weight, "key", "left_anti"))
+        if not weight.isEmpty():
+            edges = edges.unionByName(paired_blocks(written(members.join(weight, "key"), "hot"), links))
+        roots = stars(edges).withColumnRenamed("id", "node")
+        placed = written(nodes.select("node", "content", "first").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "placed")
+        firsts = placed.groupBy("root").agg(F.min("first").alias("first"))
+        labels = written(placed.select("content", "root").join(firsts, "root").select("content", F.col("first.id").alias("first_id"), F.col("first.digest").alias("first_digest")), "labels", keep=True)
     return prints.select("id", "digest", "content").join(labels, "content").select("id", "digest", "first_id", "first_digest")
 
 

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from isotrek.llm.tables import written
+from isotrek.llm.tables import scratch, written
 
 #: Text bytes that a task hashes at a time.
 SLICE = 4 << 20
@@ -330,46 +330,48 @@ def repeated_passages(docs: DataFrame, window: int = 50, id_col: str = "doc_id",
     an id are no smaller than each other.
     """
     block = (window + 1) // 2
-    base = written(word_digests(docs, id_col, text_col), "words")
-    total = base.agg(F.sum("n_words").alias("n")).first().n or 0
-    bits = min(24, max(LEAST_BITS, (total // BUCKET_WORDS).bit_length()))
-    copies = base.where((F.col("n_words") >= window) & F.col("doc_id").isNotNull()).groupBy("sha256").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("other")).where("first <> other").select("sha256", "first")
-    marked = written(base.join(written(copies, "copies"), "sha256", "left").withColumn("copy", F.coalesce(F.col("doc_id") > F.col("first"), F.lit(False))).drop("first"), "marked")
-    source = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).where(F.col("doc_id").isNotNull() & (F.octet_length("text") >= 2 * window - 1))
-
-    def probes(words: np.ndarray, part: pa.RecordBatch, n: int) -> tuple[np.ndarray, np.ndarray]:
-        h = rolling(words, block)
-        return h, np.arange(len(h)) % block == 0
-
-    probed = source.mapInArrow(lambda b: _packed(b, window, probes, bits, np.uint32, False), EXCHANGED)
-    hits = matched(probed, np.uint32, earlier=False).groupBy("doc_id").agg(F.flatten(F.collect_list("hashes")).alias("hits"))
-    only_copies = marked.groupBy("doc_id").agg(F.min("copy").alias("copy")).where("copy")
-    hits = written(hits.join(only_copies, "doc_id", "left_anti"), "hits")
-    work = written(source.join(hits, "doc_id"), "hit-texts")
-
-    def windows(words: np.ndarray, part: pa.RecordBatch, n: int) -> tuple[np.ndarray, np.ndarray]:
-        at = _near_hits(words, part.column(2)[n].as_py(), window, block, bits)
-        h = np.unique(rolling(words, window, WINDOW_SALT)[at])
-        return h, np.ones(len(h), bool)
-
-    around = work.mapInArrow(lambda b: _packed(b, window, windows, bits, np.uint64, True), EXCHANGED)
-    flagged = written(matched(around, np.uint64, earlier=True).groupBy("doc_id").agg(F.flatten(F.collect_list("hashes")).alias("flagged")), "flagged")
-
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in _slices(batches, 1):
-            out: list[tuple] = []
-            for doc, text, hashes in zip(part.column(0).to_pylist(), part.column(1), part.column(2), strict=True):
-                words = _words(text)
-                gone = covered(word_hashes(words), hashes.as_py(), window, WINDOW_SALT)
-                kept = b" ".join([w for w, x in zip(words, gone.tolist(), strict=True) if not x])
-                out.append((doc, hashlib.sha256(b" ".join(words)).hexdigest(), int(gone.sum()), hashlib.sha256(kept).hexdigest(), kept.decode() if with_text else None))
-            columns = list(zip(*out, strict=True))
-            kinds = (pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string())
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["doc_id", "sha256", "gone", "kept", "kept_text"])
-
-    removed = work.select("doc_id", "text").join(flagged, "doc_id").mapInArrow(cut, "doc_id long, sha256 string, gone long, kept string, kept_text string").dropDuplicates(["doc_id", "sha256"])
+    with scratch():
+        base = written(word_digests(docs, id_col, text_col), "words")
+        total = base.agg(F.sum("n_words").alias("n")).first().n or 0
+        bits = min(24, max(LEAST_BITS, (total // BUCKET_WORDS).bit_length()))
+        copies = base.where((F.col("n_words") >= window) & F.col("doc_id").isNotNull()).groupBy("sha256").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("other")).where("first <> other").select("sha256", "first")
+        marked = written(base.join(written(copies, "copies"), "sha256", "left").withColumn("copy", F.coalesce(F.col("doc_id") > F.col("first"), F.lit(False))).drop("first"), "marked", keep=True)
+        source = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).where(F.col("doc_id").isNotNull() & (F.octet_length("text") >= 2 * window - 1))
+
+        def probes(words: np.ndarray, part: pa.RecordBatch, n: int) -> tuple[np.ndarray, np.ndarray]:
+            h = rolling(words, block)
+            return h, np.arange(len(h)) % block == 0
+
+        probed = source.mapInArrow(lambda b: _packed(b, window, probes, bits, np.uint32, False), EXCHANGED)
+        hits = matched(probed, np.uint32, earlier=False).groupBy("doc_id").agg(F.flatten(F.collect_list("hashes")).alias("hits"))
+        only_copies = marked.groupBy("doc_id").agg(F.min("copy").alias("copy")).where("copy")
+        hits = written(hits.join(only_copies, "doc_id", "left_anti"), "hits")
+        work = written(source.join(hits, "doc_id"), "hit-texts")
+
+        def windows(words: np.ndarray, part: pa.RecordBatch, n: int) -> tuple[np.ndarray, np.ndarray]:
+            at = _near_hits(words, part.column(2)[n].as_py(), window, block, bits)
+            h = np.unique(rolling(words, window, WINDOW_SALT)[at])
+            return h, np.ones(len(h), bool)
+
+        around = work.mapInArrow(lambda b: _packed(b, window, windows, bits, np.uint64, True), EXCHANGED)
+        flagged = written(matched(around, np.uint64, earlier=True).groupBy("doc_id").agg(F.flatten(F.collect_list("hashes")).alias("flagged")), "flagged")
+
+        def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for part in _slices(batches, 1):
+                out: list[tuple] = []
+                for doc, text, hashes in zip(part.column(0).to_pylist(), part.column(1), part.column(2), strict=True):
+                    words = _words(text)
+                    gone = covered(word_hashes(words), hashes.as_py(), window, WINDOW_SALT)
+                    kept = b" ".join([w for w, x in zip(words, gone.tolist(), strict=True) if not x])
+                    out.append((doc, hashlib.sha256(b" ".join(words)).hexdigest(), int(gone.sum()), hashlib.sha256(kept).hexdigest(), kept.decode() if with_text else None))
+                columns = list(zip(*out, strict=True))
+                kinds = (pa.int64(), pa.string(), pa.int64(), pa.string(), pa.string())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=["doc_id", "sha256", "gone", "kept", "kept_text"])
+
+        removed = work.select("doc_id", "text").join(flagged, "doc_id").mapInArrow(cut, "doc_id long, sha256 string, gone long, kept string, kept_text string").dropDuplicates(["doc_id", "sha256"])
+        removed = written(removed, "removed", keep=True)
     empty = hashlib.sha256(b"").hexdigest()
-    full = marked.join(written(removed, "removed"), ["doc_id", "sha256"], "left")
+    full = marked.join(removed, ["doc_id", "sha256"], "left")
     out = full.select(
         F.col("doc_id").alias(id_col),
         "n_words",

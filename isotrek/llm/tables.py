@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -26,7 +28,21 @@ def shared_dir(spark: SparkSession) -> str:
     return spark.sparkContext.getCheckpointDir().rstrip("/")
 
 
-def written(df: DataFrame, tag: str) -> DataFrame:
+_SCRATCH: list[list[DataFrame]] = []
+
+
+@contextmanager
+def scratch() -> Iterator[None]:
+    """Tables ``written`` inside, unless kept, are deleted at the end: what still needs them must be written and kept by then."""
+    _SCRATCH.append([])
+    try:
+        yield
+    finally:
+        for df in _SCRATCH.pop():
+            forget(df)
+
+
+def written(df: DataFrame, tag: str, keep: bool = False) -> DataFrame:
     """Write ``df`` into the shared folder and read it again: short lineage, no known partitioning.
 
     Unlike checkpoint(), a reread table forgets its hash partitioning, so that
@@ -37,6 +53,10 @@ def written(df: DataFrame, tag: str) -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(nullable(df.schema)).parquet(path)
     out._isotrek_path = path
+    if _SCRATCH and not keep:
+        _SCRATCH[-1].append(out)
+    elif len(_SCRATCH) > 1:  # kept for what encloses this scratch, which may drop it at its own end
+        _SCRATCH[-2].append(out)
     return out
 
 
