@@ -20,7 +20,7 @@ def main() -> None:
     spark = SparkSession.builder.master(f"local[{CPUS}]").config("spark.sql.shuffle.partitions", CPUS).config("spark.ui.enabled", "false").config("spark.driver.memory", "12g").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     from isotrek import queries
-    from isotrek.plans import reach, workloads
+    from isotrek.plans import exact, metrics, reach, workloads
     from isotrek.plans.metrics import reduction
     from isotrek.plans.reach import Movement
     from isotrek.sources.sinks import noop
@@ -89,6 +89,9 @@ def main() -> None:
     timed("lane_index_build", lambda: (lanes.presence, lanes.speeds, lanes.hops(q)))
     for strategy in ("expand", "oneshot", "all"):
         headline(f"lane_{strategy}_1h", lanes, q, strategy)
+    q = workloads.q_places(spark, centre, 11, 2)
+    read = {"visits": metrics.scanned(exact.verify_all(q, m.visits, m.window, m.days)), "presence": metrics.scanned(exact.verify_all(q, m.presence, m.window, m.days)), "forward": metrics.scanned(reach.single(m, q, "forward")[0])}
+    size = {name: metrics.stored(spark, df._isotrek_path) for name, df in (("presence", m.presence), ("by_trajectory", m.by_trajectory), ("visits", m.visits), ("lane_presence", lanes.presence))}
     saved = lambda own, base: round(reduction(own, base), 3)
     measures = {
         "verified": work,
@@ -99,6 +102,8 @@ def main() -> None:
         "time_saved_multi": {k: saved(spent[f"multi_shared_{k}"], spent[f"multi_repeated_{k}"]) for k in (1, 3, 9)},
         "time_saved_three": {k: saved(v, sweeps["three_repeated"][k]) for k, v in sweeps["three_shared"].items()},
         "verified_saved_multi": {k: saved(work[f"multi_shared_{k}"], work[f"multi_repeated_{k}"]) for k in (1, 3, 9)},
+        "scanned": read,
+        "stored": size,
         "sweeps": sweeps,
     }
     try:

@@ -137,16 +137,30 @@ def sequence(candidates: DataFrame, adjacency: list[tuple[int, int]], far_cost:
 def connect_by_table(matched: DataFrame, paths: DataFrame) -> DataFrame:
     """Visits on a general network: between consecutive segments the stored shortest path, none where it is too long.
 
-    matched: (traj_id, day_no, tod_s, seq, segment_id); paths: (src, dst, hops array of segments
-    after src up to dst). A pair without a path is a gap: only its ends are visits.
+    matched: (traj_id, day_no, tod_s, seq, segment_id[, speed_kmh]); paths: (src, dst, hops array of segments
+    after src up to dst). A pair without a path is a gap: only its ends are visits. (segment_id, day_no, tod_s, traj_id,
+    seq, speed_kmh, crossing_s): whole seconds a segment took on the way that entered it, null where no way did.
     """
+    if "speed_kmh" not in matched.columns:
+        matched = matched.withColumn("speed_kmh", F.lit(None).cast("double"))
     order = Window.partitionBy("traj_id").orderBy("tod_s", "seq")
     rows = matched.withColumns({"src": F.lag("segment_id").over(order), "t0": F.lag("tod_s").over(order)})
-    joined = rows.join(paths.withColumnRenamed("dst", "segment_id"), ["src", "segment_id"], "left")
-    way = F.when(F.col("src") == F.col("segment_id"), F.array()).otherwise(F.coalesce("hops", F.array("segment_id")))
-    steps = joined.select("traj_id", "day_no", "tod_s", "t0", "src", F.posexplode(F.when(F.col("src").isNull(), F.array("segment_id")).otherwise(way)).alias("j", "here"), F.size(way).alias("n"))
-    tod = F.when(F.col("src").isNull(), F.col("tod_s")).otherwise(F.col("t0") + F.floor((F.col("tod_s") - F.col("t0")) * (F.col("j") + 1) / F.col("n")))
-    return steps.select(F.col("here").alias("segment_id"), "day_no", tod.cast("int").alias("tod_s"), "traj_id")
+    joined = rows.join(paths.select("src", F.col("dst").alias("segment_id"), "hops"), ["src", "segment_id"], "left")
+    moved = F.col("src").isNotNull() & (F.col("src") != F.col("segment_id")) & F.col("hops").isNotNull()
+    way = F.when(moved, F.col("hops")).otherwise(F.array("segment_id"))
+    steps = joined.select("traj_id", "day_no", "tod_s", "t0", "seq", "speed_kmh", moved.alias("moved"), F.posexplode(way).alias("j", "here"), F.size(way).alias("n"))
+    took = F.col("tod_s") - F.col("t0")
+    tod = F.when(F.col("moved"), F.col("t0") + F.floor(took * (F.col("j") + 1) / F.col("n"))).otherwise(F.col("tod_s"))
+    return steps.select(F.col("here").alias("segment_id"), "day_no", tod.cast("int").alias("tod_s"), "traj_id", (F.col("seq") * 1000 + F.col("j")).alias("seq"), "speed_kmh", F.when(F.col("moved"), F.floor(took / F.col("n")).cast("int")).alias("crossing_s"))
+
+
+def paths_between(matched: DataFrame, adjacency: DataFrame, segments: DataFrame, longest_m: int) -> DataFrame:
+    """(src, dst, hops): shortest ways of at most ``longest_m`` between segments that follow each other in some trajectory, each pair once."""
+    from isotrek.operators import network
+
+    order = Window.partitionBy("traj_id").orderBy("tod_s", "seq")
+    pairs = matched.select(F.lag("segment_id").over(order).alias("src"), F.col("segment_id").alias("dst")).where("src <> dst").distinct()
+    return network.shortest_path(pairs, adjacency, segments, longest_m).select("src", "dst", "hops")
 
 
 def python_lattice_path(a: int, b: int) -> Iterator[int]:

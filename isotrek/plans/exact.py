@@ -40,57 +40,64 @@ def seen_within(rows: DataFrame, start: Column, end: Column, closed: bool = Fals
     return one("first_s") | one("last_s") | ((F.col("first_s") < start) & (F.col("last_s") >= end))
 
 
-def spans(questions: DataFrame, window_s: int) -> tuple[int, int, int]:
-    """(earliest T, end of the last start window, end of the last budget) of a batch: three numbers for the scan's filters."""
-    r = questions.agg(F.min("t_s").alias("t"), F.max("t_s").alias("w"), F.max(F.col("t_s") + F.col("dur_s")).alias("e")).first()
-    return (r.t or 0, (r.w or 0) + window_s, r.e or 0)
+def spans(questions: DataFrame, window_s: int) -> tuple[int, int, int, tuple]:
+    """(earliest T, end of the last start window, end of the last budget, extent of the starts) of a batch: a few numbers for the scan's filters."""
+    r = questions.agg(F.min("t_s").alias("t"), F.max("t_s").alias("w"), F.max(F.col("t_s") + F.col("dur_s")).alias("e"), F.count(F.lit(1)).alias("n"), F.min("segment_id").alias("a"), F.max("segment_id").alias("b")).first()
+    return (r.t or 0, (r.w or 0) + window_s, r.e or 0, (r.n, r.a, r.b))
 
 
-def pruned(rows: DataFrame, first: int, end: int, segments: DataFrame | None = None) -> DataFrame:
+def extent(segments: DataFrame) -> tuple[int, int | None, int | None]:
+    """(rows, lowest segment, highest segment), in one small job."""
+    r = segments.agg(F.count(F.lit(1)).alias("n"), F.min("segment_id").alias("a"), F.max("segment_id").alias("b")).first()
+    return r.n, r.a, r.b
+
+
+def pruned(rows: DataFrame, first: int, end: int, around: tuple | None = None) -> DataFrame:
     """Rows that [first, end) can need, by literals that reach the scan: hour folders, slots or seconds, and the range of the segments asked for."""
     if "tod_s" in rows.columns:
         rows = rows.where((F.col("tod_s") >= first) & (F.col("tod_s") < end))
     else:
         # a row stands in the hour that its slot starts in; slots last a few hours at most
         rows = rows.where(F.col("slot_hour").between((first - LONGEST_SLOT_S) // 3600, (end - 1) // 3600) & (F.col("last_s") >= first) & (F.col("first_s") < end))
-    if segments is not None:
-        r = segments.agg(F.min("segment_id").alias("a"), F.max("segment_id").alias("b")).first()
-        if r.a is not None:
-            rows = rows.where(F.col("segment_id").between(r.a, r.b))
+    if around is not None and around[1] is not None:
+        rows = rows.where(F.col("segment_id").between(around[1], around[2]))
     return rows
 
 
-def start_ids(questions: DataFrame, visits: DataFrame, window_s: int) -> DataFrame:
+def start_ids(questions: DataFrame, visits: DataFrame, window_s: int, span: tuple | None = None) -> DataFrame:
     """(query_id, start_no, day_no, traj_id, t1): trajectories at a start within [T, T + window), and when first. visits: visits or presence rows."""
     q = questions.select("query_id", "start_no", F.col("segment_id"), "t_s")
-    first, end, _ = spans(questions, window_s)
-    rows = pruned(visits, first, end, q).join(q, "segment_id").where(seen_within(visits, F.col("t_s"), F.col("t_s") + window_s))
+    first, end, _, starts = span or spans(questions, window_s)
+    rows = pruned(visits, first, end, starts).join(q, "segment_id").where(seen_within(visits, F.col("t_s"), F.col("t_s") + window_s))
     seen = F.col("tod_s") if "tod_s" in visits.columns else F.greatest("first_s", "t_s")
     return rows.groupBy("query_id", "start_no", "day_no", "traj_id").agg(F.min(seen).alias("t1"))
 
 
-def probability(questions: DataFrame, visits: DataFrame, window_s: int, days: int, candidates: DataFrame | None = None, rule: str = "overlap", closed: bool = False, combine: str = "best_start", ids: DataFrame | None = None, counted: DataFrame | None = None) -> DataFrame:
+def probability(questions: DataFrame, visits: DataFrame, window_s: int, days: int, candidates: DataFrame | None = None, rule: str = "overlap", closed: bool = False, combine: str = "best_start", ids: DataFrame | None = None, counted: DataFrame | None = None, span: tuple | None = None, around: tuple | None = None) -> DataFrame:
     """(query_id, segment_id, days_hit, days_total) of candidate segments (all, if none are given) with a day at least.
 
     ``overlap``: a trajectory of the start is seen at the segment in [T, T+L). ``onward``: seen there in
     [T, T+L) and no earlier than at the start, which is what a network of one-way streets asks for. ``ordered``: seen there
     no earlier than at the start, and less than L after it. visits: visits, or (not ``ordered``) presence
     rows, which are read once for all questions, with the batch's window and the candidates' range pushed to
-    the scan; ``ids`` are the start trajectories, if they are known. Days collapse to bits before the
+    the scan; ``ids`` are the start trajectories, ``span`` and ``around`` the numbers of ``spans`` and ``extent``, if they are known. Days collapse to bits before the
     shuffle where 63 bits hold them. ``counted``: the days (day_no) that count, all if not given.
     """
     times = questions.select("query_id", "t_s", "dur_s").distinct()
-    first, window_end, end = spans(questions, window_s)
+    span = span or spans(questions, window_s)
+    first, window_end, end, starts_at = span
+    if candidates is not None and around is None:
+        around = extent(candidates)
     if rule in ("overlap", "onward"):
-        ids = start_ids(questions, visits, window_s) if ids is None else ids
-        rows = pruned(visits, first, end + int(closed), candidates)
+        ids = start_ids(questions, visits, window_s, span) if ids is None else ids
+        rows = pruned(visits, first, end + int(closed), around)
         hit = rows.join(ids, ["day_no", "traj_id"]).join(times, "query_id").where(seen_within(visits, F.col("t1") if rule == "onward" else F.col("t_s"), F.col("t_s") + F.col("dur_s"), closed))
     elif rule == "ordered":
         q = questions.select("query_id", "start_no", F.col("segment_id").alias("r0"), F.col("t_s"))
-        near = pruned(visits, first, window_end, q.select(F.col("r0").alias("segment_id")))
+        near = pruned(visits, first, window_end, starts_at)
         seen = near.join(q, F.col("segment_id") == F.col("r0")).where((F.col("tod_s") >= F.col("t_s")) & (F.col("tod_s") < F.col("t_s") + window_s)).select("query_id", "start_no", "day_no", "traj_id", F.col("tod_s").alias("t1")).distinct()
         later = F.col("tod_s") - F.col("t1")
-        rows = pruned(visits, first, end + window_s + int(closed), candidates)
+        rows = pruned(visits, first, end + window_s + int(closed), around)
         hit = rows.join(seen, ["day_no", "traj_id"]).join(times, "query_id").where((later >= 0) & ((later <= F.col("dur_s")) if closed else (later < F.col("dur_s"))))
     else:
         raise ValueError(f"rule: {rule}")
@@ -145,12 +152,13 @@ def verify_forward(questions: DataFrame, by_segment: DataFrame, by_trajectory: D
 
     Rows of other trajectories are skipped by the range of (day, trajectory) that each row group holds.
     """
-    ids = cut(start_ids(questions, by_segment, window_s), "start-ids")
+    span = spans(questions, window_s)
+    ids = cut(start_ids(questions, by_segment, window_s, span), "start-ids")
     r = ids.agg(F.min("day_no").alias("d0"), F.max("day_no").alias("d1"), F.min("traj_id").alias("t0"), F.max("traj_id").alias("t1")).first()
     rows = by_trajectory
     if r.d0 is not None:
         rows = rows.where(F.col("day_no").between(r.d0, r.d1) & F.col("traj_id").between(r.t0, r.t1))
-    return probability(questions, rows, window_s, days, rule=rule, ids=ids).join(asked(questions), "query_id").where(qualifies()).drop("prob_pct")
+    return probability(questions, rows, window_s, days, rule=rule, ids=ids, span=span).join(asked(questions), "query_id").where(qualifies()).drop("prob_pct")
 
 
 #: Levels after which the rows seen so far are written as one table again.
@@ -165,16 +173,17 @@ def expand_verify(questions: DataFrame, visits: DataFrame, adjacency: DataFrame,
     expands whether it qualifies or not; with ``prune`` off so does every segment.
     """
     key = ["query_id", "segment_id"]
-    ids = cut(start_ids(questions, visits, window_s), "start-ids")
+    span = spans(questions, window_s)
+    ids = cut(start_ids(questions, visits, window_s, span), "start-ids")
     front = cut(questions.select(*key).distinct())
     seen, found, verified, level = front, None, 0, 0
     want = asked(questions)
     while max_hops is None or level <= max_hops:
-        n = front.count()
-        if not n:
+        around = extent(front)
+        if not around[0]:
             break
-        verified += n
-        p = probability(questions, visits, window_s, days, front, rule, ids=ids)
+        verified += around[0]
+        p = probability(questions, visits, window_s, days, front, rule, ids=ids, span=span, around=around)
         passed = cut(p.join(want, "query_id").where(qualifies()).drop("prob_pct"))
         found = passed if found is None else found.unionByName(passed)
         out = front if level == 0 or not prune else passed.select(*key)

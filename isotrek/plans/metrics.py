@@ -6,7 +6,7 @@ import time
 from collections.abc import Callable
 from statistics import median
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from isotrek.sources.sinks import noop
@@ -65,6 +65,37 @@ def io(questions: DataFrame, verified: DataFrame, visits: DataFrame) -> DataFram
     return todo.groupBy("query_id").agg(F.count(F.lit(1)).alias("verified_segments")).join(read, "query_id", "left").na.fill(0)
 
 
+def scanned(df: DataFrame) -> dict[str, int]:
+    """What a plan reads, observed while it runs: rows that its file scans gave out, files and bytes that they chose after pruning."""
+    run = df._jdf.queryExecution()
+    run.toRdd().count()
+    out = {"rows": 0, "files": 0, "bytes": 0}
+
+    def visit(node: object) -> None:
+        name = node.getClass().getSimpleName()
+        if name == "AdaptiveSparkPlanExec":
+            return visit(node.executedPlan())
+        if name.endswith("QueryStageExec"):
+            return visit(node.plan())
+        if name == "FileSourceScanExec":
+            own = node.metrics()
+            for key, metric in (("rows", "numOutputRows"), ("files", "numFiles"), ("bytes", "filesSize")):
+                out[key] += own.apply(metric).value()
+        children = node.children()
+        for i in range(children.size()):
+            visit(children.apply(i))
+
+    visit(run.executedPlan())
+    return out
+
+
+def stored(spark: SparkSession, path: str) -> dict[str, int]:
+    """Files and bytes of a written index."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    size = where.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(where)
+    return {"files": size.getFileCount(), "bytes": size.getLength()}
+
+
 def index_size(rows: DataFrame, partition: str) -> DataFrame:
     """(partition value, rows, segments) of an index table."""
     return rows.groupBy(partition).agg(F.count(F.lit(1)).alias("rows"), F.approx_count_distinct("segment_id").alias("segments"))

@@ -47,6 +47,16 @@ class Movement:
         m.__dict__ |= {"segments": cut(segments, "segments"), "adjacency": cut(adjacency, "adjacency"), "visits": cut(visits, "visits")}
         return m
 
+    @classmethod
+    def from_records(cls, segments: DataFrame, adjacency: DataFrame, records: DataFrame, radius_m: float, cell: float, longest_m: int, heading: bool = False, **options: object) -> Movement:
+        """From raw records (event_id, object_id, day_no, tod_s, lon, lat, speed_kmh[, heading]) on given roads: snapped to the nearest segment, connected by shortest ways, one trajectory for each vehicle and day."""
+        points = records.select(F.col("event_id").alias("point_id"), "lon", "lat", *(["heading"] if heading else []))
+        on = matching.nearest(points, segments, radius_m, cell, heading).select(F.col("point_id").alias("event_id"), "segment_id")
+        matched = records.join(on, "event_id").select((F.col("object_id") * 1000 + F.col("day_no")).alias("traj_id"), "day_no", "tod_s", F.col("event_id").alias("seq"), "segment_id", "speed_kmh")
+        matched = cut(matched, "matched")
+        ways = cut(matching.paths_between(matched, adjacency, segments, longest_m), "ways")
+        return cls.on(segments, adjacency, matching.connect_by_table(matched, ways), **options)
+
     @property
     def window(self) -> int:
         """Length of the start window; a slot, unless given."""
@@ -83,7 +93,9 @@ class Movement:
         path = folder(self.spark, f"presence-{order}")
         rows = index.presence(self.visits, self.delta_s)
         index.write_presence(rows, path, order, self.files)
-        return self.spark.read.schema(rows.schema).parquet(path)
+        out = self.spark.read.schema(rows.schema).parquet(path)
+        out._isotrek_path = path
+        return out
 
     def rows(self, questions: DataFrame) -> DataFrame:
         """What the plans read: the presence index, or the visits where a window lies within one slot."""

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from isotrek.plans.cut import cut
-from isotrek.plans.exact import COMPACT, asked, probability, qualifies, start_ids
+from isotrek.plans.exact import COMPACT, asked, extent, probability, qualifies, spans, start_ids
 
 KEY = ["query_id", "segment_id"]
 
@@ -19,12 +19,13 @@ def oneshot(questions: DataFrame, outer: DataFrame, inner: DataFrame, visits: Da
     """The whole belt verified in one job. Unless trusted, the inner region is verified in the same job."""
     todo = belt(outer, inner) if trust_inner else outer.select(*KEY).distinct()
     todo = cut(todo)
-    p = probability(questions, visits, window_s, days, todo, rule, combine=combine)
+    around = extent(todo)
+    p = probability(questions, visits, window_s, days, todo, rule, combine=combine, around=around)
     kept = p.join(asked(questions), "query_id").where(qualifies()).select(*KEY, "days_hit", "days_total").withColumn("role", F.lit("checked"))
     if trust_inner:
         trusted = inner.select(*KEY).distinct().withColumns({"days_hit": F.lit(None).cast("int"), "days_total": F.lit(days), "role": F.lit("inner")})
         kept = kept.unionByName(trusted)
-    return kept, {"verified": todo.count(), "levels": 1}
+    return kept, {"verified": around[0], "levels": 1}
 
 
 def refine_inward(questions: DataFrame, front: DataFrame, outer: DataFrame, inner: DataFrame, adjacency: DataFrame, visits: DataFrame, window_s: int, days: int, inward: str = "any", distance: DataFrame | None = None, trust_inner: bool = False, order: str = "level", revisit: bool = False, rule: str = "overlap") -> tuple[DataFrame, dict]:
@@ -42,7 +43,8 @@ def refine_inward(questions: DataFrame, front: DataFrame, outer: DataFrame, inne
     waiting = cut(front.select(*KEY).distinct().join(ring, KEY, "left_semi"))
     seen, kept, verified, levels = waiting, None, 0, 0
     want = asked(questions)
-    ids = cut(start_ids(questions, visits, window_s), "start-ids")
+    span = spans(questions, window_s)
+    ids = cut(start_ids(questions, visits, window_s, span), "start-ids")
     while True:
         queue = waiting
         if order == "farthest":
@@ -50,11 +52,11 @@ def refine_inward(questions: DataFrame, front: DataFrame, outer: DataFrame, inne
             queue = cut(far.join(far.groupBy("query_id").agg(F.max("cost").alias("cost")), ["query_id", "cost"], "left_semi").select(*KEY))
         elif order != "level":
             raise ValueError(f"order: {order}")
-        n = queue.count()
-        if not n:
+        around = extent(queue)
+        if not around[0]:
             break
-        verified, levels = verified + n, levels + 1
-        p = probability(questions, visits, window_s, days, queue, rule, ids=ids)
+        verified, levels = verified + around[0], levels + 1
+        p = probability(questions, visits, window_s, days, queue, rule, ids=ids, span=span, around=around)
         passed = cut(p.join(want, "query_id").where(qualifies()).select(*KEY, "days_hit", "days_total"))
         kept = passed if kept is None else kept.unionByName(passed)
         failed = queue.join(passed, KEY, "left_anti")
@@ -79,9 +81,10 @@ def refine_inward(questions: DataFrame, front: DataFrame, outer: DataFrame, inne
     if trust_inner or kept is None:
         own = rows.withColumns({"days_hit": F.lit(None).cast("int"), "days_total": F.lit(days)})
     else:
-        verified += rows.count()
         rows = cut(rows)
-        own = probability(questions, visits, window_s, days, rows, rule, ids=ids).join(want, "query_id").where(qualifies()).select(*KEY, "days_hit", "days_total")
+        around = extent(rows)
+        verified += around[0]
+        own = probability(questions, visits, window_s, days, rows, rule, ids=ids, span=span, around=around).join(want, "query_id").where(qualifies()).select(*KEY, "days_hit", "days_total")
     out = own.withColumn("role", F.lit("inner"))
     if kept is not None:
         out = out.unionByName(kept.withColumn("role", F.lit("outline")))

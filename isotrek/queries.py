@@ -12,7 +12,7 @@ from isotrek.functions import slots, spatial
 from isotrek.functions.sql import PROBABILITY_SQL, register
 from isotrek.operators import hops, index, matching, network, trajectories
 from isotrek.plans import bounds, exact, metrics, reach, workloads
-from isotrek.plans.cut import shared_dir, there
+from isotrek.plans.cut import cut, shared_dir, there
 from isotrek.plans.reach import Movement, located
 from isotrek.sources import fixtures, sinks
 from isotrek.sources.readers import table
@@ -413,8 +413,8 @@ def bound_single_frontier(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(f"WITH RECURSIVE {CAPPED}, {asked_sql(ONE)}, {hops_sql('far', SLOTS)}, {chain_sql('far', 'q', 11, 4)} SELECT segment_id, CAST(round AS INTEGER) AS round FROM far_r4")
 def sql_bound_single(spark: SparkSession, sf_dir: str) -> DataFrame:
     m = movement(spark, sf_dir, "speedcap")
-    # an expression in place of the folder's column: Spark's dynamic pruning of folders fails inside a recursive statement
-    m.hops(one(spark)).withColumn("slot", F.col("slot") + 0).createOrReplaceTempView("hops")
+    # without folders: Spark's dynamic pruning of them fails inside a recursive statement
+    cut(m.hops(one(spark)), "hops").createOrReplaceTempView("hops")
     return spark.sql(bounds.SINGLE_SQL, args={"start": CENTRE, "slot": 11, "slots": 24, "kind": "far", "rounds": 4})
 
 

@@ -292,6 +292,60 @@ def test_any_network_answers(spark, sf_dir):
         assert got.exceptAll(want).isEmpty() and (dedupe == "nearest" or want.exceptAll(got).isEmpty()), dedupe
 
 
+def test_records_on_given_roads(spark, sf_dir):
+    """Raw points off their junctions, one-way streets, shortest ways between: every visit follows its neighbour, and a question is answered."""
+    from isotrek import queries
+    from isotrek.sources import fixtures
+
+    whole = queries.pieces(spark, sf_dir).withColumn("length_m", F.lit(50_000).cast("long"))
+    segments = network.with_shapes(network.resegment(whole, 50_000), whole).cache()
+    adjacency = network.adjacency(segments, u_turns=True).cache()
+    records = fixtures.jittered(fixtures.gps(spark, sf_dir, pool=5)).where("tod_s BETWEEN 36000 AND 54000")
+    m = Movement.from_records(segments, adjacency, records, 30_000, 0.5, 400_000, rule="onward", window_s=3600)
+    assert m.visits.count() > records.count()
+    order = "PARTITION BY traj_id ORDER BY tod_s, seq"
+    m.visits.createOrReplaceTempView("road_visits")
+    adjacency.createOrReplaceTempView("road_adjacency")
+    moves = spark.sql(f"SELECT crossing_s, segment_id, lag(segment_id) OVER ({order}) AS before FROM road_visits").where("crossing_s IS NOT NULL AND before <> segment_id")
+    broken = moves.join(adjacency, (F.col("before") == F.col("src_segment")) & (F.col("segment_id") == F.col("dst_segment")), "left_anti")
+    assert moves.count() > 100 and broken.count() < 0.02 * moves.count()  # two records of one second may come in either order
+    busy = m.visits.where("tod_s BETWEEN 39600 AND 43199").groupBy("segment_id").count().orderBy(F.desc("count"), "segment_id").first().segment_id
+    q = ask(spark, (1, 0, busy, 39_600, 7200, 3))
+    truth = reach.single(m, q, "all")[0]
+    assert truth.count() >= 1
+    got = reach.single(m, q)[0]
+    assert got.join(truth, ["query_id", "segment_id"], "left_anti").isEmpty()
+
+
+def test_reading_is_observed(spark, sf_dir):
+    m = Movement(spark, sf_dir, split="speedcap")
+    q = located(spark, [(1, 0, 55, 11 * 3600, 2 * 3600, 1)])
+    whole = metrics.scanned(exact.verify_all(q, m.visits, m.window, m.days))
+    part = metrics.scanned(exact.verify_all(q, m.presence, m.window, m.days))
+    assert 0 < part["rows"] < whole["rows"] and part["files"] > 0 and part["bytes"] > 0
+    assert metrics.stored(spark, m.presence._isotrek_path)["bytes"] > 0
+
+
+def test_tables_of_a_database_and_buckets(spark, tmp_path):
+    from isotrek.sources import readers, sinks
+
+    url = f"jdbc:derby:{tmp_path}/db;create=true"
+    rows = spark.sql("SELECT id AS object_id, timestamp_ntz'2024-01-01 00:00:00' + make_dt_interval(0, CAST(id AS INT)) AS ts, 1.0D AS lon, 2.0D AS lat, 3.0D AS speed_kmh, 4.0D AS heading, true AS occupied FROM range(24)")
+    rows.write.format("jdbc").options(url=url, dbtable="gps").mode("overwrite").save()
+    read = readers.gps_jdbc(spark, url, "gps", "2024-01-01 00:00:00", "2024-01-02 00:00:00", 4)
+    assert read.count() == 24 and read.rdd.getNumPartitions() == 4
+    for name in ("left_b", "right_b"):
+        sinks.bucketed(spark.range(100).withColumnRenamed("id", "segment_id"), name, 4, "segment_id")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        plan = spark.table("left_b").join(spark.table("right_b"), "segment_id")._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert "SortMergeJoin" in plan and "Exchange" not in plan
+    for name in ("left_b", "right_b"):
+        spark.sql(f"DROP TABLE {name}")
+
+
 def test_lists_of_a_large_grid(spark):
     from isotrek.sources import fixtures
 
