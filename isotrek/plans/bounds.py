@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from isotrek.functions import slots
 from isotrek.plans.cut import cut
+from isotrek.plans.exact import batch
 
 
 def rounds_of(questions: DataFrame, delta_s: int, kind: str, steps: str) -> DataFrame:
@@ -17,6 +18,18 @@ def rounds_of(questions: DataFrame, delta_s: int, kind: str, steps: str) -> Data
     return questions.withColumns({"first_slot": F.floor(F.col("t_s") / delta_s).cast("int"), "rounds": slots.touched(F.col("t_s"), F.col("dur_s"), delta_s, steps)})
 
 
+def most_rounds(questions: DataFrame, delta_s: int, kind: str, steps: str) -> int:
+    """The most rounds that a question of the batch has (see ``rounds_of``)."""
+    count = {
+        "ceil": lambda t, d: (t + d - 1) // delta_s - t // delta_s + 1,
+        "floor": lambda t, d: d // delta_s,
+        "inclusive": lambda t, d: d // delta_s + 1,
+    }[steps]
+    if kind == "near":
+        count = lambda t, d: max(0, (t + d) // delta_s + -t // delta_s)
+    return max((count(t, d) for t, d in batch(questions).times), default=0)
+
+
 #: Rounds of a cumulative search that make one job: each uses the state twice, so longer plans double with every round.
 ROUNDS_PER_JOB = 2
 
@@ -30,7 +43,7 @@ def bound_both(questions: DataFrame, hops: DataFrame, delta_s: int, steps: str =
     for kind in ("far", "near"):
         q = rounds_of(questions, delta_s, kind, steps).select(F.lit(kind).alias("kind"), "query_id", "start_no", "segment_id", "first_slot", "rounds", F.lit(0).alias("round"))
         both = q if both is None else both.unionByName(q)
-    most = both.agg(F.max("rounds").alias("n")).first().n or 0
+    most = max(most_rounds(questions, delta_s, kind, steps) for kind in ("far", "near"))
     lists = hops.select("slot", F.col("kind").alias("list_kind"), F.col("segment_id").alias("src"), "dst_segment")
     key = ["kind", "query_id", "start_no", "segment_id", "first_slot", "rounds"]
     seen = both
@@ -56,7 +69,7 @@ def bound_single(questions: DataFrame, hops: DataFrame, delta_s: int, kind: str
     lists = hops.where(F.col("kind") == kind).select("slot", F.col("segment_id").alias("src"), "dst_segment")
     seen = cut(q.select("query_id", "start_no", "segment_id", "first_slot", "rounds", F.lit(0).alias("round")))
     front = seen
-    most = q.agg(F.max("rounds").alias("n")).first().n or 0
+    most = most_rounds(questions, delta_s, kind, steps)
     for i in range(most):
         here = front.where(F.col("rounds") > i).withColumn("slot", F.pmod(F.col("first_slot") + i, F.lit(per_day)))
         then = here.join(lists, [here.slot == lists.slot, here.segment_id == lists.src]).select("query_id", "start_no", F.col("dst_segment").alias("segment_id"), "first_slot", "rounds").distinct()
@@ -88,7 +101,7 @@ def bound_multi(questions: DataFrame, hops: DataFrame, distance: DataFrame | Non
     start = cut(q.select("query_id", F.col("segment_id").alias("source"), "first_slot", "rounds").distinct())
     region = cut(start.select("query_id", F.col("source").alias("segment_id"), "source", F.lit(0).alias("round")))
     front = start
-    most = q.agg(F.max("rounds").alias("n")).first().n or 0
+    most = most_rounds(questions, delta_s, kind, steps)
     for i in range(most):
         here = front.where(F.col("rounds") > i).withColumn("slot", F.pmod(F.col("first_slot") + i, F.lit(per_day)))
         pairs = here.join(lists, [here.slot == lists.slot, here.source == lists.src]).select("query_id", "source", "b", "first_slot", "rounds", "cost")

@@ -7,6 +7,8 @@ is judged alone and the best counts (``best_start``).
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -18,14 +20,30 @@ from isotrek.plans.cut import cut
 LONGEST_SLOT_S = 4 * 3600
 
 
+@dataclass(frozen=True)
+class Batch:
+    """What the driver knows of a batch of questions: its different (T, L), and how many starts there are and between which segments."""
+
+    times: tuple[tuple[int, int], ...]
+    starts: tuple[int, int | None, int | None]
+
+
+def batch(questions: DataFrame) -> Batch:
+    """Read once for each frame of questions, in one small job."""
+    known = getattr(questions, "_isotrek_batch", None)
+    if known is None:
+        r = questions.agg(F.collect_set(F.struct("t_s", "dur_s")).alias("times"), F.count(F.lit(1)).alias("n"), F.min("segment_id").alias("a"), F.max("segment_id").alias("b")).first()
+        known = questions._isotrek_batch = Batch(tuple(sorted((x.t_s, x.dur_s) for x in r.times)), (r.n, r.a, r.b))
+    return known
+
+
 def slot_exact(questions: DataFrame, delta_s: int, window_s: int, rule: str = "overlap") -> bool:
     """Whether presence rows decide these questions exactly: no window lies inside a slot without touching an end of it; ``onward``: budgets are whole slots."""
+    times = batch(questions).times
     if rule == "onward":
-        whole = (F.pmod("t_s", F.lit(delta_s)) == 0) & (F.pmod("dur_s", F.lit(delta_s)) == 0)
-        return delta_s <= LONGEST_SLOT_S and questions.where(~whole).isEmpty()
-    inside = lambda a, b: (F.floor(a / delta_s) == F.floor((b - 1) / delta_s)) & (F.pmod(a, F.lit(delta_s)) != 0) & (F.pmod(b, F.lit(delta_s)) != 0)
-    t = F.col("t_s")
-    return delta_s <= LONGEST_SLOT_S and questions.where(inside(t, t + window_s) | inside(t, t + F.col("dur_s"))).isEmpty()
+        return delta_s <= LONGEST_SLOT_S and all(t % delta_s == 0 and d % delta_s == 0 for t, d in times)
+    inside = lambda a, b: a // delta_s == (b - 1) // delta_s and a % delta_s != 0 and b % delta_s != 0
+    return delta_s <= LONGEST_SLOT_S and not any(inside(t, t + window_s) or inside(t, t + d) for t, d in times)
 
 
 def seen_within(rows: DataFrame, start: Column, end: Column, closed: bool = False) -> Column:
@@ -42,8 +60,9 @@ def seen_within(rows: DataFrame, start: Column, end: Column, closed: bool = Fals
 
 def spans(questions: DataFrame, window_s: int) -> tuple[int, int, int, tuple]:
     """(earliest T, end of the last start window, end of the last budget, extent of the starts) of a batch: a few numbers for the scan's filters."""
-    r = questions.agg(F.min("t_s").alias("t"), F.max("t_s").alias("w"), F.max(F.col("t_s") + F.col("dur_s")).alias("e"), F.count(F.lit(1)).alias("n"), F.min("segment_id").alias("a"), F.max("segment_id").alias("b")).first()
-    return (r.t or 0, (r.w or 0) + window_s, r.e or 0, (r.n, r.a, r.b))
+    known = batch(questions)
+    ts, ends = [t for t, _ in known.times] or [0], [t + d for t, d in known.times] or [0]
+    return min(ts), max(ts) + window_s, max(ends), known.starts
 
 
 def extent(segments: DataFrame) -> tuple[int, int | None, int | None]:

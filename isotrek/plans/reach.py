@@ -13,7 +13,7 @@ from isotrek.operators import hops as hop_lists
 from isotrek.operators import index, matching, network
 from isotrek.plans import bounds, exact, refine
 from isotrek.plans.cut import cut, folder
-from isotrek.sources import fixtures
+from isotrek.sources import fixtures, sinks
 
 
 @dataclass
@@ -114,15 +114,15 @@ class Movement:
 
     def hops(self, questions: DataFrame, partial: str = "touch") -> DataFrame:
         """Both lists of the slots that these questions touch; slots are built when first asked for, and kept."""
-        r = questions.agg(F.min("t_s").alias("t"), F.max(F.col("t_s") + F.col("dur_s")).alias("e")).first()
+        first, _, end, _ = exact.spans(questions, 0)
         per_day = slots.in_day(self.delta_s)
-        need = sorted({s % per_day for s in range((r.t or 0) // self.delta_s, -(-(r.e or 0) // self.delta_s) + 1)})
+        need = sorted({s % per_day for s in range(first // self.delta_s, -(-end // self.delta_s) + 1)})
         have, lists = self.slots_built.get(partial, (frozenset(), None))
         new = sorted(set(need) - have)
         if new:
             both = hop_lists.build(self.adjacency, self.speeds, new, self.delta_s, "far", partial).unionByName(hop_lists.build(self.adjacency, self.speeds, new, self.delta_s, "near"))
             path = folder(self.spark, "hops")
-            both.write.partitionBy("slot").parquet(path)
+            sinks.clustered(both, path, "slot", ["kind", "segment_id"], self.files)
             own = self.spark.read.schema(both.schema).parquet(path)
             lists = own if lists is None else lists.unionByName(own)
             self.slots_built[partial] = (have | set(new), lists)

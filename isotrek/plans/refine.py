@@ -18,7 +18,6 @@ def belt(outer: DataFrame, inner: DataFrame) -> DataFrame:
 def oneshot(questions: DataFrame, outer: DataFrame, inner: DataFrame, visits: DataFrame, window_s: int, days: int, trust_inner: bool = False, combine: str = "best_start", rule: str = "overlap") -> tuple[DataFrame, dict]:
     """The whole belt verified in one job. Unless trusted, the inner region is verified in the same job."""
     todo = belt(outer, inner) if trust_inner else outer.select(*KEY).distinct()
-    todo = cut(todo)
     around = extent(todo)
     p = probability(questions, visits, window_s, days, todo, rule, combine=combine, around=around)
     kept = p.join(asked(questions), "query_id").where(qualifies()).select(*KEY, "days_hit", "days_total").withColumn("role", F.lit("checked"))
