@@ -13,7 +13,7 @@ from isotrek.operators import hops as hop_lists
 from isotrek.operators import index, matching, network
 from isotrek.plans import bounds, exact, refine
 from isotrek.plans.cut import cut, folder
-from isotrek.sources import fixtures, sinks
+from isotrek.sources import fixtures
 
 
 @dataclass
@@ -31,6 +31,7 @@ class Movement:
     pool: int = 0
     days: int = fixtures.DAYS
     window_s: int | None = None
+    #: files of each written index; more for more data
     files: int = 16
     #: how a trajectory joins a place and a segment (see ``exact.probability``)
     rule: str = "overlap"
@@ -122,7 +123,9 @@ class Movement:
         if new:
             both = hop_lists.build(self.adjacency, self.speeds, new, self.delta_s, "far", partial).unionByName(hop_lists.build(self.adjacency, self.speeds, new, self.delta_s, "near"))
             path = folder(self.spark, "hops")
-            sinks.clustered(both, path, "slot", ["kind", "segment_id"], self.files)
+            # dealt by hash: a range would sample, and so search, everything twice
+            bucket = F.pmod(F.hash("segment_id"), F.lit(max(1, self.files // 8)))
+            both.repartition(self.files, "slot", bucket).sortWithinPartitions("slot", "kind", "segment_id").write.partitionBy("slot").parquet(path)
             own = self.spark.read.schema(both.schema).parquet(path)
             lists = own if lists is None else lists.unionByName(own)
             self.slots_built[partial] = (have | set(new), lists)
