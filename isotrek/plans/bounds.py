@@ -30,14 +30,22 @@ def most_rounds(questions: DataFrame, delta_s: int, kind: str, steps: str) -> in
     return max((count(t, d) for t, d in batch(questions).times), default=0)
 
 
-#: Rounds of a cumulative search that make one job: each uses the state twice, so longer plans double with every round.
-ROUNDS_PER_JOB = 2
+#: Rows of a round's state that are sent to every task; beyond it state and lists meet by a shuffle.
+SENT_STATE = 100_000
+
+
+def listed(here: DataFrame, rows: int, lists: DataFrame, on: list) -> DataFrame:
+    """State joined to the hop lists: ``rows`` of state are sent if they are few, the lists never.
+
+    Lists are stored in a few bytes a row, so that Spark would take millions of them for a small table and build it on the driver.
+    """
+    return F.broadcast(here).join(lists, on) if rows <= SENT_STATE else here.join(lists.hint("merge"), on)
 
 
 def bound_both(questions: DataFrame, hops: DataFrame, delta_s: int, steps: str = "ceil") -> DataFrame:
     """(kind, query_id, start_no, segment_id, round): outer and inner regions of all questions together, cumulative.
 
-    Both kinds advance in the same joins, several rounds a job.
+    Both kinds advance in the same join, one job a round.
     """
     both = None
     for kind in ("far", "near"):
@@ -46,14 +54,12 @@ def bound_both(questions: DataFrame, hops: DataFrame, delta_s: int, steps: str =
     most = max(most_rounds(questions, delta_s, kind, steps) for kind in ("far", "near"))
     lists = hops.select("slot", F.col("kind").alias("list_kind"), F.col("segment_id").alias("src"), "dst_segment")
     key = ["kind", "query_id", "start_no", "segment_id", "first_slot", "rounds"]
-    seen = both
+    seen = cut(both)
     for i in range(most):
         here = seen.where(F.col("rounds") > i).withColumn("at", F.pmod(F.col("first_slot") + i, F.lit(slots.in_day(delta_s))))
-        then = here.join(lists, [F.col("at") == F.col("slot"), F.col("kind") == F.col("list_kind"), F.col("segment_id") == F.col("src")])
+        then = listed(here, seen.count(), lists, [F.col("at") == F.col("slot"), F.col("kind") == F.col("list_kind"), F.col("segment_id") == F.col("src")])
         then = then.select("kind", "query_id", "start_no", F.col("dst_segment").alias("segment_id"), "first_slot", "rounds", F.lit(i + 1).alias("round"))
-        seen = seen.unionByName(then).groupBy(*key).agg(F.min("round").alias("round"))
-        if (i + 1) % ROUNDS_PER_JOB == 0 or i + 1 == most:
-            seen = cut(seen)
+        seen = cut(seen.unionByName(then).groupBy(*key).agg(F.min("round").alias("round")))
     return seen.select("kind", "query_id", "start_no", "segment_id", "round")
 
 
@@ -72,7 +78,7 @@ def bound_single(questions: DataFrame, hops: DataFrame, delta_s: int, kind: str
     most = most_rounds(questions, delta_s, kind, steps)
     for i in range(most):
         here = front.where(F.col("rounds") > i).withColumn("slot", F.pmod(F.col("first_slot") + i, F.lit(per_day)))
-        then = here.join(lists, [here.slot == lists.slot, here.segment_id == lists.src]).select("query_id", "start_no", F.col("dst_segment").alias("segment_id"), "first_slot", "rounds").distinct()
+        then = listed(here, front.count(), lists, [here.slot == lists.slot, here.segment_id == lists.src]).select("query_id", "start_no", F.col("dst_segment").alias("segment_id"), "first_slot", "rounds").distinct()
         new = cut(then.join(seen.select("query_id", "start_no", "segment_id"), ["query_id", "start_no", "segment_id"], "left_anti").withColumn("round", F.lit(i + 1)).select(*seen.columns))
         seen = cut(seen.unionByName(new))
         front = new if shape == "frontier" else seen
@@ -104,7 +110,7 @@ def bound_multi(questions: DataFrame, hops: DataFrame, distance: DataFrame | Non
     most = most_rounds(questions, delta_s, kind, steps)
     for i in range(most):
         here = front.where(F.col("rounds") > i).withColumn("slot", F.pmod(F.col("first_slot") + i, F.lit(per_day)))
-        pairs = here.join(lists, [here.slot == lists.slot, here.source == lists.src]).select("query_id", "source", "b", "first_slot", "rounds", "cost")
+        pairs = listed(here, front.count(), lists, [here.slot == lists.slot, here.source == lists.src]).select("query_id", "source", "b", "first_slot", "rounds", "cost")
         if dedupe == "none":
             kept = pairs
         elif dedupe == "assign":

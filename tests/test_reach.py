@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 from isotrek.functions import slots, spatial
 from isotrek.operators import hops, index, matching, network
 from isotrek.plans import bounds, exact, metrics, reach, refine, workloads
+from isotrek.plans.cut import cut
 from isotrek.plans.reach import Movement, located
 
 H = "slot int, kind string, segment_id long, dst_segment long, cost_s int"
@@ -81,6 +82,23 @@ def test_chain_of_lists(spark):
     assert ids(bounds.bound_single(late, near, 300, "near")) == {1}, "no slot lies whole in the window"
 
 
+@pytest.mark.parametrize("sent", [100_000, 0])
+def test_lists_are_never_sent(spark, monkeypatch, sent):
+    """Lists take a few bytes a row on disk: neither few nor many rows of state make Spark build them on the driver."""
+    far = hop_rows(spark, {1: [1, 2, 6]}).unionByName(hop_rows(spark, {1: [1], 2: [2, 5], 6: [6, 7]}, 1))
+    lists = cut(far.unionByName(hop_rows(spark, {1: [1, 2]}, kind="near")))
+    monkeypatch.setattr(bounds, "SENT_STATE", sent)
+    plans = []
+    monkeypatch.setattr(bounds, "cut", lambda df, tag="state": plans.append(df._jdf.queryExecution().executedPlan().toString()) or cut(df, tag))
+    q = ask(spark, (1, 0, 1, 0, 600, 20))
+    both = {(r.kind, r.segment_id, r.round) for r in bounds.bound_both(q, lists, 300).collect()}
+    assert both == {("far", 1, 0), ("far", 2, 1), ("far", 6, 1), ("far", 5, 2), ("far", 7, 2), ("near", 1, 0), ("near", 2, 1)}
+    assert ids(bounds.bound_multi(q, lists, None, 300)[0]) == {1, 2, 5, 6, 7}
+    joins = [line for p in plans for line in p.splitlines() if "Join" in line and "src#" in line]
+    assert joins and not any("BuildRight" in j for j in joins)
+    assert all(("BuildLeft" in j) == (sent > 0) for j in joins)
+
+
 def test_list_of_both_kinds(spark):
     near, far = hop_rows(spark, {1: [2, 5, 7, 9]}, kind="near"), hop_rows(spark, {1: [4, 6, 8, 10, 12, 14, 15]})
     row = hops.table(near, far, 0).collect()[0]
