@@ -195,6 +195,15 @@ def test_place_off_the_network_has_no_answer(spark):
         questions(spark, [(1, 0, 0.0, 0.0, 0, 600, 0)])
 
 
+def test_places_on_roads_are_located_once(spark):
+    """Plans use questions many times over: they hold the found segments, not the search for them."""
+    from isotrek import queries
+
+    q = queries.lane_places(spark, (55,))
+    plan = q._jdf.queryExecution().executedPlan().toString()
+    assert "FileScan parquet" in plan and "Join" not in plan and ids(q) == {queries.LANE_START}
+
+
 def test_cutting_keeps_length(spark):
     pieces = spark.createDataFrame([(1, 1, 10, 11, 1234, False, "primary"), (2, 1, 11, 12, 500, True, "primary"), (3, 1, 12, 13, 499, True, "primary")], "road_id long, piece_no int, src_node long, dst_node long, length_m long, oneway boolean, level string")
     for mode in ("equal", "fixed"):
