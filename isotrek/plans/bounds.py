@@ -131,11 +131,12 @@ def bound_multi(questions: DataFrame, hops: DataFrame, distance: DataFrame | Non
 
 
 #: The outer region of one start in one statement; ``hops`` is a view, :start, :slot and :rounds are arguments.
+#: A round keeps each segment once: the ways to it multiply with every round, beyond any limit of rows.
 SINGLE_SQL = """
     WITH RECURSIVE chain(segment_id, round) AS (
       SELECT CAST(:start AS BIGINT), 0
       UNION ALL
-      SELECT h.dst_segment, c.round + 1
+      SELECT DISTINCT h.dst_segment, c.round + 1
       FROM chain c JOIN hops h ON h.segment_id = c.segment_id AND h.slot = (:slot + c.round) % :slots AND h.kind = :kind
       WHERE c.round < :rounds
     )

@@ -99,6 +99,21 @@ def test_lists_are_never_sent(spark, monkeypatch, sent):
     assert all(("BuildLeft" in j) == (sent > 0) for j in joins)
 
 
+def test_statement_keeps_a_segment_once_a_round(spark):
+    """Twelve segments that all list each other: 12 ** 4 ways, 12 rows a round."""
+    far = None
+    for slot in range(4):
+        own = hop_rows(spark, {a: list(range(12)) for a in range(12)}, slot)
+        far = own if far is None else far.unionByName(own)
+    cut(far).createOrReplaceTempView("hops")
+    spark.conf.set("spark.sql.cteRecursionRowLimit", 1000)
+    try:
+        got = spark.sql(bounds.SINGLE_SQL, args={"start": 3, "slot": 0, "slots": 24, "kind": "far", "rounds": 4}).collect()
+    finally:
+        spark.conf.unset("spark.sql.cteRecursionRowLimit")
+    assert {(r.segment_id, r.round) for r in got} == {(s, int(s != 3)) for s in range(12)}
+
+
 def test_list_of_both_kinds(spark):
     near, far = hop_rows(spark, {1: [2, 5, 7, 9]}, kind="near"), hop_rows(spark, {1: [4, 6, 8, 10, 12, 14, 15]})
     row = hops.table(near, far, 0).collect()[0]
