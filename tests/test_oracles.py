@@ -20,7 +20,7 @@ def test_same_as_sql(spark, duck, sf_dir, name):
 
 
 #: Queries on networks, places and hours that are read off the records.
-SEEN = "dist_all_pairs dist_range".split()
+SEEN = "dist_all_pairs dist_range lane_adjacency".split()
 
 
 @pytest.mark.parametrize("name", SEEN)
