@@ -20,7 +20,7 @@ def test_same_as_sql(spark, duck, sf_dir, name):
 
 
 #: Queries on networks, places and hours that are read off the records.
-SEEN = "dist_all_pairs dist_range lane_adjacency lane_locate lane_segments net_adjacency net_cells param_grid sql_lattice_path straight_distances".split()
+SEEN = "dist_all_pairs dist_range lane_adjacency lane_locate lane_segments net_adjacency net_cells param_grid sql_lattice_path straight_distances two_hop_labels".split()
 
 
 @pytest.mark.parametrize("name", SEEN)
